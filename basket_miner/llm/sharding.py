@@ -21,12 +21,11 @@ from .common import stored, tick, without
 def ranked(df: DataFrame, by: list[str], name: str, group: str | None = None) -> DataFrame:
     """df with rank (from 0) in the order of by, within group if given (by begins with it).
 
-    The sort is range-partitioned and stored, so its partitions are fixed; what stands before a
+    The sort is range-partitioned (into as many parts as their size asks for) and stored, so its partitions are fixed; what stands before a
     partition is a running sum over one row a partition (and group).
     """
-    n = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     at = F.monotonically_increasing_id()
-    put = stored(df.repartitionByRange(n, *by).sortWithinPartitions(*by).withColumn("_part", F.shiftright(at, 33).cast("int")).withColumn("_in", at.bitwiseAND(F.lit((1 << 33) - 1))), name)
+    put = stored(df.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("_part", F.shiftright(at, 33).cast("int")).withColumn("_in", at.bitwiseAND(F.lit((1 << 33) - 1))), name)
     keys = ["_part"] + ([group] if group else [])
     sums = put.groupBy(*keys).agg(F.count("*").alias("_n"), F.min("_in").alias("_first"))
     # one row a partition (and source): the table that is windowed stays small
@@ -49,10 +48,10 @@ def stratified_shards(docs: DataFrame, shards: int = 8, seed: int = 7, id_col: s
     """The light columns of docs (not the text) with size, text_crc32, shard and slot."""
     text = tick(text_col)
     own = [c for c in without(docs.columns, "size", "text_crc32", "shard", "slot") if c != text_col]
-    light = docs.select(
+    light = stored(docs.select(
         *map(tick, own), (F.coalesce(F.octet_length(text), F.lit(0)).cast("long") + 1).alias("size"), F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
         tick(source_col).alias("_source"), F.xxhash64(F.lit(seed), tick(id_col)).alias("_mix"), tick(id_col).alias("_tie"),
-    )
+    ), "light")
     within = ranked(light, ["_source", "_mix", "_tie", "text_crc32"], "by-source", "_source")
     spread = within.withColumn("_at", (F.col("rank") + F.lit(0.5)) / F.col("_size")).drop("rank", "_size")
     total = F.lit(spread.count())
