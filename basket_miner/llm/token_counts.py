@@ -2,7 +2,7 @@
 
 Offline, every vocabulary string that ends a word is proved or refuted: it counts as one token if the
 splitter leaves it whole and the tokenizer gives one id. A pre-token of that set is one token; only
-the rest is merged by the tokenizer, once per distinct pre-token while memory has room.
+the rest is merged by the tokenizer's model, once per distinct run of characters while memory has room.
 
 Defined cases: a null or empty text has no bytes and no tokens; special strings in a text are one token
 each, as the library has it; extra columns pass through unless they bear the name of an added one.
@@ -19,7 +19,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import tick, without
+from .common import column_bytes, tick, without
 
 #: What the splitter of the word vocabulary keeps (fixed value, from the tokenizer's file).
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -28,22 +28,26 @@ _LOADED: dict[str, "WholeTokenCounter"] = {}
 
 
 class WholeTokenCounter(dict):
-    """Counts tokens; as a dict it maps a pre-token to its number of tokens."""
+    """Counts tokens; as a dict it maps a run of bytes between ASCII white space to its number of tokens.
+
+    White space ends a pre-token and composes with nothing, so each run can be counted by itself.
+    """
 
     def __init__(self, file: str) -> None:
         from tokenizers import Tokenizer
 
+        super().__init__()
         self.tokenizer = Tokenizer.from_file(file)
+        self.model = self.tokenizer.model
         spec = json.load(open(file, encoding="utf-8"))
         self.split = regex.compile(WORD_PATTERN).findall
         self.specials = regex.compile("|".join(regex.escape(t["content"]) for t in spec["added_tokens"]))
+        self.symbols = {b: c for c, b in bytes_of_symbols().items()}
         self.whole = self.prove(spec["model"]["vocab"], spec["model"]["end_of_word_suffix"])
-        super().__init__(self.whole)
 
-    def prove(self, vocabulary: dict[str, int], end: str) -> dict[str, int]:
+    def prove(self, vocabulary: dict[str, int], end: str) -> frozenset[str]:
         """The strings that alone are one token, each shown by the tokenizer itself."""
-        shown = bytes_of_symbols()
-        strings = []
+        shown, strings = bytes_of_symbols(), []
         for v in vocabulary:
             if v.endswith(end):
                 try:
@@ -51,7 +55,7 @@ class WholeTokenCounter(dict):
                 except (KeyError, UnicodeDecodeError):
                     continue
         left = [s for s in strings if self.split(s) == [s] and self.normal(s) == s]
-        return {s: 1 for s, e in zip(left, self.tokenizer.encode_batch(left, add_special_tokens=False), strict=True) if len(e.ids) == 1}
+        return frozenset(s for s, e in zip(left, self.tokenizer.encode_batch(left, add_special_tokens=False), strict=True) if len(e.ids) == 1)
 
     @staticmethod
     def normal(text: str) -> str:
@@ -60,35 +64,22 @@ class WholeTokenCounter(dict):
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
         return text.lower()
 
-    def merge(self, parts: list[str]) -> None:
-        """Have the tokenizer count parts that are not known yet."""
-        if len(self) + len(parts) > REMEMBERED:
-            self.clear()
-            self.update(self.whole)
-        for p, e in zip(parts, self.tokenizer.encode_batch(parts, add_special_tokens=False), strict=True):
-            self[p] = len(e.ids)
-
-    def counts(self, texts: list[str | None]) -> list[int]:
-        out = []
-        for text in texts:
-            n = 0
-            if text:
-                pieces = [text]
-                if "<|" in text and self.specials.search(text):
-                    pieces = self.specials.split(text)
-                    n = len(pieces) - 1
-                for piece in pieces:
-                    parts = self.split(self.normal(piece))
-                    found = list(map(self.get, parts))
-                    if None in found:
-                        self.merge(list({p for p, c in zip(parts, found, strict=True) if c is None}))
-                        found = [self[p] if p in self else self.alone(p) for p in parts]  # merging may make room
-                    n += sum(found)
-            out.append(n)
-        return out
-
-    def alone(self, part: str) -> int:
-        return len(self.tokenizer.encode(part, add_special_tokens=False).ids)
+    def part(self, p: str) -> int:
+        """Tokens of a pre-token: one if it is proved whole, else as many as the merges leave."""
+        return 1 if p in self.whole else len(self.model.tokenize("".join([self.symbols[b] for b in p.encode("utf-8", "surrogatepass")])))
+
+    def __missing__(self, run: bytes) -> int:
+        text = run.decode("utf-8", "surrogatepass")
+        pieces = self.specials.split(text) if "<|" in text else [text]
+        n = len(pieces) - 1 + sum(self.part(p) for piece in pieces for p in self.split(self.normal(piece)))
+        if len(run) <= 64:
+            if len(self) >= REMEMBERED:
+                self.clear()
+            self[run] = n
+        return n
+
+    def counts(self, texts: list[bytes | None]) -> list[int]:
+        return [sum(map(self.__getitem__, t.split())) if t else 0 for t in texts]
 
 
 def bytes_of_symbols() -> dict[str, int]:
@@ -120,9 +111,9 @@ def token_counts(docs: DataFrame, tokenizer: str = "word_bpe_49k.json", limit: i
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count = counter(tokenizer_file(tokenizer)).counts
         for batch in batches:
-            texts = batch.column(batch.schema.get_field_index(text_col)).to_pylist()
+            texts = column_bytes(batch, text_col)
             n = np.array(count(texts), np.int64)
-            sizes = pa.array([len(t.encode("utf-8", "surrogatepass")) if t else 0 for t in texts], pa.int64())
+            sizes = pa.array([len(t or b"") for t in texts], pa.int64())
             yield pa.RecordBatch.from_arrays([*batch.columns, sizes, pa.array(n), pa.array(n > limit)], names=[*batch.schema.names, *added])
 
     return docs.select(*map(tick, own)).mapInArrow(run, f"{passed}, n_bytes long, n_tokens long, over_limit boolean")
