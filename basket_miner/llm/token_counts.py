@@ -23,7 +23,9 @@ from .common import column_bytes, tick, without
 
 #: What the splitter of the word vocabulary keeps (fixed value, from the tokenizer's file).
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-REMEMBERED = 300_000
+REMEMBERED = 600_000
+#: Letters whose lower case is newer than this Python's tables (fixed values).
+NEW_LOWER = {0x3A3: 0x3C3, 0xA7CB: 0x264, 0xA7DA: 0xA7DB, 0xA7DC: 0x19B}
 _LOADED: dict[str, "WholeTokenCounter"] = {}
 
 
@@ -61,12 +63,15 @@ class WholeTokenCounter(dict):
     def normal(text: str) -> str:
         """Composed and lower case; the library lowers each character by itself, so a sigma is never final."""
         if not text.isascii():
-            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
+            text = unicodedata.normalize("NFC", text).translate(NEW_LOWER)
         return text.lower()
 
     def part(self, p: str) -> int:
         """Tokens of a pre-token: one if it is proved whole, else as many as the merges leave."""
-        return 1 if p in self.whole else len(self.model.tokenize("".join([self.symbols[b] for b in p.encode("utf-8", "surrogatepass")])))
+        if p in self.whole:
+            return 1
+        plain = p.isascii() and p.isprintable()  # such characters stand for themselves
+        return len(self.model.tokenize(p if plain else "".join([self.symbols[b] for b in p.encode("utf-8", "surrogatepass")])))
 
     def __missing__(self, run: bytes) -> int:
         text = run.decode("utf-8", "surrogatepass")
