@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..shipping import map_arrow
 from .common import column_bytes, tick, without
 
 #: Masks (fixed values): 1 is compared, 0 is ignored.
@@ -185,7 +186,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, s: Settings = Settings(), id
                     d, item, *rest = zip(*rows, strict=True)
                     yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(d)), pa.array(item), *(pa.array(c, pa.int64()) for c in rest)], names=[id_col, item_col, "doc_start", "item_start", "n_words", "n_matched", "item_words"])
 
-        out = out.unionByName(read.mapInArrow(run, schema))
+        out = out.unionByName(map_arrow(read, run, schema))
     return out
 
 
@@ -205,5 +206,5 @@ def marked(docs: DataFrame, benchmark: DataFrame, s: Settings = Settings(), text
                     n[d] += 1
                 yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(n)], names=batch.schema.names)
 
-        out = out.mapInArrow(run, schema)
+        out = map_arrow(out, run, schema)
     return out

@@ -36,6 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..shipping import map_arrow
 from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, shingle_set, small_or_not, stored, text_bytes, tick, words_of
 
 BITMAP_LOG2 = 27
@@ -105,7 +106,7 @@ def count_shingles(texts: DataFrame, t: Threshold, bits: int) -> tuple[list[byte
             shared, total = int((count >= 2).sum()), int(count[count >= 2].sum())
         return pa.table([pa.array([bucket], pa.int32()), *(pa.array([x], pa.binary()) for x in out), pa.array([shared], pa.int64()), pa.array([total], pa.int64())], names=["bucket", "b0", "b1", "b2", "shared", "total"])
 
-    rows = texts.select("text").mapInArrow(emit, "bucket int, payload binary").groupBy("bucket").applyInArrow(merge, "bucket int, b0 binary, b1 binary, b2 binary, shared long, total long").collect()
+    rows = map_arrow(texts.select("text"), emit, "bucket int, payload binary").groupBy("bucket").applyInArrow(merge, "bucket int, b0 binary, b1 binary, b2 binary, shared long, total long").collect()
     histogram = next((np.frombuffer(r["b0"], "<i8") for r in rows if r["bucket"] < 0), np.zeros(len(BINS) + 1, np.int64))
     by, empty = {r["bucket"]: r for r in rows}, zlib.compress(bytes(1 << max(0, BITMAP_LOG2 - bits - 3)), 1)
     maps = [zlib.compress(b"".join(zlib.decompress(by[b][f"b{i}"] if b in by else empty) for b in range(1 << bits)), 1) for i in range(len(LEVELS))]
@@ -188,7 +189,7 @@ def keyed_sets(texts: DataFrame, maps: list[bytes], limit: int, t: Threshold) ->
         lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in a])]), pa.int32()), pa.array(np.concatenate(a))) for a in arrays]
         return pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(fp, pa.string()), pa.array(n, pa.int64()), *lists], names=["node", "fp", "n", "lists", "places", "subsets", "shingles"])
 
-    return texts.select("node", "fp", "text").mapInArrow(run, "node long, fp string, n long, lists array<bigint>, places array<int>, subsets array<bigint>, shingles array<bigint>")
+    return map_arrow(texts.select("node", "fp", "text"), run, "node long, fp string, n long, lists array<bigint>, places array<int>, subsets array<bigint>, shingles array<bigint>")
 
 
 # --- links -----------------------------------------------------------------------------------

@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
+from ..shipping import map_arrow
 from .common import tick
 from .token_counts import tokenizer_file
 
@@ -144,4 +145,4 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", capacity: int =
         if kept:
             yield from flush()
 
-    return docs.select(tick(id_col), tick(text_col)).mapInArrow(run, f"`{id_col}` {id_type}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary")
+    return map_arrow(docs.select(tick(id_col), tick(text_col)), run, f"`{id_col}` {id_type}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary")

@@ -28,6 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..shipping import map_arrow
 from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, small_or_not, stored, text_bytes, tick, windows, without, word_hashes, words_of
 
 RECORD = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
@@ -194,7 +195,7 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
             pa.chunked_array([empty(len(own), pa.int64()), pa.array(np.ascontiguousarray(pairs[:, 1]).view(np.int64))]),
         ], names=["content", "doc", "place", "other"])
 
-    sent = texts.select("node", "text").mapInArrow(emit, "bucket int, sent binary, known binary")
+    sent = map_arrow(texts.select("node", "text"), emit, "bucket int, sent binary, known binary")
     return sent.groupBy("bucket").applyInArrow(meet, "content long, doc long, place int, other long")
 
 
@@ -214,7 +215,7 @@ def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFram
                         shingles.append(np.unique(a[x["place"] : x["place"] + s.words - s.k + 1]).tolist())
             yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array(shingles, pa.list_(pa.int64()))], names=["content", "shingles"])
 
-    return read.mapInArrow(run, "content long, shingles array<bigint>")
+    return map_arrow(read, run, "content long, shingles array<bigint>")
 
 
 def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
@@ -278,4 +279,4 @@ def remove_repeats(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", te
             columns[at] = pa.array(texts, pa.binary()).cast(pa.string())
             yield pa.RecordBatch.from_arrays(columns, names=[*batch.schema.names[:-1], "n_removed_words"])
 
-    return joined.mapInArrow(run, schema)
+    return map_arrow(joined, run, schema)

@@ -20,6 +20,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..shipping import map_arrow
 from .common import column_bytes, tick, without
 
 #: A pair of equal words is one feature whatever the word.
@@ -165,5 +166,5 @@ def score(docs: DataFrame, table: np.ndarray, bias: float, s: Settings = Setting
             found = pa.array([scorer.score(t) for t in column_bytes(batch, text_col)], pa.float64())
             yield pa.RecordBatch.from_arrays([*batch.columns, found], names=[*batch.schema.names, "score"])
 
-    scored = docs.select(*map(tick, own)).mapInArrow(run, f"{passed}, score double")
+    scored = map_arrow(docs.select(*map(tick, own)), run, f"{passed}, score double")
     return scored.select(*map(tick, own), held_out(tick(id_col)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))

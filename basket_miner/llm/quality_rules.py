@@ -19,6 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from ..shipping import map_arrow
 from .common import column_bytes, tick, windows, without, word_hashes
 
 #: Phrases of boilerplate lines (fixed values), in lower case.
@@ -118,4 +119,4 @@ def quality_rules(docs: DataFrame, rules: LineRules = LineRules(), text_col: str
             more = [pa.array(found[i], kinds[i]) for i in range(8)] + [pa.array(found[8], pa.binary()).cast(pa.string())]
             yield pa.RecordBatch.from_arrays([*batch.columns, *more], names=[*batch.schema.names, *ADDED])
 
-    return docs.select(*map(tick, own)).mapInArrow(run, schema)
+    return map_arrow(docs.select(*map(tick, own)), run, schema)

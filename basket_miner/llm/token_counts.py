@@ -19,6 +19,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
+from ..shipping import map_arrow
 from .common import column_bytes, tick, without
 
 #: What the splitter of the word vocabulary keeps (fixed value, from the tokenizer's file).
@@ -121,4 +122,4 @@ def token_counts(docs: DataFrame, tokenizer: str = "word_bpe_49k.json", limit: i
             sizes = pa.array([len(t or b"") for t in texts], pa.int64())
             yield pa.RecordBatch.from_arrays([*batch.columns, sizes, pa.array(n), pa.array(n > limit)], names=[*batch.schema.names, *added])
 
-    return docs.select(*map(tick, own)).mapInArrow(run, f"{passed}, n_bytes long, n_tokens long, over_limit boolean")
+    return map_arrow(docs.select(*map(tick, own)), run, f"{passed}, n_bytes long, n_tokens long, over_limit boolean")
