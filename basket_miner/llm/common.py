@@ -17,7 +17,7 @@ NEAR_NUM, NEAR_DEN = 3, 4
 #: A join side of at most this many rows of fixed width may be broadcast (about 16 MB of longs).
 BROADCAST_ROWS = 1_000_000
 #: Words remembered by a Python worker; the memory is dropped when it is full.
-WORD_CACHE = 300_000
+WORD_CACHE = 200_000
 MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93))
 
 

@@ -39,11 +39,11 @@ from pyspark.sql import functions as F
 from ..shipping import map_arrow
 from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, shingle_set, small_or_not, stored, text_bytes, tick, words_of
 
-BITMAP_LOG2 = 27
-LEVELS = (2, 16, 256)
+#: Levels: found in so many texts or more, and the bits (as a power of two) of the level's map.
+LEVELS = ((2, 27), (16, 24), (256, 24))
 #: Shingles that a counting bucket should hold.
 BUCKET_SHINGLES = 1 << 20
-FLUSH = 1 << 21
+FLUSH = 1 << 20
 #: Bins of the size histogram: sizes up to these.
 BINS = np.unique(np.round(1.15 ** np.arange(0, 140)).astype(np.int64))
 
@@ -62,7 +62,7 @@ class Threshold:
 # --- counting --------------------------------------------------------------------------------
 
 def count_shingles(texts: DataFrame, t: Threshold, bits: int) -> tuple[list[bytes], np.ndarray, int, int]:
-    """Compressed bitmaps by level, the histogram of set sizes, and how many shingles are shared, how often in sum."""
+    """Bitmaps by level, the histogram of set sizes, and how many shingles are shared, how often in sum."""
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         starts = np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits) if bits else np.zeros(1, np.uint64)
         sizes, held, n = [], [], 0
@@ -98,8 +98,9 @@ def count_shingles(texts: DataFrame, t: Threshold, bits: int) -> tuple[list[byte
             v = np.sort(np.concatenate([np.frombuffer(p.as_buffer(), "<u4") for p in payloads]))
             first = np.flatnonzero(np.concatenate([[True], v[1:] != v[:-1]]))
             count = np.diff(np.append(first, len(v)))
-            width, out = BITMAP_LOG2 - bits, []
-            for level in LEVELS:
+            out = []
+            for level, log2 in LEVELS:
+                width = log2 - bits
                 bit = np.zeros(1 << width, bool)
                 bit[v[first[count >= level]] >> np.uint32(32 - width)] = True
                 out.append(zlib.compress(np.packbits(bit).tobytes(), 1))
@@ -108,8 +109,8 @@ def count_shingles(texts: DataFrame, t: Threshold, bits: int) -> tuple[list[byte
 
     rows = map_arrow(texts.select("text"), emit, "bucket int, payload binary").groupBy("bucket").applyInArrow(merge, "bucket int, b0 binary, b1 binary, b2 binary, shared long, total long").collect()
     histogram = next((np.frombuffer(r["b0"], "<i8") for r in rows if r["bucket"] < 0), np.zeros(len(BINS) + 1, np.int64))
-    by, empty = {r["bucket"]: r for r in rows}, zlib.compress(bytes(1 << max(0, BITMAP_LOG2 - bits - 3)), 1)
-    maps = [zlib.compress(b"".join(zlib.decompress(by[b][f"b{i}"] if b in by else empty) for b in range(1 << bits)), 1) for i in range(len(LEVELS))]
+    by = {r["bucket"]: r for r in rows}
+    maps = [b"".join(zlib.decompress(by[b][f"b{i}"]) if b in by else bytes(1 << (log2 - bits - 3)) for b in range(1 << bits)) for i, (_, log2) in enumerate(LEVELS)]
     return maps, histogram, sum(r["shared"] for r in rows), sum(r["total"] for r in rows)
 
 
@@ -117,17 +118,14 @@ class Rarity:
     """The class of a shingle (0: in one text only) from the bitmaps."""
 
     def __init__(self, maps: list[bytes]) -> None:
-        self.maps = [np.frombuffer(zlib.decompress(m), np.uint8) for m in maps]
+        self.maps = [(np.frombuffer(m, np.uint8), np.uint64(64 - log2)) for m, (_, log2) in zip(maps, LEVELS, strict=True)]
 
     def of(self, h: np.ndarray) -> np.ndarray:
         out = np.zeros(len(h), np.int8)
-        at = h >> np.uint64(64 - BITMAP_LOG2)
-        for m in self.maps:
-            left = np.flatnonzero(out == out.max()) if len(out) else np.empty(0, np.int64)
-            a = at[left]
+        for level, (m, shift) in enumerate(self.maps):
+            left = np.flatnonzero(out == level)
+            a = h[left] >> shift
             on = (m[(a >> np.uint64(3)).astype(np.int64)] >> (np.uint8(7) - (a & np.uint64(7)).astype(np.uint8))) & 1
-            if not on.any():
-                break
             out[left[on.astype(bool)]] += 1
         return out
 
@@ -166,7 +164,7 @@ def keys_of(s: np.ndarray, rarity: Rarity, limit: int, t: Threshold) -> tuple[np
 
 def keyed_sets(texts: DataFrame, maps: list[bytes], limit: int, t: Threshold) -> DataFrame:
     """node, fp, n, lists, places, subsets, shingles; the arrays are empty for a set that shares nothing in its prefix."""
-    sent = texts.sparkSession.sparkContext.broadcast(maps)  # three bitmaps of 2**BITMAP_LOG2 bits
+    sent = texts.sparkSession.sparkContext.broadcast(maps)  # bitmaps of the fixed sizes in LEVELS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rarity = Rarity(sent.value)

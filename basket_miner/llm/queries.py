@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, jaccard_join, line_dedup, packing, passages, quality_model, quality_rules, sharding, token_counts
+from . import decontaminate, jaccard_join, line_dedup, packing, passages, pii, quality_model, quality_rules, sharding, token_counts
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -51,9 +51,13 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(documents(spark, sf_dir), "word_bpe_49k.json", limit=2048).drop("text")
 
 
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.personal_data(documents(spark, sf_dir)).withColumn("base_sha256", F.sha2(F.col("base").cast("binary"), 256)).drop("text", "base")
+
+
 def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = sharding.stratified_shards(documents(spark, sf_dir, "doc_id", "source", "text"), shards=8)
     return out.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
-QUERIES = {q.__name__: q for q in (op1_line_dedup, op2_substring_dedup, op3_decontamination, op4_ngram_jaccard_join, op5_quality_rules, op6_quality_classifier, op7_packing, op8_token_counts, op10_sharding)}
+QUERIES = {q.__name__: q for q in (op1_line_dedup, op2_substring_dedup, op3_decontamination, op4_ngram_jaccard_join, op5_quality_rules, op6_quality_classifier, op7_packing, op8_token_counts, op9_personal_data, op10_sharding)}
