@@ -38,50 +38,58 @@ class Settings:
     max_train: int = 6000
 
 
-class Features:
-    """Feature buckets of texts; words are remembered while there is room."""
-
-    LIMIT = 200_000
-
-    def __init__(self, s: Settings) -> None:
-        self.s = s
-        self.known: dict[bytes, tuple[int, np.ndarray]] = {}
-
-    def word(self, w: bytes) -> tuple[int, np.ndarray]:
-        """A word's hash and the buckets of the word and its character n-grams (of bytes, with ends marked)."""
-        got = self.known.get(w)
-        if got is None:
-            if len(self.known) > self.LIMIT:
-                self.known.clear()
-            h = xxhash.xxh3_64_intdigest(w)
-            long = w if len(w) <= 64 else w[:32] + w[-32:]
-            marked = b"<" + long + b">"
-            grams = {marked[i : i + n] for n in self.s.ngrams for i in range(len(marked) - n + 1)}
-            got = self.known[w] = h, np.array([h % self.s.buckets, *sorted(xxhash.xxh3_64_intdigest(g, 7) % self.s.buckets for g in grams)], np.int64)
-        return got
-
-    def pairs(self, h: np.ndarray) -> np.ndarray:
-        """Buckets of neighbouring words."""
-        a, b = h[:-1], h[1:]
-        mixed = (a * np.uint64(0x9E3779B97F4A7C15)) ^ (b + (a >> np.uint64(31)))
-        mixed ^= mixed >> np.uint64(29)
-        mixed *= np.uint64(0xD6E8FEB86659FD93)
-        out = (mixed >> np.uint64(20)) % np.uint64(self.s.buckets)
-        return np.where(a == b, np.uint64(SAME_PAIR), out).astype(np.int64)
-
-    def of(self, text: bytes | None) -> np.ndarray:
-        words = [self.word(w) for w in (text or b"").split()]
-        if not words:
-            return np.empty(0, np.int64)
-        return np.concatenate([*(g for _, g in words), self.pairs(np.array([h for h, _ in words], np.uint64))])
+def word_features(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of words; the buckets of their character n-grams (of bytes, with both ends marked); the word of each."""
+    hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
+    sizes = np.fromiter(map(len, words), np.int64, len(words)) + 2
+    raw = np.frombuffer(b"<" + b"><".join(words) + b">", np.uint8).astype(np.uint64)
+    ends, owner = np.cumsum(sizes), np.repeat(np.arange(len(words)), sizes)
+    ids, of = [], []
+    for n in s.ngrams:
+        count = len(raw) - n + 1
+        if count <= 0:
+            continue
+        at = np.flatnonzero(np.arange(count) + n <= ends[owner[:count]])
+        gram = np.full(len(at), n, np.uint64)
+        for i in range(n):
+            gram = gram << np.uint64(8) | raw[at + i]
+        ids.append((mixed(gram) % np.uint64(s.buckets)).astype(np.int64))
+        of.append(owner[at])
+    return hashes, np.concatenate(ids) if ids else np.empty(0, np.int64), np.concatenate(of) if of else np.empty(0, np.int64)
+
+
+def mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15)
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0xD6E8FEB86659FD93)
+    return x ^ (x >> np.uint64(32))
+
+
+def word_buckets(hashes: np.ndarray, s: Settings) -> np.ndarray:
+    return (hashes % np.uint64(s.buckets)).astype(np.int64)
+
+
+def pair_buckets(h: np.ndarray, s: Settings) -> np.ndarray:
+    """Buckets of neighbouring words."""
+    a, b = h[:-1], h[1:]
+    out = mixed(a * np.uint64(3) + b) % np.uint64(s.buckets)
+    return np.where(a == b, np.uint64(SAME_PAIR), out).astype(np.int64)
+
+
+def text_features(text: bytes | None, s: Settings) -> np.ndarray:
+    """All feature buckets of a text."""
+    words = (text or b"").split()
+    if not words:
+        return np.empty(0, np.int64)
+    hashes, grams, _ = word_features(words, s)
+    return np.concatenate([word_buckets(hashes, s), grams, pair_buckets(hashes, s)])
 
 
 def train(rows: list[tuple[bytes, int]], s: Settings = Settings()) -> tuple[np.ndarray, float]:  # noqa: B008
     """The score table (a number a bucket) and the bias; the log-odds of label 1 are their mean over features, plus the bias."""
     if not rows:
         return np.zeros(s.buckets, np.float32), 0.0
-    rng, features = np.random.default_rng(s.seed), Features(s)
-    data = [(*np.unique(features.of(t), return_counts=True), int(y)) for t, y in rows]
+    rng = np.random.default_rng(s.seed)
+    data = [(*np.unique(text_features(t, s), return_counts=True), int(y)) for t, y in rows]
     data = [(ids, (n / max(1, n.sum())).astype(np.float32), y) for ids, n, y in data]
     vectors = (rng.random((s.buckets, s.dims), np.float32) - 0.5) / s.dims
     out, bias = np.zeros((2, s.dims), np.float32), np.zeros(2, np.float32)
@@ -107,38 +115,62 @@ def train(rows: list[tuple[bytes, int]], s: Settings = Settings()) -> tuple[np.n
 
 
 class Scorer(dict):
-    """Scores texts with a table; as a dict it maps a word to its row of sums."""
+    """Scores texts with a table; as a dict it numbers words, whose sums are made for many new words at once."""
+
+    LIMIT, CHUNK = 400_000, 2_000_000
 
     def __init__(self, table: np.ndarray, bias: float, s: Settings) -> None:
         super().__init__()
-        self.table, self.bias, self.features = table, bias, Features(s)
-        self.reset()
-
-    def reset(self) -> None:
-        self.clear()
-        self.n, size = 0, self.features.LIMIT
-        self.sums, self.sizes, self.hashes = np.zeros(size, np.float32), np.zeros(size, np.float32), np.zeros(size, np.uint64)
-
-    def __missing__(self, w: bytes) -> int:
-        h, ids = self.features.word(w)
-        self.features.known.clear()
-        i = self[w] = self.n
-        if i == len(self.sums):  # one text with more words than the limit
-            self.sums, self.sizes, self.hashes = (np.concatenate([a, np.zeros_like(a)]) for a in (self.sums, self.sizes, self.hashes))
-        self.sums[i], self.sizes[i], self.hashes[i] = self.table[ids].sum(), len(ids), h
-        self.n += 1
+        self.table, self.bias, self.s = table.astype(np.float64), bias, s
+        self.new: list[bytes] = []
+        self.sums, self.sizes, self.hashes = np.empty(0), np.empty(0), np.empty(0, np.uint64)
+
+    def __missing__(self, word: bytes) -> int:
+        self[word] = i = len(self)
+        self.new.append(word)
         return i
 
-    def score(self, text: bytes | None) -> float:
-        words = (text or b"").split()
-        if self.n > self.features.LIMIT // 2:
-            self.reset()
-        z = self.bias
-        if words:
-            at = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-            pairs = self.features.pairs(self.hashes[at])
-            z += float((self.sums[at].sum(dtype=np.float64) + self.table[pairs].sum(dtype=np.float64)) / (self.sizes[at].sum(dtype=np.float64) + len(pairs)))
-        return float(1 / (1 + np.exp(-np.clip(z, -60, 60))))
+    def learn_words(self) -> None:
+        if self.new:
+            hashes, grams, of = word_features(self.new, self.s)
+            sums = self.table[word_buckets(hashes, self.s)] + np.bincount(of, self.table[grams], len(self.new))
+            self.sums, self.sizes, self.hashes = np.append(self.sums, sums), np.append(self.sizes, 1.0 + np.bincount(of, minlength=len(self.new))), np.append(self.hashes, hashes)
+            self.new = []
+
+    def chunk(self, texts: list[bytes | None]) -> np.ndarray:
+        if len(self) > self.LIMIT:
+            self.clear()
+            self.sums, self.sizes, self.hashes = self.sums[:0], self.sizes[:0], self.hashes[:0]
+        numbers = []
+        for t in texts:
+            words = t.split() if t else []
+            numbers.append(np.fromiter(map(self.__getitem__, words), np.int64, len(words)))
+        self.learn_words()
+        ends = np.cumsum([len(n) for n in numbers])
+        at = np.concatenate(numbers)
+        upto = lambda v: np.concatenate([[0.0], np.cumsum(v)])
+        total, size = upto(self.sums[at]), upto(self.sizes[at])
+        pair = upto(self.table[pair_buckets(self.hashes[at], self.s)] if len(at) > 1 else np.empty(0))
+        starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)
+        lasts = np.maximum(ends - 1, starts)  # pairs of a text end at its last word
+        lasts = np.minimum(lasts, len(pair) - 1)
+        sums = total[ends] - total[starts] + pair[lasts] - pair[np.minimum(starts, len(pair) - 1)]
+        sizes = size[ends] - size[starts] + np.maximum(ends - starts - 1, 0)
+        z = self.bias + np.where(sizes > 0, sums / np.maximum(sizes, 1), 0.0)
+        return 1 / (1 + np.exp(-np.clip(z, -60, 60)))
+
+    def score(self, texts: list[bytes | None]) -> np.ndarray:
+        """Scores in the order of texts, by chunks of bounded size."""
+        out, held, n = [np.empty(0)], [], 0
+        for t in texts:
+            held.append(t)
+            n += len(t or b"")
+            if n > self.CHUNK:
+                out.append(self.chunk(held))
+                held, n = [], 0
+        if held:
+            out.append(self.chunk(held))
+        return np.concatenate(out)
 
 
 def held_out(key: Column, folds: int = 3, fold: int = 1) -> Column:
@@ -163,7 +195,7 @@ def score(docs: DataFrame, table: np.ndarray, bias: float, s: Settings = Setting
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(*sent.value, s)
         for batch in batches:
-            found = pa.array([scorer.score(t) for t in column_bytes(batch, text_col)], pa.float64())
+            found = pa.array(scorer.score(column_bytes(batch, text_col)), pa.float64())
             yield pa.RecordBatch.from_arrays([*batch.columns, found], names=[*batch.schema.names, "score"])
 
     scored = map_arrow(docs.select(*map(tick, own)), run, f"{passed}, score double")
