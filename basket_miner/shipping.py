@@ -29,7 +29,17 @@ def ship(spark: SparkSession) -> None:
     _SENT.add(sc.applicationId)
 
 
+#: Rows that a function sees at once, whatever the size of Spark's batches.
+ROWS = 1000
+
+
 def map_arrow(df: DataFrame, f: Callable, schema: str) -> DataFrame:
-    """df.mapInArrow on workers that have the package."""
+    """df.mapInArrow on workers that have the package, by slices of batches, so that memory stays small."""
     ship(df.sparkSession)
-    return df.mapInArrow(f, schema)
+
+    def sliced(batches):
+        for batch in batches:
+            for start in range(0, batch.num_rows, ROWS):
+                yield batch.slice(start, ROWS)
+
+    return df.mapInArrow(lambda batches: f(sliced(batches)), schema)
