@@ -15,10 +15,11 @@ How rare a shingle is comes from counting all shingles of all distinct texts, in
 is found once can link nothing and is not emitted, and passages that many texts share come last. The
 bitmaps only shape the order; whatever they hold, the result is exact.
 
-Lists give links in rounds: each member is first held against its list's best centre, components are
-contracted, then each open list (one with members of several components) against its centres again,
-then all remaining pairs of an open list that lie in different components and were not yet compared. So a group of
-copies costs as many comparisons as it has members, and no link is lost. Equal texts are one member.
+Lists give links in rounds: each member is first held against its lists' best centre, and components are
+contracted. Then each open list (one with members of several components) is put in a random order and
+neighbours of different components are compared, until a round finds nothing. Last come all remaining
+pairs of an open list that lie in different components. So a group of copies costs a few comparisons an
+entry, and no link is lost. Equal texts are one member.
 
 Defined cases: a text without words (or null) has no shingle and links with nothing; a text under k
 words is one shingle; rows with one id are one node, so texts under the same id are linked; a row
@@ -33,7 +34,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
@@ -44,6 +45,10 @@ LEVELS = ((2, 27), (16, 24), (256, 24))
 #: Shingles that a counting bucket should hold.
 BUCKET_SHINGLES = 1 << 20
 FLUSH = 1 << 20
+#: Rounds of random chains before the rest is compared; entries of a list that one task orders.
+MAX_CHAINS, CHAIN_PART = 4, 4096
+#: A sketch has so many counters, as a power of two.
+SKETCH_LOG2 = 7
 #: Bins of the size histogram: sizes up to these.
 BINS = np.unique(np.round(1.15 ** np.arange(0, 140)).astype(np.int64))
 
@@ -162,8 +167,13 @@ def keys_of(s: np.ndarray, rarity: Rarity, limit: int, t: Threshold) -> tuple[np
     return lists, places, subsets
 
 
+def sketch_of(s: np.ndarray) -> bytes:
+    """Counts of shingles by their first bits; a set too large for a counter gets more than it holds."""
+    return np.minimum(np.bincount((s >> np.uint64(64 - SKETCH_LOG2)).astype(np.int64), minlength=1 << SKETCH_LOG2), 65535).astype("<u2").tobytes() if len(s) < 65536 else np.full(1 << SKETCH_LOG2, 65535, "<u2").tobytes()
+
+
 def keyed_sets(texts: DataFrame, maps: list[bytes], limit: int, t: Threshold) -> DataFrame:
-    """node, fp, n, lists, places, subsets, shingles; the arrays are empty for a set that shares nothing in its prefix."""
+    """node, fp, n, lists, places, subsets, shingles, sketch; the arrays are empty for a set that shares nothing in its prefix."""
     sent = texts.sparkSession.sparkContext.broadcast(maps)  # bitmaps of the fixed sizes in LEVELS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -174,7 +184,7 @@ def keyed_sets(texts: DataFrame, maps: list[bytes], limit: int, t: Threshold) ->
                 s = shingle_set(words_of(raw), t.k)
                 keys = keys_of(s, rarity, limit, t) if len(s) else (s, s, s)
                 use = len(keys[0]) + len(keys[2]) > 0
-                rows.append((node, fp, len(s), keys[0].view(np.int64), keys[1].astype(np.int32), keys[2].view(np.int64), s.view(np.int64) if use else s.view(np.int64)[:0]))
+                rows.append((node, fp, len(s), keys[0].view(np.int64), keys[1].astype(np.int32), keys[2].view(np.int64), s.view(np.int64) if use else np.empty(0, np.int64), sketch_of(s) if use else None))
                 held += len(rows[-1][6]) + len(keys[2]) if use else 1
                 if held >= FLUSH:
                     yield packed(rows)
@@ -183,11 +193,11 @@ def keyed_sets(texts: DataFrame, maps: list[bytes], limit: int, t: Threshold) ->
                 yield packed(rows)
 
     def packed(rows: list[tuple]) -> pa.RecordBatch:
-        node, fp, n, *arrays = zip(*rows, strict=True)
+        node, fp, n, *arrays, sketches = zip(*rows, strict=True)
         lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in a])]), pa.int32()), pa.array(np.concatenate(a))) for a in arrays]
-        return pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(fp, pa.string()), pa.array(n, pa.int64()), *lists], names=["node", "fp", "n", "lists", "places", "subsets", "shingles"])
+        return pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(fp, pa.string()), pa.array(n, pa.int64()), *lists, pa.array(sketches, pa.binary())], names=["node", "fp", "n", "lists", "places", "subsets", "shingles", "sketch"])
 
-    return map_arrow(texts.select("node", "fp", "text"), run, "node long, fp string, n long, lists array<bigint>, places array<int>, subsets array<bigint>, shingles array<bigint>")
+    return map_arrow(texts.select("node", "fp", "text"), run, "node long, fp string, n long, lists array<bigint>, places array<int>, subsets array<bigint>, shingles array<bigint>, sketch binary")
 
 
 # --- links -----------------------------------------------------------------------------------
@@ -228,28 +238,55 @@ def links(sets: DataFrame, t: Threshold) -> DataFrame:
     tried = stored(best.select((-F.col("m.col2")).alias("a"), F.col("node").alias("b")), "tried-1")
     found = stored(verified(tried, sets, t), "links-1")
 
-    # Round 2: the members of open lists that are outside their centre's component.
-    labelled = open_posts(posts, found)
-    centre = labelled.groupBy("key", "kind").agg(F.min(F.struct("node", "n", "p", "label")).alias("c"))
-    facing = labelled.join(centre, ["key", "kind"]).withColumn("cn", F.col("c.n")).withColumn("cp", F.col("c.p")).filter(F.col("label") != F.col("c.label"))
-    pairs = facing.filter(fits(t)).select(F.col("c.node").alias("a"), F.col("node").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
-    more = stored(pairs, "tried-2")
-    tried, found = tried.union(more), stored(found.union(verified(more, sets, t)), "links-2")
-
-    # Last: all that is left between components of an open list.
-    labelled = open_posts(posts, found)
-    left = labelled.select("key", "kind", F.col("node").alias("a"), F.col("n").alias("cn"), F.col("p").alias("cp"), F.col("label").alias("la"))
-    pairs = left.join(labelled, ["key", "kind"]).filter("a < node and la <> label").filter(fits(t)).select("a", F.col("node").alias("b")).distinct()
-    rest = stored(pairs.join(tried, ["a", "b"], "left_anti"), "tried-3")
+    # Chains: in each open list, in a new random order, neighbours of different components. Every round costs
+    # at most a pair an entry, and a member meets about as many partners as it has keys.
+    for turn in range(MAX_CHAINS):
+        labelled = open_posts(posts, found)
+        order = Window.partitionBy("key", "kind", F.pmod(F.xxhash64("node", F.lit(turn)), F.ceil(F.col("size") / CHAIN_PART))).orderBy(F.xxhash64("node", "key", F.lit(turn)), "node")
+        facing = labelled.withColumn("c", F.lag(F.struct("node", "n", "p", "label")).over(order)).filter(F.col("c").isNotNull() & (F.col("label") != F.col("c.label"))).withColumn("cn", F.col("c.n")).withColumn("cp", F.col("c.p"))
+        more = stored(facing.filter(fits(t)).select(F.least("node", "c.node").alias("a"), F.greatest("node", "c.node").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "tried-more")
+        new = stored(verified(more, sets, t), "links-more")
+        tried, found = tried.union(more), found.union(new)
+        if not new.limit(1).count():
+            break
+
+    # Last: all that is left between components of an open list, where sketches leave it possible.
+    labelled = open_posts(posts, found).join(used.select("node", "sketch"), "node")
+    pairs = labelled.select("key", "kind", "node", "n", "p", "label", "sketch").groupBy("key", "kind").applyInArrow(lambda g: possible(g, t), "a long, b long").distinct()
+    rest = stored(pairs.join(tried, ["a", "b"], "left_anti"), "tried-rest")
     return stored(found.union(verified(rest, sets, t)), "links")
 
 
+def possible(members: pa.Table, t: Threshold) -> pa.Table:
+    """Pairs of a list's members of different components whose sizes, positions and sketches allow the similarity.
+
+    A sketch counts a set's shingles by their first bits, so the sum of the lesser counts bounds what two
+    sets share; that is nearly exact for copies of one text. Members outside the largest component are held
+    against all others, one at a time, so nothing of a pair is kept but the pairs that pass.
+    """
+    node, n, label = (np.asarray(members.column(c)) for c in ("node", "n", "label"))
+    p = members.column("p").to_numpy() if members.column("p").null_count == 0 else None
+    sketch = np.frombuffer(b"".join(members.column("sketch").to_pylist()), "<u2").reshape(len(node), -1)
+    values, counts = np.unique(label, return_counts=True)
+    out = [np.empty((0, 2), np.int64)]
+    for i in np.flatnonzero(label != values[counts.argmax()]):
+        need = -(-t.num * (n + n[i]) // (t.num + t.den))
+        ok = (label != label[i]) & (np.minimum(n, n[i]) * t.den >= np.maximum(n, n[i]) * t.num)
+        if p is not None:
+            ok &= np.minimum(n - p, n[i] - p[i]) >= need
+        ok = np.flatnonzero(ok)
+        ok = ok[np.minimum(sketch[ok], sketch[i]).sum(1, dtype=np.int64) >= need[ok]]
+        out.append(np.stack([np.minimum(node[ok], node[i]), np.maximum(node[ok], node[i])], 1))
+    found = np.unique(np.concatenate(out), axis=0)
+    return pa.table({"a": pa.array(found[:, 0]), "b": pa.array(found[:, 1])})
+
+
 def open_posts(posts: DataFrame, found: DataFrame) -> DataFrame:
     """Members, with their component's label, of the lists that hold several components."""
     labels = stored(components(found), "labels")
     labelled = posts.join(small_or_not(labels), "node", "left").withColumn("label", F.coalesce("label", "node"))
-    several = labelled.groupBy("key", "kind").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low < high").select("key", "kind")
-    return stored(labelled.join(several, ["key", "kind"], "left_semi"), "open")
+    several = labelled.groupBy("key", "kind").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("size")).filter("low < high").select("key", "kind", "size")
+    return stored(labelled.join(several, ["key", "kind"]), "open")
 
 
 def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
@@ -268,5 +305,5 @@ def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "
     labels = components(links(sets, t))
     placed = firsts.join(sets.select("fp", "n").distinct(), "fp").join(labels, "node", "left").select("fp", "n", F.coalesce("label", "node").alias("class"))
     return rows.select("doc", "fp").join(small_or_not(placed), "fp", "left").select(
-        F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("doc").isNotNull(), F.col("class")).alias("component_id")
+        F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc")).when(F.col("doc").isNotNull(), F.col("class")).alias("component_id")
     )
