@@ -46,7 +46,7 @@ LEVELS = ((2, 27), (16, 24), (256, 24))
 BUCKET_SHINGLES = 1 << 20
 FLUSH = 1 << 20
 #: Rounds of random chains before the rest is compared; entries of a list that one task orders.
-MAX_CHAINS, CHAIN_PART = 4, 4096
+MAX_CHAINS, CHAIN_PART = 3, 4096
 #: A sketch has so many counters, as a power of two.
 SKETCH_LOG2 = 7
 #: Bins of the size histogram: sizes up to these.
