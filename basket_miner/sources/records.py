@@ -14,7 +14,7 @@ def read_baskets(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFr
     if fmt in ("text", "csv"):
         fields = F.split(F.trim("value"), "[ ,]+")
         return spark.read.text(path).filter(F.trim("value") != "").select(
-            fields[0].cast("long").alias("basket_id"), fields[1].cast("int").alias("n_items"), F.array_sort(F.array_distinct(F.slice(fields, 3, F.greatest(F.size(fields), F.lit(1))).cast("array<int>"))).alias("items")
+            fields[0].cast("long").alias("basket_id"), fields[1].cast("int").alias("n_items"), F.array_sort(F.array_distinct(F.filter(F.slice(fields, 3, F.greatest(F.size(fields), F.lit(1))), lambda x: x != "").cast("array<int>"))).alias("items")
         )
     return spark.read.schema(SCHEMA).format(fmt).load(path)
 
