@@ -4,13 +4,15 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterable
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shipping import map_arrow
+
 #: Five words and a similarity of 0.75, as a fraction of whole numbers.
 SHINGLE_WORDS = 5
 NEAR_NUM, NEAR_DEN = 3, 4
@@ -18,6 +20,8 @@ NEAR_NUM, NEAR_DEN = 3, 4
 BROADCAST_ROWS = 1_000_000
 #: Words remembered by a Python worker; the memory is dropped when it is full.
 WORD_CACHE = 200_000
+#: Edges that a task contracts in memory.
+TASK_EDGES = 500_000
 MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93))
 
 
@@ -37,7 +41,16 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/llm/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_path = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Delete what stored() wrote for df, once nothing reads it any more."""
+    spark = df.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path(df.stored_path)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def small_or_not(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
@@ -119,11 +132,36 @@ def column_bytes(batch, name: str) -> list[bytes | None]:
 
 # --- components ------------------------------------------------------------------------------
 
-def components(edges: DataFrame) -> DataFrame:
+def forest(batches: Iterator) -> Iterator:
+    """Edges of one task contracted to (node, smallest node reachable by them)."""
+    import pyarrow as pa
+
+    parent: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        top = x
+        while parent.setdefault(top, top) != top:
+            top = parent[top]
+        while parent[x] != top:
+            parent[x], x = top, parent[x]
+        return top
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            a, b = find(a), find(b)
+            if a != b:
+                parent[max(a, b)] = min(a, b)
+    tied = [(x, find(x)) for x in parent]
+    tied = [(x, y) for x, y in tied if x != y]
+    yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in tied], pa.int64()), pa.array([y for _, y in tied], pa.int64())], names=["a", "b"])
+
+
+def components(edges: DataFrame, task_edges: int = TASK_EDGES) -> DataFrame:
     """Connected components of edges (a, b): (node, label), the label being the smallest node reachable.
 
-    Alternates two star contractions; each keeps connectivity and shortens paths, so the number of
-    rounds grows with the logarithm of the longest path. Every round is written to the shared folder.
+    First each task contracts at most task_edges edges to a forest. If there is more than one task, two star
+    contractions alternate until nothing changes; each keeps connectivity and shortens paths, so the number
+    of rounds grows with the logarithm of the longest path. Every round is written to the shared folder.
     Nodes without an edge to another node are not returned.
     """
     def star(e: DataFrame, large: bool) -> DataFrame:
@@ -140,10 +178,14 @@ def components(edges: DataFrame) -> DataFrame:
         r = e.agg(F.count("*").alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("s")).first()
         return r["n"], r["s"]
 
-    now = stored(edges.select(F.greatest("a", "b").cast("long").alias("a"), F.least("a", "b").cast("long").alias("b")).filter("a <> b").distinct(), "edges")
+    first = stored(edges.select(F.greatest("a", "b").cast("long").alias("a"), F.least("a", "b").cast("long").alias("b")).filter("a <> b").distinct(), "edges")
+    tasks = max(1, -(-first.count() // task_edges))
+    now = stored(map_arrow(first.coalesce(1) if tasks == 1 else first.repartition(tasks), forest, "a long, b long"), "edges")
+    discard(first)
     was = mark(now)
-    while was[0]:
-        now = stored(star(star(now, True), False), "edges")
+    while was[0] and tasks > 1:
+        old, now = now, stored(star(star(now, True), False), "edges")
+        discard(old)
         new = mark(now)
         if new == was:
             break

@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from ..shipping import map_arrow
 from .common import column_bytes, tick, without
@@ -173,7 +174,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, s: Settings = Settings(), id
     spark, read = docs.sparkSession, docs.select(tick(id_col), tick(text_col))
     kinds = docs.schema[id_col].dataType.simpleString(), benchmark.schema[item_col].dataType.simpleString()
     schema = f"`{id_col}` {kinds[0]}, `{item_col}` {kinds[1]}, doc_start long, item_start long, n_words long, n_matched long, item_words long"
-    out = spark.createDataFrame([], schema)
+    out, item_kind = spark.createDataFrame([], schema), to_arrow_type(benchmark.schema[item_col].dataType)
     for block in blocks(benchmark, s, item_col, item_text_col):
         sent = spark.sparkContext.broadcast(block)
 
@@ -184,7 +185,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, s: Settings = Settings(), id
                 rows = block.search(column_bytes(batch, batch.schema.names[1]), vocabulary)
                 if rows:
                     d, item, *rest = zip(*rows, strict=True)
-                    yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(d)), pa.array(item), *(pa.array(c, pa.int64()) for c in rest)], names=[id_col, item_col, "doc_start", "item_start", "n_words", "n_matched", "item_words"])
+                    yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(d)), pa.array(item, item_kind), *(pa.array(c, pa.int64()) for c in rest)], names=[id_col, item_col, "doc_start", "item_start", "n_words", "n_matched", "item_words"])
 
         out = out.unionByName(map_arrow(read, run, schema))
     return out

@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
-from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, shingle_set, small_or_not, stored, text_bytes, tick, words_of
+from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, discard, shingle_set, small_or_not, stored, text_bytes, tick, words_of
 
 #: Levels: found in so many texts or more, and the bits (as a power of two) of the level's map.
 LEVELS = ((2, 27), (16, 24), (256, 24))
@@ -246,6 +246,7 @@ def links(sets: DataFrame, t: Threshold) -> DataFrame:
         facing = labelled.withColumn("c", F.lag(F.struct("node", "n", "p", "label")).over(order)).filter(F.col("c").isNotNull() & (F.col("label") != F.col("c.label"))).withColumn("cn", F.col("c.n")).withColumn("cp", F.col("c.p"))
         more = stored(facing.filter(fits(t)).select(F.least("node", "c.node").alias("a"), F.greatest("node", "c.node").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), "tried-more")
         new = stored(verified(more, sets, t), "links-more")
+        discard(labelled)
         tried, found = tried.union(more), found.union(new)
         if not new.limit(1).count():
             break

@@ -200,22 +200,24 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
 
 
 def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
-    """content and its shingles, for wanted (content, doc, place)."""
+    """content, doc, place and the paragraph's shingles, for wanted (content, doc, place)."""
     places = wanted.groupBy("doc").agg(F.collect_list(F.struct("content", "place")).alias("at"))
-    read = texts.withColumnRenamed("node", "doc").join(small_or_not(places), "doc").select("at", "text")
+    read = texts.withColumnRenamed("node", "doc").join(small_or_not(places), "doc").select("doc", "at", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            contents, shingles = [], []
-            for at, raw in zip(batch.column(0).to_pylist(), column_bytes(batch, "text"), strict=True):
+            contents, docs, at_words, shingles = [], [], [], []
+            for doc, at, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), column_bytes(batch, "text"), strict=True):
                 a = windows(word_hashes(words_of(raw)), s.k).view(np.int64)
                 for x in at:
                     if x["place"] + s.words - s.k < len(a):  # else a second text under the same id
                         contents.append(x["content"])
+                        docs.append(doc)
+                        at_words.append(x["place"])
                         shingles.append(np.unique(a[x["place"] : x["place"] + s.words - s.k + 1]).tolist())
-            yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array(shingles, pa.list_(pa.int64()))], names=["content", "shingles"])
+            yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array(docs, pa.int64()), pa.array(at_words, pa.int32()), pa.array(shingles, pa.list_(pa.int64()))], names=["content", "doc", "place", "shingles"])
 
-    return map_arrow(read, run, "content long, shingles array<bigint>")
+    return map_arrow(read, run, "content long, doc long, place int, shingles array<bigint>")
 
 
 def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
@@ -236,9 +238,10 @@ def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", t
     pairs = found.filter("other is not null").select(F.col("content").alias("a"), F.col("other").alias("b")).distinct()
     ends = pairs.select(F.col("a").alias("content")).union(pairs.select("b")).distinct()
     wanted = members.join(ends, "content", "left_semi").groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).select("content", "x.doc", "x.place")
-    shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.first("shingles").alias("s")), "shingles")
+    shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.min(F.struct("doc", "place", "shingles")).alias("w")), "shingles")
     common = F.size(F.array_intersect("sa", "sb"))
-    near = pairs.join(shingles.select(F.col("content").alias("a"), F.col("s").alias("sa")), "a").join(shingles.select(F.col("content").alias("b"), F.col("s").alias("sb")), "b")
+    side = lambda c: shingles.select(F.col("content").alias(c), F.col("w.doc").alias(f"d{c}"), F.col("w.place").alias(f"p{c}"), F.col("w.shingles").alias(f"s{c}"))
+    near = pairs.join(side("a"), "a").join(side("b"), "b").filter((F.col("da") != F.col("db")) | (F.abs(F.col("pa") - F.col("pb")) >= s.words))  # overlaps in one text are no repeat
     labels = components(near.filter(s.den * common >= s.num * (F.size("sa") + F.size("sb") - common)).select("a", "b"))
 
     placed_ = stored(members.join(small_or_not(labels), members["content"] == labels["node"], "left").select(F.coalesce("label", "content").alias("passage"), "doc", "place"), "placed")
