@@ -14,6 +14,8 @@ from ..functions.columns import bucket_of, k_subsets, pair_bucket, tail_after
 from ..shipping import map_arrow
 
 MAX_BUCKETS = 1 << 26
+#: Counters a slice; pairs hashed at once; most counters that a task keeps as an array.
+SLICE, PAIRS_AT_ONCE, DENSE_BUCKETS = 1 << 16, 1 << 22, 1 << 24
 
 
 def next_power(n: int) -> int:
@@ -54,24 +56,62 @@ def sets_table(sets: DataFrame, n_items: int, m: int, kind: str = "positional")
 
 
 def dense_pairs(baskets: DataFrame, n_items: int, m: int) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(m, np.int64)
+    """(bucket, hits) of pairs by arrays of counters."""
+    return dense_first_pass(baskets, n_items, m, 1).filter("kind = 1").select(F.col("key").alias("bucket"), "hits")
+
+
+def pair_ids(values: np.ndarray, sizes: np.ndarray, n_items: int, m: int) -> Iterator[np.ndarray]:
+    """Buckets of all pairs of baskets given as one run of ranks; baskets of one size are done together."""
+    starts = np.cumsum(sizes) - sizes
+    for n in np.unique(sizes[sizes > 1]).tolist():
+        i, j = np.triu_indices(n, 1)
+        at = starts[sizes == n]
+        for part in np.array_split(at, max(1, len(at) * len(i) // PAIRS_AT_ONCE)):
+            yield ((values[(part[:, None] + i).ravel()] % m * n_items + values[(part[:, None] + j).ravel()]) % m)
+
+
+def dense_first_pass(baskets: DataFrame, n_items: int, m: int, s: int) -> DataFrame:
+    """(kind, key, hits) of one scan: kind 0 items, kind 1 buckets with s hits or more, kind 2 sums (key 0: live, 1: all hits).
+
+    A task keeps m counters and sends them by slices, as pairs where few are set; slices are added up
+    where they meet, so what arrives in a task is bounded by tasks times slice.
+    """
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        items, pairs = np.zeros(n_items, np.int64), np.zeros(m, np.int64)
+        held, n = [], 0
         for batch in batches:
             lists = batch.column(0)
-            values, ends = np.asarray(lists.flatten()).astype(np.int64), np.cumsum(np.asarray(lists.value_lengths()))
-            start = 0
-            for end in ends.tolist():
-                t = values[start:end]
-                start = end
-                if len(t) > 1:
-                    i, j = np.triu_indices(len(t), 1)
-                    counts += np.bincount((t[i] % m * n_items + t[j]) % m, minlength=m) if len(i) > m // 8 else 0
-                    if len(i) <= m // 8:
-                        np.add.at(counts, (t[i] % m * n_items + t[j]) % m, 1)
-        on = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array(on), pa.array(counts[on])], names=["bucket", "hits"])
-
-    return map_arrow(baskets.select("items"), run, "bucket long, hits long").groupBy("bucket").agg(F.sum("hits").alias("hits"))
+            values, sizes = np.asarray(lists.flatten()).astype(np.int64), np.asarray(lists.value_lengths()).astype(np.int64)
+            items += np.bincount(values, minlength=n_items)
+            for ids in pair_ids(values, sizes, n_items, m):
+                held.append(ids)
+                n += len(ids)
+                if n > PAIRS_AT_ONCE:
+                    pairs += np.bincount(np.concatenate(held), minlength=m)
+                    held, n = [], 0
+        if held:
+            pairs += np.bincount(np.concatenate(held), minlength=m)
+        for kind, counts in ((0, items), (1, pairs)):
+            for part in range(0, len(counts), SLICE):
+                c = counts[part : part + SLICE]
+                on = np.flatnonzero(c)
+                if len(on):
+                    yield pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int64()), pa.array([on.astype("<u4").tobytes()], pa.binary()), pa.array([c[on].astype("<i8").tobytes()], pa.binary())], names=["kind", "part", "at", "n"])
+
+    def add_up(group: pa.Table) -> pa.Table:
+        kind, part = group.column("kind")[0].as_py(), group.column("part")[0].as_py()
+        total = np.zeros(SLICE, np.int64)
+        for at, n in zip(group.column("at"), group.column("n"), strict=True):
+            total[np.frombuffer(at.as_buffer(), "<u4")] += np.frombuffer(n.as_buffer(), "<i8")
+        keep = np.flatnonzero(total >= (s if kind else 1))
+        kinds, keys, hits = np.full(len(keep), kind), keep + part, total[keep]
+        if kind:
+            kinds, keys, hits = np.append(kinds, [2, 2]), np.append(keys, [0, 1]), np.append(hits, [hits.sum(), total.sum()])
+        return pa.table([pa.array(kinds, pa.int32()), pa.array(keys, pa.int64()), pa.array(hits, pa.int64())], names=["kind", "key", "hits"])
+
+    sent = map_arrow(baskets.select("items"), count, "kind int, part long, at binary, n binary")
+    found = sent.groupBy("kind", "part").applyInArrow(add_up, "kind int, key long, hits long")
+    return found.groupBy("kind", "key").agg(F.sum("hits").alias("hits"))
 
 
 def fused_first_pass(baskets: DataFrame, n_items: int, m: int, kind: str = "positional") -> DataFrame:

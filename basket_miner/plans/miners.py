@@ -43,6 +43,7 @@ class Options:
     switch: int | str = "size"
     budget: int = 50_000_000
     mode: str = "parquet"
+    first_pass: str = "dense"  # counters as arrays up to DENSE_BUCKETS; or native: one aggregation by expressions
     run: str = ""
 
 
@@ -115,14 +116,16 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     started, name = time.time(), "bucket"
     m = B.choose_buckets(b.n_items, 2, o.divide, o.m)
     o = Options(**{**o.__dict__, "m": m})
-    first = materialize(B.fused_first_pass(b.data, b.n_items, m, o.bucket_kind), o.mode)
+    dense = o.first_pass == "dense" and o.bucket_kind == "positional" and max(m, b.n_items) <= B.DENSE_BUCKETS
+    first = materialize(B.dense_first_pass(b.data, b.n_items, m, s) if dense else B.fused_first_pass(b.data, b.n_items, m, o.bucket_kind), o.mode)
     f1, n_freq = _small(first.filter((F.col("kind") == 0) & (F.col("hits") >= s)).select(F.array(F.col("key").cast("int")).alias("itemset"), F.col("hits").alias("support")))
     table = first.filter("kind = 1").select(F.col("key").alias("bucket"), "hits")
     stat, d1 = L.bucket_stats(table, s).first(), L.sizes(b.data)
+    sums = {r["key"]: r["hits"] for r in first.filter("kind = 2").collect()} if dense else {0: stat["live_hits"], 1: stat["all_hits"]}
     passes = [L.Pass(o.run, name, 1, n_freq, b.n_items, n_baskets=d1["n_baskets"], n_bytes=d1["n_bytes"], avg_items=d1["avg_items"], seconds=time.time() - started)]
     n_first, frequent, reduced, data, k = n_freq, [f1], {1: b.data, 2: b.data}, b.data, 2
     live, n_live, tail = B.live_buckets(table, s), stat["n_live"], False
-    alpha = stat["live_hits"] / stat["all_hits"] if stat["all_hits"] else 0.0
+    alpha = sums[0] / sums[1] if sums.get(1) else 0.0
     table_m, now = m, d1
     while n_freq and (o.max_k is None or k <= o.max_k):
         started = time.time()
@@ -142,7 +145,8 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
             trimmed = nxt.select("basket_id", F.col("items").alias("_t"))
             after = materialize(data.join(trimmed, "basket_id", "left").select("basket_id", F.coalesce("_t", F.array().cast("array<int>")).alias("items")), o.mode)
         else:
-            after = materialize(T.drop_small(nxt, k).select("basket_id", "items", "grown"), o.mode)
+            after = T.drop_small(nxt, k).select("basket_id", "items", "grown")
+            after = after if o.counting == "trie" else materialize(after, o.mode)  # the narrow probe is stored already
         now = L.sizes(after)
         passes[-1].seconds = time.time() - started
         if more and o.reduction == "full":

@@ -10,6 +10,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 _SENT: set[str] = set()
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+#: Rows that a function sees at once.
+ROWS = 1000
 
 
 def ship(spark: SparkSession) -> None:
@@ -26,13 +29,11 @@ def ship(spark: SparkSession) -> None:
                     path = os.path.join(folder, name)
                     z.write(path, os.path.relpath(path, os.path.dirname(top)))
     sc.addPyFile(target)
+    if int(spark.conf.get(BATCH)) > ROWS:  # a batch of long texts should stay a few MB
+        spark.conf.set(BATCH, str(ROWS))
     _SENT.add(sc.applicationId)
 
 
-#: Rows that a function sees at once, whatever the size of Spark's batches.
-ROWS = 1000
-
-
 def map_arrow(df: DataFrame, f: Callable, schema: str) -> DataFrame:
     """df.mapInArrow on workers that have the package, by slices of batches, so that memory stays small."""
     ship(df.sparkSession)
