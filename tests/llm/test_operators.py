@@ -180,13 +180,13 @@ def test_decontamination(spark, odd):
 
 
 def test_quality_rules(odd):
-    clean = " ".join(f"Some words number {i} end here." for i in range(20))
+    clean = " ".join(f"Some{i} words{i} number{i} end{i} here{i}." for i in range(20))
     judge = lambda t: quality_rules.judge(t.encode(), quality_rules.LineRules())
     assert judge(clean)[6:8] == (False, True) and judge(clean + "\nAll rights reserved by us.")[8].decode() == clean
     assert judge(" | ".join(f"w{i}" for i in range(80)))[7] is False
     assert judge("\n".join(f"SHOUT{i}!! LOUD{i}!! NOW{i}!!" for i in range(40)))[7] is False
     assert judge("the cat sat " * 30)[4] == 90 and judge("the cat sat " * 30)[6] is True
-    assert judge("a b c d\nx\na b c d")[3:5] == (1, 6)
+    assert judge("a b c d\nx\na b c d")[3:6] == (1, 8, 5)
     out = quality_rules.quality_rules(odd).collect()
     assert len(out) == len(ROWS) and {r["doc_id"]: r["n_words"] for r in out}[6] == 20_000
     assert all(r["base_failed"] and not r["kept"] for r in out if r["doc_id"] in (1, 2, 3))

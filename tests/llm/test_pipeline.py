@@ -36,7 +36,7 @@ def test_pipeline(spark):
 
 
 def test_stages_keep_columns(spark):
-    good = " ".join(f"Some words number {i} end here." for i in range(20))
+    good = " ".join(f"Some{i} words{i} number{i} end{i} here{i}." for i in range(20))
     rows = [(1, None, "en", "s", 0), (2, "", "en", None, 0), (3, good, "en", "s", 1), (4, good, None, "s", 1), (None, good + " tail end.", "en", "s", 1)]
     for data in (rows, rows[:0]):
         docs = spark.createDataFrame(data, "doc_id long, text string, lang string, source string, n_chars long")
