@@ -5,8 +5,9 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
-from functools import reduce
+from itertools import groupby
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -84,24 +85,95 @@ class MiningResult:
         return L.frame(self.levels.sparkSession, self.passes)
 
 
-def _union(frames: list[DataFrame], empty_of: DataFrame) -> DataFrame:
-    levels = [f.select(F.lit(k).alias("k"), "itemset", F.col("support").cast("long").alias("support")) for k, f in enumerate(frames, 1)]
-    return reduce(DataFrame.unionByName, levels) if levels else empty_of.sparkSession.createDataFrame([], "k int, itemset array<int>, support long")
+#: Sets of a level, and pairs of its items, that the driver handles itself; a count is made first, and
+#: what is larger stays distributed.
+DRIVER_SETS, DRIVER_PAIRS, DRIVER_BUCKETS = 200_000, 20_000_000, 1_000_000
 
 
-def _small(df: DataFrame) -> tuple[DataFrame, int]:
-    df = materialize(df)
-    return df, df.count()
+class Level:
+    """A level's sets: (itemset, support) or (itemset) as a DataFrame, and as sorted tuples if they are few."""
 
+    def __init__(self, df: DataFrame) -> None:
+        rows = df.limit(DRIVER_SETS + 1).collect()
+        self.rows = self.sets = None
+        if len(rows) <= DRIVER_SETS:
+            self.rows, self.n, self._spark, self._schema = [tuple(r) for r in rows], len(rows), df.sparkSession, df.schema
+            self.sets, self._df = sorted(tuple(r["itemset"]) for r in rows), None
+        else:
+            self._df = materialize(df)
+            self.n = self._df.count()
 
-def _hits(data: DataFrame, cand: DataFrame, k: int, o: Options, coverage: bool, live, next_m: int | None, n_items: int) -> tuple[DataFrame, DataFrame]:
+    @classmethod
+    def of(cls, sets: list[tuple[int, ...]], spark) -> Level:
+        """Candidates made on the driver."""
+        level = cls.__new__(cls)
+        level.sets, level.rows, level.n, level._spark, level._schema, level._df = sets, [(list(x),) for x in sets], len(sets), spark, "itemset array<int>", None
+        return level
+
+    @property
+    def df(self) -> DataFrame:
+        if self._df is None:
+            self._df = self._spark.createDataFrame(self.rows, self._schema)
+        return self._df
+
+
+def _candidates(previous: Level, k: int, live: DataFrame | None, live_ids: np.ndarray | None, n_items: int, m: int, prune: bool, kind: str) -> Level:
+    """The next candidates: on the driver if the level is small there, else by joins."""
+    near = previous.sets is not None and (k > 2 or previous.n * (previous.n - 1) // 2 <= DRIVER_PAIRS) and (live is None or (live_ids is not None and kind == "positional"))
+    if not near:
+        return Level(C.generate(previous.df.select("itemset"), k, live, n_items, m, prune, kind))
+    if k == 2:
+        items = np.array([x for (x,) in previous.sets], np.int64)
+        i, j = np.triu_indices(len(items), 1)
+        x, y = items[i], items[j]
+        if live is not None:
+            on = np.zeros(m, bool)
+            on[live_ids] = True
+            keep = on[(x % m * n_items + y) % m]
+            x, y = x[keep], y[keep]
+        return Level.of(list(zip(x.tolist(), y.tolist(), strict=True)), previous.df.sparkSession)
+    known, alive, out = set(previous.sets), None if live is None else set(live_ids.tolist()), []
+    for prefix, group in groupby(previous.sets, key=lambda c: c[:-1]):
+        last = [c[-1] for c in group]
+        for at, a in enumerate(last):
+            for b in last[at + 1 :]:
+                c = (*prefix, a, b)
+                if prune and not all(c[:g] + c[g + 1 :] in known for g in range(k - 2)):
+                    continue
+                if alive is not None:
+                    h = 0
+                    for r in c:
+                        h = (h * n_items + r) % m
+                    if h not in alive:
+                        continue
+                out.append(c)
+    return Level.of(out, previous.df.sparkSession)
+
+
+def _ids(live: DataFrame, n_live: int) -> np.ndarray | None:
+    """Live buckets as an array, if they are few."""
+    return np.array([r["bucket"] for r in live.collect()], np.int64) if n_live <= DRIVER_BUCKETS else None
+
+
+def _union(frequent: list[Level], like: DataFrame) -> DataFrame:
+    """k, itemset, support of all levels."""
+    schema = "k int, itemset array<int>, support long"
+    rows = [(k, list(x), n) for k, f in enumerate(frequent, 1) if f.rows is not None for x, n in f.rows]
+    out = like.sparkSession.createDataFrame(rows, schema)
+    for k, f in enumerate(frequent, 1):
+        if f.rows is None:
+            out = out.unionByName(f.df.select(F.lit(k).alias("k"), "itemset", F.col("support").cast("long").alias("support")))
+    return out
+
+
+def _hits(data: DataFrame, cand: Level, k: int, o: Options, coverage: bool, live, next_m: int | None, n_items: int) -> tuple[DataFrame, DataFrame]:
     """(gathered hits, next database with grown): by the narrow probe, or by expressions."""
     full, trim = coverage and o.reduction == "full", o.reduction != "none"
-    if o.counting == "trie" and not (full and o.coverage_test == "bucket" and live is not None) and not (next_m and o.bucket_kind != "positional") and cand.limit(S.BROADCAST_CANDIDATES + 1).count() <= S.BROADCAST_CANDIDATES:
-        found = materialize(S.probe_and_trim(data, S.collected(cand), k, trim=trim, coverage=full, next_buckets=(n_items, next_m) if next_m and full else None), o.mode)
+    if o.counting == "trie" and not (full and o.coverage_test == "bucket" and live is not None) and not (next_m and o.bucket_kind != "positional") and cand.n <= S.BROADCAST_CANDIDATES:
+        found = materialize(S.probe_and_trim(data, cand.sets if cand.sets is not None else S.collected(cand.df), k, trim=trim, coverage=full, next_buckets=(n_items, next_m) if next_m and full else None), o.mode)
         return found.select("basket_id", "hits"), found.select("basket_id", "items", "grown")
     strategy = o.counting if o.counting != "trie" else "auto"
-    hits = materialize(S.gather(S.matches(data, cand, k, strategy)), o.mode)
+    hits = materialize(S.gather(S.matches(data, cand.df, k, strategy)), o.mode)
     nxt = T.reduce_baskets(hits, k, full, (live, n_items, o.m) if full and o.coverage_test == "bucket" and live is not None else None)
     if next_m and full:
         nxt = nxt.withColumn("grown", F.transform("grown", lambda x: B.bucket_of(x, n_items, next_m, o.bucket_kind)))
@@ -118,25 +190,29 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     o = Options(**{**o.__dict__, "m": m})
     dense = o.first_pass == "dense" and o.bucket_kind == "positional" and max(m, b.n_items) <= B.DENSE_BUCKETS
     first = materialize(B.dense_first_pass(b.data, b.n_items, m, s) if dense else B.fused_first_pass(b.data, b.n_items, m, o.bucket_kind), o.mode)
-    f1, n_freq = _small(first.filter((F.col("kind") == 0) & (F.col("hits") >= s)).select(F.array(F.col("key").cast("int")).alias("itemset"), F.col("hits").alias("support")))
+    f1 = Level(first.filter((F.col("kind") == 0) & (F.col("hits") >= s)).select(F.array(F.col("key").cast("int")).alias("itemset"), F.col("hits").alias("support")))
+    n_freq = f1.n
     table = first.filter("kind = 1").select(F.col("key").alias("bucket"), "hits")
     stat, d1 = L.bucket_stats(table, s).first(), L.sizes(b.data)
     sums = {r["key"]: r["hits"] for r in first.filter("kind = 2").collect()} if dense else {0: stat["live_hits"], 1: stat["all_hits"]}
     passes = [L.Pass(o.run, name, 1, n_freq, b.n_items, n_baskets=d1["n_baskets"], n_bytes=d1["n_bytes"], avg_items=d1["avg_items"], seconds=time.time() - started)]
     n_first, frequent, reduced, data, k = n_freq, [f1], {1: b.data, 2: b.data}, b.data, 2
     live, n_live, tail = B.live_buckets(table, s), stat["n_live"], False
+    ids = _ids(live, n_live)
     alpha = sums[0] / sums[1] if sums.get(1) else 0.0
     table_m, now = m, d1
     while n_freq and (o.max_k is None or k <= o.max_k):
         started = time.time()
         tail = tail or live is None or n_live < o.phase_threshold or bool(o.max_bucket_level and k > o.max_bucket_level)
-        cand, n_cand = _small(C.generate(frequent[-1].select("itemset"), k, live, b.n_items, table_m, prune=o.subset_prune or live is None, kind=o.bucket_kind))
+        cand = _candidates(frequent[-1], k, live, ids, b.n_items, table_m, o.subset_prune or live is None, o.bucket_kind)
+        n_cand = cand.n
         if not n_cand:
             break
         more = not tail and not (o.max_bucket_level and k + 1 > o.max_bucket_level)
         next_m = B.choose_buckets(max(n_first, k + 1), k + 1, o.divide) if more else None
         hits, nxt = _hits(data, cand, k, Options(**{**o.__dict__, "m": table_m}), not tail, live, next_m, b.n_items)
-        fk, n_freq = _small(S.supports(hits, s))
+        fk = Level(S.supports(hits, s))
+        n_freq = fk.n
         frequent.append(fk)
         passes.append(L.Pass(o.run, name, k, n_freq, n_cand, n_live if live is not None else None, alpha if k == 2 else None, now["n_baskets"], now["n_bytes"], now["avg_items"], seconds=time.time() - started))
         if o.reduction == "none":
@@ -153,8 +229,9 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
             counted = materialize(after.select(F.explode("grown").alias("bucket")).groupBy("bucket").agg(F.count("*").alias("hits")), o.mode)
             live, table_m = B.live_buckets(counted, s), next_m
             n_live = L.bucket_stats(counted, s).first()["n_live"]
+            ids = _ids(live, n_live)
         else:
-            live = None
+            live = ids = None
         data = after.select("basket_id", "items")
         reduced[k + 1] = data
         k += 1
@@ -169,18 +246,20 @@ def _level_wise(b: Baskets, s: int, o: Options, name: str, stop: Callable[[int,
     """Level-wise passes until nothing is left, or until stop(k, entries) with the entries a carried state
     would have; then the hits of the last pass are that state."""
     started = time.time()
-    f1, n_freq = _small(C.frequent_items(b.data, s))
-    d1 = L.sizes(b.data)
+    f1, d1 = Level(C.frequent_items(b.data, s)), L.sizes(b.data)
+    n_freq = f1.n
     size = {"n_baskets": d1["n_baskets"], "n_bytes": d1["n_bytes"], "avg_items": d1["avg_items"]}
     passes = [L.Pass(o.run, name, 1, n_freq, b.n_items, **size, seconds=time.time() - started)]
     frequent, k, held = [f1], 2, None
     while n_freq >= k and (o.max_k is None or k <= o.max_k):
         started = time.time()
-        cand, n_cand = _small(C.generate(frequent[-1].select("itemset"), k))
+        cand = _candidates(frequent[-1], k, None, None, b.n_items, 1, True, "positional")
+        n_cand = cand.n
         if not n_cand:
             break
         hits, _ = _hits(b.data, cand, k, Options(counting=o.counting, reduction="none", mode=o.mode), False, None, None, b.n_items)
-        fk, n_freq = _small(S.supports(hits, s))
+        fk = Level(S.supports(hits, s))
+        n_freq = fk.n
         frequent.append(fk)
         passes.append(L.Pass(o.run, name, k, n_freq, n_cand, **size, seconds=time.time() - started))
         k += 1
@@ -203,16 +282,18 @@ def _grown(held: DataFrame, k: int) -> DataFrame:
     return pairs.select("basket_id", F.explode(F.transform(rest, lambda g: F.concat("h", F.slice(g, k - 1, 1)))).alias("itemset"))
 
 
-def _tid_rest(b: Baskets, s: int, o: Options, frequent: list[DataFrame], passes: list[L.Pass], held: DataFrame, k: int, name: str, reduced=None) -> MiningResult:
+def _tid_rest(b: Baskets, s: int, o: Options, frequent: list[Level], passes: list[L.Pass], held: DataFrame, k: int, name: str, reduced=None) -> MiningResult:
     """From level k on, carry (basket, candidates held) and read no items."""
     while o.max_k is None or k <= o.max_k:
         started = time.time()
-        cand, n_cand = _small(C.generate(frequent[-1].select("itemset"), k))
+        cand = _candidates(frequent[-1], k, None, None, b.n_items, 1, True, "positional")
+        n_cand = cand.n
         if not n_cand:
             break
-        found = _grown(held, k).join(C.checked(cand), "itemset", "left_semi")
+        found = _grown(held, k).join(C.checked(cand.df), "itemset", "left_semi")
         held = materialize(S.gather(found), o.mode)
-        fk, n_freq = _small(S.supports(held, s))
+        fk = Level(S.supports(held, s))
+        n_freq = fk.n
         state = held.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("hits")), F.lit(0)).alias("entries")).first()
         frequent.append(fk)
         passes.append(L.Pass(o.run, name, k, n_freq, n_cand, n_baskets=state["n"], state=state["entries"], seconds=time.time() - started))
@@ -225,10 +306,10 @@ def _tid_rest(b: Baskets, s: int, o: Options, frequent: list[DataFrame], passes:
 def tid_carrying(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  # noqa: B008
     """Baseline: after pass 1 the items are never read again."""
     started, name = time.time(), "tid"
-    f1, n_freq = _small(C.frequent_items(b.data, s))
-    d1 = L.sizes(b.data)
+    f1, d1 = Level(C.frequent_items(b.data, s)), L.sizes(b.data)
+    n_freq = f1.n
     passes = [L.Pass(o.run, name, 1, n_freq, b.n_items, n_baskets=d1["n_baskets"], n_bytes=d1["n_bytes"], avg_items=d1["avg_items"], seconds=time.time() - started)]
-    items = C.checked(f1.select(F.col("itemset")[0].alias("item")))
+    items = C.checked(f1.df.select(F.col("itemset")[0].alias("item")))
     held = b.data.select("basket_id", F.explode("items").alias("item")).join(items, "item", "left_semi").groupBy("basket_id").agg(F.array_sort(F.collect_list(F.array("item"))).alias("hits"))
     return _tid_rest(b, s, o, [f1], passes, materialize(held, o.mode), 2, name)
 
@@ -244,7 +325,7 @@ def switch_over(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     start, held, k = _level_wise(b, s, o, "switch_over", stop)
     if held is None or not start.passes[-1].n_freq:
         return start
-    frequent = [start.levels.filter(F.col("k") == i).select("itemset", "support").persist() for i in range(1, k)]
+    frequent = [Level(start.levels.filter(F.col("k") == i).select("itemset", "support")) for i in range(1, k)]
     return _tid_rest(b, s, o, frequent, start.passes, held, k, "switch_over")
 
 
@@ -253,7 +334,8 @@ def naive(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  # noqa:
     frequent, passes, k = [], [], 1
     while o.max_k is None or k <= o.max_k:
         started = time.time()
-        fk, n = _small(b.data.select(F.explode(k_subsets("items", k)).alias("itemset")).groupBy("itemset").agg(F.count("*").alias("support")).filter(F.col("support") >= s))
+        fk = Level(b.data.select(F.explode(k_subsets("items", k)).alias("itemset")).groupBy("itemset").agg(F.count("*").alias("support")).filter(F.col("support") >= s))
+        n = fk.n
         if not n:
             break
         frequent.append(fk)
