@@ -237,7 +237,7 @@ def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", t
     members = stored(found.filter("doc is not null").select("content", "doc", "place").distinct(), "members")
     pairs = found.filter("other is not null").select(F.col("content").alias("a"), F.col("other").alias("b")).distinct()
     ends = pairs.select(F.col("a").alias("content")).union(pairs.select("b")).distinct()
-    wanted = members.join(ends, "content", "left_semi").groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).select("content", "x.doc", "x.place")
+    wanted = members.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).join(ends, "content", "left_semi").select("content", "x.doc", "x.place")
     shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.min(F.struct("doc", "place", "shingles")).alias("w")), "shingles")
     common = F.size(F.array_intersect("sa", "sb"))
     side = lambda c: shingles.select(F.col("content").alias(c), F.col("w.doc").alias(f"d{c}"), F.col("w.place").alias(f"p{c}"), F.col("w.shingles").alias(f"s{c}"))
