@@ -39,6 +39,15 @@ def main() -> None:
         b, name = W.baskets(spark, sf_dir, view), f"{method}_{view}_{support}"
         r = timed(name, lambda: METHODS[method](b, b.support(support), Options(**opts)))  # noqa: B023
         detail[name] = [[p.k, p.n_cand, p.n_freq, p.n_baskets, round(p.seconds, 2)] for p in r.passes]
+    # the synthetic set of the published head-to-head: 100,000 baskets of 15 items
+    from basket_miner.plans.miners import Baskets
+    from basket_miner.sources.synth import SynthSpec, generate
+    from pyspark.sql import functions as F
+
+    b = timed("encode_T15.I4.D100", lambda: Baskets.of(generate(spark, SynthSpec(n_baskets=100_000, avg_basket=15, avg_pattern=4)).select("basket_id", F.explode("items").alias("item"))))
+    for method, opts in (("bucket", {"m": 1 << 19}), ("level_wise", {})):
+        r = timed(f"{method}_T15.I4.D100_0.0075", lambda: METHODS[method](b, b.support("0.0075"), Options(**opts)))  # noqa: B023
+        detail[f"{method}_T15.I4.D100"] = [[p.k, p.n_cand, p.n_freq, p.n_baskets, round(p.seconds, 2)] for p in r.passes]
     try:  # the training-data operators, where they are installed
         from basket_miner.llm.queries import QUERIES
     except ImportError:
