@@ -166,9 +166,9 @@ class Field:
                 j -= 1
         return out[::-1]
 
-    def learn(self, text: str, gold: list[tuple[int, int, int]], rate: float) -> None:
+    def learn(self, lattice: tuple, gold: list[tuple[int, int, int]], rate: float) -> None:
         """One gradient step of the log-likelihood, by forward and backward sums over segmentations."""
-        tokens, spans, found = self.lattice(text)
+        tokens, spans, found = lattice
         n = len(tokens)
         scores = np.array([self.weights[f].sum(0) for f in found]) if spans else np.zeros((0, len(KINDS)))
         ahead, behind = np.full(n + 1, -np.inf), np.full(n + 1, -np.inf)
@@ -238,7 +238,7 @@ def trained(s: Settings = Settings()) -> np.ndarray:  # noqa: B008
     """The weights (buckets by kinds), from made sentences; the same for every call with equal settings."""
     rng = np.random.default_rng(s.seed)
     field = Field(np.zeros((s.buckets, len(KINDS))), s)
-    made = [sentence(rng) for _ in range(s.sentences)]
+    made = [(field.lattice(text), gold) for text, gold in (sentence(rng) for _ in range(s.sentences))]
     for epoch in range(s.epochs):
         for i in rng.permutation(len(made)):
             field.learn(*made[i], s.rate / (1 + epoch))
