@@ -23,7 +23,7 @@ def frequent_items(baskets: DataFrame, s: int) -> DataFrame:
 
 def join_candidates(previous: DataFrame, k: int) -> DataFrame:
     """(itemset) of all unions of two frequent (k-1)-sets with k-2 first items in common; for k = 2 all pairs."""
-    a = previous.select(F.slice("itemset", 1, max(k - 2, 0) or 1).alias("prefix") if k > 2 else F.lit(0).alias("prefix"), F.element_at("itemset", -1).alias("x"), F.col("itemset").alias("left"))
+    a = previous.select((F.slice("itemset", 1, k - 2) if k > 2 else F.lit(0)).alias("prefix"), F.element_at("itemset", -1).alias("x"), F.col("itemset").alias("left"))
     b = a.select("prefix", F.col("x").alias("y"))
     if k == 2:  # every pair is wanted: a theta join, over one checked side
         return a.join(checked(b.drop("prefix")), F.col("x") < F.col("y")).select(F.array("x", "y").alias("itemset"))

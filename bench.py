@@ -34,7 +34,7 @@ def main() -> None:
     W.baskets(spark, sf_dir, "b6")  # starts workers and compiles
     for view in ("b1", "b2", "b7"):
         timed(f"encode_{view}", lambda view=view: W.baskets(spark, sf_dir, view))
-    runs = [("b7", "0.0075", "bucket", {"m": 1 << 22}), ("b7", "0.0075", "level_wise", {}), ("b7", "0.0125", "bucket", {"m": 1 << 22}), ("b7", "0.0125", "level_wise", {}), ("b2", "0.003", "bucket", {"m": 512}), ("b2", "0.003", "level_wise", {}), ("b1", "0.0002", "bucket", {"m": 1 << 22, "max_k": 2}), ("b1", "0.0002", "level_wise", {"max_k": 2})]
+    runs = [("b7", "0.0075", "bucket", {"m": 1 << 20}), ("b7", "0.0075", "level_wise", {}), ("b7", "0.0125", "bucket", {"m": 1 << 20}), ("b7", "0.0125", "level_wise", {}), ("b2", "0.003", "bucket", {"m": 512}), ("b2", "0.003", "level_wise", {}), ("b1", "0.0002", "bucket", {"m": 1 << 20, "max_k": 2}), ("b1", "0.0002", "level_wise", {"max_k": 2})]
     for view, support, method, opts in runs:
         b, name = W.baskets(spark, sf_dir, view), f"{method}_{view}_{support}"
         r = timed(name, lambda: METHODS[method](b, b.support(support), Options(**opts)))  # noqa: B023
