@@ -33,6 +33,8 @@ from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components,
 
 RECORD = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
 PLACE = np.dtype([("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
+#: The last bits of a key are its band.
+BAND_BITS = 6
 #: Records that a bucket should hold, and that a task gathers before it sends them.
 BUCKET_RECORDS, FLUSH = 1 << 18, 1 << 20
 WORD = re.compile(rb"[^ \t-\r]+")
@@ -90,7 +92,7 @@ def paragraphs(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray,
             mixed = (shingles ^ np.uint64(n * 0xBF58476D1CE4E5B9 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0x94D049BB133111EB + 2 * n)
             mixed ^= mixed >> np.uint64(31)
             key = (key ^ sliding(mixed, s.words - s.k + 1)[at]) * np.uint64(0x9E3779B97F4A7C15)
-        keys.append(key ^ (key >> np.uint64(29)))
+        keys.append((key ^ (key >> np.uint64(29))) << np.uint64(BAND_BITS) | np.uint64(b))
     return at, windows(a, s.words)[at], keys
 
 
@@ -127,29 +129,39 @@ def placed(records: np.ndarray) -> np.ndarray:
 
 
 def combine(records: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(to send, known): a content of several documents is known here and sent once a key."""
+    """(to send, known): a content of several documents is known here, by its first band, and sent once a key."""
     records = records[np.lexsort((records["place"], records["doc"], records["content"], records["key"]))]
     starts = runs(records["key"], records["content"])
     group = numbered(starts, len(records))
     many = several(group, records["doc"])
     send = ~many[group]
     send[starts] = True
-    return records[send], records[many[group]]
+    return records[send], records[many[group] & first_band(records)]
+
+
+def first_band(records: np.ndarray) -> np.ndarray:
+    return records["key"] & np.uint64((1 << BAND_BITS) - 1) == 0
 
 
 def collide(records: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(members, pairs): records of keys that several documents or contents hold, and pairs of contents that share a key."""
+    """(members, pairs): records of keys that several documents hold, and pairs of contents that share such a key.
+
+    Equal contents share the keys of all bands, so a content of several documents is named by its first band only.
+    """
     records = records[np.lexsort((records["place"], records["doc"], records["content"], records["key"]))]
     starts = runs(records["key"])
     group = numbered(starts, len(records))
-    members = records[several(group, records["doc"])[group]]
+    shared = several(group, records["doc"])[group]
+    contents = numbered(runs(records["key"], records["content"]), len(records))
+    named = shared & (first_band(records) | ~several(contents, records["doc"])[contents])
+    members = records[shared]
     one = members[runs(members["key"], members["content"])] if len(members) else members
     chain = np.flatnonzero(one["key"][1:] == one["key"][:-1])
     first = runs(one["key"])
     head = one["content"][first][numbered(first, len(one))] if len(one) else one["content"]
     pairs = np.concatenate([np.stack([one["content"][chain], one["content"][chain + 1]], 1), np.stack([head, one["content"]], 1)]) if len(one) else np.empty((0, 2), np.uint64)
     pairs = pairs[pairs[:, 0] != pairs[:, 1]]
-    return members, np.unique(np.sort(pairs, 1), axis=0)
+    return records[named], np.unique(np.sort(pairs, 1), axis=0)
 
 
 def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
@@ -160,7 +172,7 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
         def flush() -> pa.RecordBatch:
             nonlocal turn
             send, known = combine(np.concatenate(held))
-            bucket = (send["key"] % np.uint64(buckets)).astype(np.int64)
+            bucket = ((send["key"] >> np.uint64(BAND_BITS)) % np.uint64(buckets)).astype(np.int64)
             order = np.argsort(bucket, kind="stable")
             send, bucket = send[order], bucket[order]
             cut = runs(bucket)
