@@ -36,7 +36,7 @@ PLACE = np.dtype([("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
 #: The last bits of a key are its band.
 BAND_BITS = 6
 #: Records that a bucket should hold, and that a task gathers before it sends them.
-BUCKET_RECORDS, FLUSH = 1 << 18, 1 << 20
+BUCKET_RECORDS, FLUSH = 1 << 18, 1 << 18
 WORD = re.compile(rb"[^ \t-\r]+")
 
 
