@@ -8,8 +8,13 @@ wanted recall at the threshold. Equal paragraphs are one content; different cont
 verified by exact Jaccard similarity, and verified pairs make components. In each component the
 occurrence with the smallest (id, place) stays, with what overlaps it; the others are removals.
 
+A key may hold many contents. All pairs of them are held against each other by sketches of 64 bits, one
+bit a shingle: similar sets differ in few shingles, so in no more bits, and nothing similar is passed
+over. Of a content's possible partners under a key the first and the last are verified at once; what
+then lies in different components of a key is verified pair by pair.
+
 Collisions are found in buckets of packed arrays. A task forwards a content that several of its texts
-hold once, so a passage found everywhere costs a bucket one entry a task. Equal texts are one text;
+hold for two of them, so a passage found everywhere costs a bucket two entries a task. Equal texts are one text;
 the later ones are removed whole.
 
 Defined cases: null, empty and shorter texts (under `words` words) have no paragraph and no row; rows
@@ -31,12 +36,16 @@ from pyspark.sql import functions as F
 from ..shipping import map_arrow
 from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, small_or_not, stored, text_bytes, tick, windows, without, word_hashes, words_of
 
-RECORD = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
+RECORD = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("place", "<i4"), ("bits", "<u8")])
 PLACE = np.dtype([("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
 #: The last bits of a key are its band.
 BAND_BITS = 6
 #: Records that a bucket should hold, and that a task gathers before it sends them.
 BUCKET_RECORDS, FLUSH = 1 << 18, 1 << 18
+#: Contents of one key above which equal parts of sketches are looked for first.
+SPLIT = 2048
+#: Pairs that are verified at a time.
+VERIFY = 8192
 WORD = re.compile(rb"[^ \t-\r]+")
 
 
@@ -55,10 +64,14 @@ class Settings:
         fits = [(b * r, -r, b, r) for r in range(1, 5) for b in range(1, 65) if 1 - (1 - t**r) ** b >= self.recall]
         return min(fits)[2:]
 
+    def differing(self) -> int:
+        """Shingles that are in one only of two similar paragraphs, at most."""
+        return 2 * (self.words - self.k + 1) * (self.den - self.num) // (self.den + self.num)
+
 
-def sliding(a: np.ndarray, k: int, least: bool = True) -> np.ndarray:
-    """Minimum or maximum of each run of k."""
-    f, size = np.minimum if least else np.maximum, 1
+def sliding(a: np.ndarray, k: int, f: np.ufunc = np.minimum) -> np.ndarray:
+    """Minimum, maximum or union of each run of k."""
+    size = 1
     while 2 * size <= k:
         a = f(a[:-size], a[size:])
         size *= 2
@@ -71,14 +84,14 @@ def anchors(x: np.ndarray, gap: int) -> np.ndarray:
         return np.flatnonzero(x == x.min()) if len(x) else np.empty(0, np.int64)
     low = sliding(x, gap)
     pad = np.zeros(gap - 1, x.dtype)
-    return np.flatnonzero(x == sliding(np.concatenate([pad, low, pad]), gap, least=False))
+    return np.flatnonzero(x == sliding(np.concatenate([pad, low, pad]), gap, np.maximum))
 
 
-def paragraphs(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """Places, content hashes and band keys of a text's paragraphs."""
+def paragraphs(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray, list[np.ndarray], np.ndarray]:
+    """Places, content hashes, band keys and sketches of a text's paragraphs."""
     none = np.empty(0, np.uint64)
     if len(words) < s.words:
-        return none, none, []
+        return none, none, [], none
     a = word_hashes(words)
     shingles = windows(a, s.k)
     at = anchors(shingles, s.gap)
@@ -93,7 +106,8 @@ def paragraphs(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray,
             mixed ^= mixed >> np.uint64(31)
             key = (key ^ sliding(mixed, s.words - s.k + 1)[at]) * np.uint64(0x9E3779B97F4A7C15)
         keys.append((key ^ (key >> np.uint64(29))) << np.uint64(BAND_BITS) | np.uint64(b))
-    return at, windows(a, s.words)[at], keys
+    bits = sliding(np.uint64(1) << (shingles >> np.uint64(58)), s.words - s.k + 1, np.bitwise_or)
+    return at, windows(a, s.words)[at], keys, bits[at]
 
 
 def runs(*columns: np.ndarray) -> np.ndarray:
@@ -129,13 +143,13 @@ def placed(records: np.ndarray) -> np.ndarray:
 
 
 def combine(records: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(to send, known): a content of several documents is known here, by its first band, and sent once a key."""
+    """(to send, known): a content of several documents is known here, by its first band; two of them are sent a key."""
     records = records[np.lexsort((records["place"], records["doc"], records["content"], records["key"]))]
     starts = runs(records["key"], records["content"])
     group = numbered(starts, len(records))
     many = several(group, records["doc"])
     send = ~many[group]
-    send[starts] = True
+    send[starts] = send[np.append(starts[1:], len(records)) - 1] = True
     return records[send], records[many[group] & first_band(records)]
 
 
@@ -143,8 +157,37 @@ def first_band(records: np.ndarray) -> np.ndarray:
     return records["key"] & np.uint64((1 << BAND_BITS) - 1) == 0
 
 
-def collide(records: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(members, pairs): records of keys that several documents hold, and pairs of contents that share such a key.
+def facing(key: np.ndarray, bits: np.ndarray, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs of places (some twice) with one key (sorted) whose sketches differ in at most `most` bits."""
+    def lags(order: np.ndarray, same: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        own, left, lag = bits[order], np.arange(len(order)), 0
+        while len(left):
+            lag += 1
+            left = left[left + lag < len(order)]
+            left = left[same[left] == same[left + lag]]
+            hit = left[np.bitwise_count(own[left] ^ own[left + lag]) <= most]
+            if len(hit):
+                a, b = order[hit], order[hit + lag]
+                yield np.minimum(a, b), np.maximum(a, b)
+
+    starts = runs(key)
+    group = numbered(starts, len(key))
+    large = np.diff(np.append(starts, len(key)))[group] > SPLIT if len(key) else group > 0
+    few = np.flatnonzero(~large)
+    yield from lags(few, group[few])
+    many = np.flatnonzero(large)
+    if len(many):  # sketches that differ in `most` bits are equal in one of most + 1 parts
+        edges = np.linspace(0, 64, most + 2).astype(int).tolist()
+        for low, high in zip(edges, edges[1:], strict=False):
+            part = (bits[many] >> np.uint64(low)) & np.uint64((1 << (high - low)) - 1)
+            order = np.lexsort((part, group[many]))
+            same = numbered(runs(group[many][order], part[order]), len(order))
+            yield from lags(many[order], same)
+
+
+def collide(records: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(members, pairs, posts): records of keys that several documents hold, pairs of contents to verify first,
+    and a record of each content that has a possible partner under such a key.
 
     Equal contents share the keys of all bands, so a content of several documents is named by its first band only.
     """
@@ -156,16 +199,50 @@ def collide(records: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     named = shared & (first_band(records) | ~several(contents, records["doc"])[contents])
     members = records[shared]
     one = members[runs(members["key"], members["content"])] if len(members) else members
-    chain = np.flatnonzero(one["key"][1:] == one["key"][:-1])
-    first = runs(one["key"])
-    head = one["content"][first][numbered(first, len(one))] if len(one) else one["content"]
-    pairs = np.concatenate([np.stack([one["content"][chain], one["content"][chain + 1]], 1), np.stack([head, one["content"]], 1)]) if len(one) else np.empty((0, 2), np.uint64)
-    pairs = pairs[pairs[:, 0] != pairs[:, 1]]
-    return records[named], np.unique(np.sort(pairs, 1), axis=0)
+    first, last = np.full(len(one), len(one)), np.full(len(one), -1)
+    for a, b in facing(one["key"], one["bits"], most):
+        for x, y in ((a, b), (b, a)):
+            np.minimum.at(first, x, y)
+            np.maximum.at(last, x, y)
+    met = np.flatnonzero(last >= 0)
+    content = one["content"]
+    pairs = np.concatenate([np.stack([content[met], content[partner[met]]], 1) for partner in (first, last)])
+    return records[named], np.unique(np.sort(pairs, 1), axis=0), one[met]
+
+
+def between(posts: pa.Table, s: Settings) -> pa.Table:
+    """Similar pairs of a key's contents that lie in different components; what a pair joins is one component from then on.
+
+    Pairs whose sketches allow the similarity are verified here, some thousands at a time, so that no pair is kept
+    but a similar one.
+    """
+    content, label, bits, doc, place = (np.asarray(posts.column(c)).copy() for c in ("content", "label", "bits", "doc", "place"))
+    shingles = posts.column("shingles").to_pylist()
+    size = np.array([len(x) for x in shingles], np.int64)
+    sets, there = np.zeros((len(size), s.words - s.k + 1), np.int64), np.arange(s.words - s.k + 1) < size[:, None]
+    sets[there] = np.concatenate([np.asarray(x, np.int64) for x in shingles])
+    out = [np.empty((0, 2), np.int64)]
+    for left, right in facing(np.zeros(len(content), np.int64), bits.view(np.uint64), s.differing()):
+        for at in range(0, len(left), VERIFY):
+            a, b = left[at : at + VERIFY], right[at : at + VERIFY]
+            ok = (label[a] != label[b]) & ((doc[a] != doc[b]) | (np.abs(place[a] - place[b]) >= s.words))  # overlaps in one text are no repeat
+            a, b = a[ok], b[ok]
+            common = np.zeros(len(a), np.int64)
+            for j in range(sets.shape[1]):
+                common += ((sets[b] == sets[a, j][:, None]) & there[b]).any(1) & there[a, j]
+            ok = s.den * common >= s.num * (size[a] + size[b] - common)
+            for x, y in zip(a[ok].tolist(), b[ok].tolist(), strict=True):
+                if label[x] != label[y]:
+                    out.append(content[[[x, y]]])
+                    label[label == label[y]] = label[x]
+    found = np.concatenate(out)
+    return pa.table({"a": pa.array(np.ascontiguousarray(found[:, 0])), "b": pa.array(np.ascontiguousarray(found[:, 1]))})
 
 
 def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
-    """content, doc, place of colliding paragraphs; or content, other for pairs of different contents."""
+    """content, doc, place of colliding paragraphs; or content, other for pairs to verify; or content, key, bits of posts."""
+    most = s.differing()
+
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n, turn = [], 0, 0
 
@@ -184,10 +261,10 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
 
         for batch in batches:
             for doc, raw in zip(batch.column(0).to_pylist(), column_bytes(batch, "text"), strict=True):
-                at, content, keys = paragraphs(words_of(raw), s)
+                at, content, keys, bits = paragraphs(words_of(raw), s)
                 for key in keys:
                     r = np.empty(len(at), RECORD)
-                    r["key"], r["content"], r["doc"], r["place"] = key, content, doc, at
+                    r["key"], r["content"], r["doc"], r["place"], r["bits"] = key, content, doc, at, bits
                     held.append(r)
                     n += len(r)
                 if n >= FLUSH:
@@ -197,18 +274,16 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
             yield flush()
 
     def meet(group: pa.Table) -> pa.Table:
-        members, pairs = collide(np.concatenate([np.frombuffer(x.as_buffer(), RECORD) for x in group.column("sent")]))
+        members, pairs, posts = collide(np.concatenate([np.frombuffer(x.as_buffer(), RECORD) for x in group.column("sent")]), most)
         known = [np.frombuffer(x.as_buffer(), PLACE) for x in group.column("known") if len(x.as_py())]
         own = np.unique(np.concatenate([placed(members), *known]))
-        empty = lambda n, kind: pa.nulls(n, kind)
-        return pa.table([
-            pa.array(np.concatenate([own["content"], pairs[:, 0]]).view(np.int64)),
-            pa.chunked_array([pa.array(own["doc"]), empty(len(pairs), pa.int64())]), pa.chunked_array([pa.array(own["place"]), empty(len(pairs), pa.int32())]),
-            pa.chunked_array([empty(len(own), pa.int64()), pa.array(np.ascontiguousarray(pairs[:, 1]).view(np.int64))]),
-        ], names=["content", "doc", "place", "other"])
+        long = lambda x: np.ascontiguousarray(x).view(np.int64)
+        blocks = ({"content": long(own["content"]), "doc": long(own["doc"]), "place": own["place"]}, {"content": long(pairs[:, 0]), "other": long(pairs[:, 1])}, {"content": long(posts["content"]), "key": long(posts["key"]), "bits": long(posts["bits"])})
+        return pa.concat_tables([pa.table([pa.array(np.ascontiguousarray(x[n]), kind) if n in x else pa.nulls(len(x["content"]), kind) for n, kind in columns.items()], names=list(columns)) for x in blocks])
 
+    columns = {"content": pa.int64(), "doc": pa.int64(), "place": pa.int32(), "other": pa.int64(), "key": pa.int64(), "bits": pa.int64()}
     sent = map_arrow(texts.select("node", "text"), emit, "bucket int, sent binary, known binary")
-    return sent.groupBy("bucket").applyInArrow(meet, "content long, doc long, place int, other long")
+    return sent.groupBy("bucket").applyInArrow(meet, "content long, doc long, place int, other long, key long, bits long")
 
 
 def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
@@ -232,6 +307,14 @@ def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFram
     return map_arrow(read, run, "content long, doc long, place int, shingles array<bigint>")
 
 
+def verified(pairs: DataFrame, shingles: DataFrame, s: Settings) -> DataFrame:
+    """The pairs (a, b) of contents whose shingles are similar."""
+    common = F.size(F.array_intersect("sa", "sb"))
+    side = lambda c: shingles.select(F.col("content").alias(c), F.col("w.doc").alias(f"d{c}"), F.col("w.place").alias(f"p{c}"), F.col("w.shingles").alias(f"s{c}"))
+    near = pairs.join(side("a"), "a").join(side("b"), "b").filter((F.col("da") != F.col("db")) | (F.abs(F.col("pa") - F.col("pb")) >= s.words))  # overlaps in one text are no repeat
+    return near.filter(s.den * common >= s.num * (F.size("sa") + F.size("sb") - common)).select("a", "b")
+
+
 def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
     """Spans of documents that repeat elsewhere: the id, start_word, n_words, passage_id, removed.
 
@@ -248,13 +331,15 @@ def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", t
     found = stored(collisions(texts, s, max(8, records // BUCKET_RECORDS)), "collisions")
     members = stored(found.filter("doc is not null").select("content", "doc", "place").distinct(), "members")
     pairs = found.filter("other is not null").select(F.col("content").alias("a"), F.col("other").alias("b")).distinct()
-    ends = pairs.select(F.col("a").alias("content")).union(pairs.select("b")).distinct()
-    wanted = members.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).join(ends, "content", "left_semi").select("content", "x.doc", "x.place")
+    posts = found.filter("bits is not null").select("key", "content", "bits")
+    wanted = members.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).join(posts.select("content").distinct(), "content", "left_semi").select("content", "x.doc", "x.place")
     shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.min(F.struct("doc", "place", "shingles")).alias("w")), "shingles")
-    common = F.size(F.array_intersect("sa", "sb"))
-    side = lambda c: shingles.select(F.col("content").alias(c), F.col("w.doc").alias(f"d{c}"), F.col("w.place").alias(f"p{c}"), F.col("w.shingles").alias(f"s{c}"))
-    near = pairs.join(side("a"), "a").join(side("b"), "b").filter((F.col("da") != F.col("db")) | (F.abs(F.col("pa") - F.col("pb")) >= s.words))  # overlaps in one text are no repeat
-    labels = components(near.filter(s.den * common >= s.num * (F.size("sa") + F.size("sb") - common)).select("a", "b"))
+    near = stored(verified(pairs, shingles, s), "near")
+    first_labels = stored(components(near), "labels")
+    labelled = posts.join(small_or_not(first_labels), posts["content"] == first_labels["node"], "left").select("key", "content", "bits", F.coalesce("label", "content").alias("label"))
+    open_keys = labelled.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low < high").select("key")
+    rest = labelled.join(open_keys, "key", "left_semi").join(shingles.select("content", "w.doc", "w.place", "w.shingles"), "content")
+    labels = components(near.union(rest.groupBy("key").applyInArrow(lambda g: between(g, s), "a long, b long")))
 
     placed_ = stored(members.join(small_or_not(labels), members["content"] == labels["node"], "left").select(F.coalesce("label", "content").alias("passage"), "doc", "place"), "placed")
     first = placed_.groupBy("passage").agg(F.min(F.struct("doc", "place")).alias("x"), F.max("doc").alias("last")).filter("last > x.doc").select("passage", "x")

@@ -150,6 +150,51 @@ def test_substring_dedup(spark, odd):
     assert 1 - (1 - 0.75**width) ** bands >= 0.98
 
 
+def test_near_paragraphs_under_a_crowded_key(spark):
+    """Every similar pair that shares a key is linked, however many unrelated contents the key holds."""
+    s, rng = passages.Settings(), np.random.default_rng(12)
+    many = [f"z{i}".encode() for i in range(200_000)]
+    h = passages.windows(passages.word_hashes(many), s.k)
+    level = np.zeros(len(h), np.uint64)
+    for n in (1, 2, 3):  # a phrase that is the least shingle in each band nearly everywhere
+        mixed = (h ^ np.uint64(n * 0xBF58476D1CE4E5B9 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0x94D049BB133111EB + 2 * n)
+        level = np.maximum(level, mixed ^ (mixed >> np.uint64(31)))
+    at = int(level.argmin())
+    phrase, texts = [w.decode() for w in many[at : at + s.k]], {}
+    for i in range(150):
+        words = [f"r{x}" for x in rng.integers(0, 10**9, 12)] + phrase + [f"r{x}" for x in rng.integers(0, 10**9, 30)]
+        texts[i], texts[1000 + i] = list(words), [*words[:13], *words[13:-16], f"e{i}", *words[-15:]]
+    held = {i: passages.paragraphs([w.encode() for w in w_], s) for i, w_ in texts.items()}
+    sets = {i: [set(words[p : p + s.words][j : j + s.k].__repr__() for j in range(s.words - s.k + 1)) for p in held[i][0]] for i, words in texts.items()}
+    want = set()
+    for i in range(150):
+        for x, a in enumerate(sets[i]):
+            for y, b in enumerate(sets[1000 + i]):
+                if len(a & b) >= 0.75 * len(a | b) and any(k[x] == m[y] for k, m in zip(held[i][2], held[1000 + i][2], strict=True)):
+                    want.add(i)
+    assert len(want) > 40
+    got = passages.repeats(spark.createDataFrame([(i, " ".join(w)) for i, w in texts.items()], "doc_id long, text string")).collect()
+    assert {r["doc_id"] for r in got if r["removed"]} == {1000 + i for i in want} and {r["doc_id"] for r in got if not r["removed"]} == want
+
+
+def test_facing_loses_nothing():
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 2**63, 40, np.uint64)
+    bits = base[rng.integers(0, 40, 300)]
+    for _ in range(5):
+        bits = bits ^ (np.uint64(1) << rng.integers(0, 64, 300).astype(np.uint64))
+    key = np.sort(rng.integers(0, 3, 300))
+    want = {(i, j) for i in range(300) for j in range(i + 1, 300) if key[i] == key[j] and (int(bits[i]) ^ int(bits[j])).bit_count() <= 6}
+    keep = passages.SPLIT
+    for split in (keep, 10):
+        passages.SPLIT = split
+        try:
+            got = {(int(i), int(j)) for a, b in passages.facing(key, bits, 6) for i, j in zip(a, b, strict=True)}
+        finally:
+            passages.SPLIT = keep
+        assert got == want and len(want) > 20
+
+
 def test_paragraphs_do_not_depend_on_their_place():
     rng = np.random.default_rng(3)
     s = passages.Settings()
