@@ -4,7 +4,7 @@ Each document is its token ids and an end id. A document longer than a sequence
 first. What is left over is packed in blocks: the number of sequences is the least that holds the
 block, each remainder, in descending length, goes to the sequence of lowest cost (linear plus
 quadratic in each piece, as attention within a document costs) that has room, and a remainder that
-fits nowhere is cut over the emptiest sequences. So only the last sequence of a block has padding.
+fits nowhere is cut over the cheapest sequences, until one holds what is left. So only the last sequence of a block has padding.
 
 A block is a run of documents of one input partition, so a task holds one block and nothing is
 shuffled; a task that runs again gives the same rows. Sequence ids are the partition's number, shifted,
@@ -67,38 +67,65 @@ def encoder(json_file: str):
     return _ENCODERS[json_file]
 
 
+class Sequences:
+    """Open sequences by room: for each room a heap of (cost, sequence), over the rooms a tree of the least of them."""
+
+    NONE = (float("inf"), -1)
+
+    def __init__(self, capacity: int, count: int) -> None:
+        self.leaves = 1 << capacity.bit_length()
+        self.heaps: list[list[tuple[float, int]]] = [[] for _ in range(capacity + 1)]
+        self.least = [self.NONE] * (2 * self.leaves)
+        self.heaps[capacity] = [(0.0, s) for s in range(count)]
+        self.renew(capacity)
+
+    def renew(self, room: int) -> None:
+        at = self.leaves + room
+        self.least[at] = self.heaps[room][0] if self.heaps[room] else self.NONE
+        while at > 1:
+            at //= 2
+            self.least[at] = min(self.least[2 * at], self.least[2 * at + 1])
+
+    def cheapest(self, n: int) -> tuple[float, int] | None:
+        """Cost and number of the cheapest sequence with room for n."""
+        at, end, best = self.leaves + n, 2 * self.leaves, self.NONE
+        while at < end:
+            if at & 1:
+                best = min(best, self.least[at])
+                at += 1
+            at, end = at // 2, end // 2
+        return best if best[1] >= 0 else None
+
+    def take(self, room: int) -> None:
+        """Remove the cheapest sequence of a room."""
+        heapq.heappop(self.heaps[room])
+        self.renew(room)
+
+    def add(self, room: int, cost: float, s: int) -> None:
+        heapq.heappush(self.heaps[room], (cost, s))
+        self.renew(room)
+
+
 def assign(lengths: list[int], capacity: int, linear: float, quadratic: float) -> tuple[list[tuple[int, int, int, int, int]], int]:
     """Pieces (item, start, length, sequence, offset) and the number of sequences for items shorter than capacity."""
     total = sum(lengths)
     count = -(-total // capacity)
     used = [0] * count
-    heap = [(0.0, s) for s in range(count)]  # cost, sequence; a sequence has one entry, full ones none
+    sequences = Sequences(capacity, count)  # full ones are not in it
     pieces = []
 
-    def put(item: int, start: int, n: int, s: int, cost: float) -> None:
-        pieces.append((item, start, n, s, used[s]))
-        used[s] += n
-        if used[s] < capacity:
-            heapq.heappush(heap, (cost + linear * n + quadratic * n * n, s))
-
     for item in sorted(range(len(lengths)), key=lambda i: (-lengths[i], i)):
-        n, tried = lengths[item], []
-        while heap and capacity - used[heap[0][1]] < n:
-            tried.append(heapq.heappop(heap))
-            if len(tried) > 64:  # the cheapest are all too full: descend no further, cut instead
-                break
-        if heap and capacity - used[heap[0][1]] >= n:
-            cost, s = heapq.heappop(heap)
-            put(item, 0, n, s, cost)
-        else:
-            start = 0
-            while start < n:
-                cost, s = tried.pop(0) if tried else heapq.heappop(heap)
-                part = min(n - start, capacity - used[s])
-                put(item, start, part, s, cost)
-                start += part
-        for entry in tried:
-            heapq.heappush(heap, entry)
+        start, n = 0, lengths[item]
+        while start < n:
+            cost, s = sequences.cheapest(n - start) or sequences.cheapest(1)
+            room = capacity - used[s]
+            part = min(n - start, room)
+            sequences.take(room)
+            pieces.append((item, start, part, s, used[s]))
+            used[s] += part
+            if part < room:
+                sequences.add(room - part, cost + linear * part + quadratic * part * part, s)
+            start += part
     return pieces, count
 
 

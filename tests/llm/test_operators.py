@@ -288,6 +288,20 @@ def test_packing(spark, odd, docs, texts):
     assert [p[:3] for p in pieces[:3]] == [(0, 0, 900), (1, 0, 600), (2, 0, 500)]
 
 
+def test_packing_cuts_only_where_nothing_fits():
+    rng = np.random.default_rng(7)
+    for lengths in (np.clip(rng.lognormal(4.5, 1.3, 2000), 1, 1023).astype(int).tolist(), rng.integers(1, 1024, 500).tolist()):
+        pieces, count = packing.assign(lengths, 1024, 1.0, 1 / 1024)
+        used, cost = [0] * count, [0.0] * count
+        for item, start, n, s, offset in pieces:
+            left = lengths[item] - start
+            fit = [c for c, u in zip(cost, used, strict=True) if 1024 - u >= left]
+            assert offset == used[s] and (n == left and cost[s] == min(fit) if fit else n < left)
+            used[s] += n
+            cost[s] += n + n * n / 1024
+        assert sum(used) == sum(lengths)
+
+
 def test_token_counts(odd, texts):
     from tokenizers import Tokenizer
 
