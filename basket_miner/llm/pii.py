@@ -86,7 +86,7 @@ TRIGGER = re.compile(r"[0-9]+[\s.()/-]{1,3}[0-9(]|\([0-9]|[(\[]\s?(?:at|dot)\s?[
 
 @dataclass(frozen=True)
 class Settings:
-    max_tokens: int = 15
+    max_tokens: int = 24
     buckets: int = 1 << 13
     epochs: int = 8
     rate: float = 0.3

@@ -345,6 +345,16 @@ def test_personal_data(odd, texts):
     assert out[1]["base"] == out[1]["spans"] == "" and pii.personal_data(odd.limit(0)).count() == 0
 
 
+def test_every_made_span_is_a_candidate():
+    s, rng = pii.Settings(), np.random.default_rng(21)
+    for _ in range(500):
+        text, gold = pii.sentence(rng)
+        tokens = [m.span() for m in pii.TOKEN.finditer(text)]
+        spans = {(tokens[i][0], tokens[j - 1][1]) for i, j in pii.segments(tokens, text, s) if j - i >= 3}
+        one = {t for t in tokens}
+        assert all((a, b) in spans or (a, b) in one for a, _, b in gold)
+
+
 def test_sharding(odd, docs, texts):
     for df, n in ((docs, len(texts)), (odd, len(ROWS))):
         rows = sharding.stratified_shards(df, 8).collect()
