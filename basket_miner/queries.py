@@ -209,7 +209,7 @@ for view in ("b1", "b2", "b6"):
         add(f"freq_pairs_{method}_{view}", partial(level, view, SUPPORT[view], 2, method, {}), Q.frequent(view, SUPPORT[view], 2))
 for view in ("b3", "b4", "b5", "b11", "b14"):
     add(f"freq_pairs_bucket_{view}", partial(level, view, SUPPORT[view], 2, "bucket", {"max_k": 2}), Q.frequent(view, SUPPORT[view], 2))
-add("freq_pairs_bucket_b8", partial(level, "b8", SUPPORT["b8"], 2, "level_wise", {"max_k": 2}), Q.frequent("b8", SUPPORT["b8"], 2))
+add("freq_pairs_bucket_b8", partial(level, "b8", SUPPORT["b8"], 2, "bucket", {"max_k": 2, "m": 1 << 16}), Q.frequent("b8", SUPPORT["b8"], 2))
 add("freq_pairs_bucket_b9", partial(level, "b9", SUPPORT["b9"], 2, "bucket", {"max_k": 2, "m": 1 << 16}), Q.frequent("b9", SUPPORT["b9"], 2))
 add("freq_pairs_bucket_b10", partial(level, "b10", SUPPORT["b10"], 2, "bucket", {"max_k": 2, "m": 1 << 16}), Q.frequent("b10", SUPPORT["b10"], 2))
 for method in METHODS:

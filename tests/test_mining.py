@@ -194,3 +194,10 @@ def test_phases(spark, tiny):
     assert rows[0][1] >= rows[1][1] >= rows[2][1] == 1
     assert [c[0] for c in W.cases(tiny, 2, Options(m=25))].count("A") >= 1
     assert L.slope([(1, 2), (2, 4), (3, 6)]) == (2.0, 0.0)
+
+
+def test_queries_named_for_the_bucket_miner_run_it():
+    from basket_miner.queries import QUERIES
+
+    named = {n: q for n, q in QUERIES.items() if n.startswith(("freq_pairs_bucket_", "freq_triples_bucket_"))}
+    assert "freq_pairs_bucket_b8" in named and all("bucket" in q.args for q in named.values())
