@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..shipping import map_arrow
 
@@ -28,9 +29,12 @@ MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93))
 # --- storage ---------------------------------------------------------------------------------
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is configured."""
+    """The folder that driver and executors share, by spark.checkpoint.dir. Where none is set, a temporary one in
+    local mode, where driver and executors are one machine; on a cluster an error."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir is not set: it must name a folder that driver and executors share")
         found = f"file://{tempfile.mkdtemp(prefix='shared-')}"
         spark.conf.set("spark.checkpoint.dir", found)
     return found
@@ -53,9 +57,27 @@ def discard(df: DataFrame) -> None:
     path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def bounded(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
+    """Whether df has at most so many rows."""
+    return df.limit(rows + 1).count() <= rows
+
+
 def small_or_not(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """df with a broadcast hint if a count proves it small; else as it is, for a shuffled join."""
-    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+    return F.broadcast(df) if bounded(df, rows) else df
+
+
+def numbered_ids(df: DataFrame, id_col: str, name: str) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """df with id_col replaced by a long `name` in the order of the ids, and a function that puts the ids back.
+
+    Whole-number ids are their own numbers. Others are sorted by ranges and numbered by partition and place.
+    """
+    kind = df.schema[id_col].dataType
+    rest = [tick(c) for c in df.columns if c != id_col]
+    if isinstance(kind, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)):
+        return df.select(tick(id_col).cast("long").alias(name), *rest), lambda out: out.select(F.col(name).cast(kind).alias(id_col), *(tick(c) for c in out.columns if c != name))
+    known = stored(df.select(id_col).filter(tick(id_col).isNotNull()).distinct().repartitionByRange(id_col).sortWithinPartitions(id_col).withColumn(name, F.monotonically_increasing_id()), "ids")
+    return df.join(known, id_col, "left").select(name, *rest), lambda out: out.join(known, name, "left").select(id_col, *(tick(c) for c in out.columns if c != name))
 
 
 def text_bytes(docs: DataFrame, text_col: str = "text") -> int:

@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
-from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, discard, shingle_set, small_or_not, stored, text_bytes, tick, words_of
+from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, discard, numbered_ids, shingle_set, small_or_not, stored, text_bytes, tick, words_of
 
 #: Levels: found in so many texts or more, and the bits (as a power of two) of the level's map.
 LEVELS = ((2, 27), (16, 24), (256, 24))
@@ -292,7 +292,7 @@ def open_posts(posts: DataFrame, found: DataFrame) -> DataFrame:
 
 def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
     """A row a document: the id, n_shingles, component_id (the smallest id reachable by links)."""
-    rows = docs.select(tick(id_col).cast("long").alias("doc"), tick(text_col).alias("text"), F.md5(F.coalesce(tick(text_col), F.lit("")).cast("binary")).alias("fp"))
+    rows, ids = numbered_ids(docs.select(tick(id_col).alias("id"), tick(text_col).alias("text"), F.md5(F.coalesce(tick(text_col), F.lit("")).cast("binary")).alias("fp")), "id", "doc")
     keyed = rows.filter("doc is not null")
     firsts = stored(keyed.groupBy("fp").agg(F.min("doc").alias("node"), F.count("*").alias("copies")), "firsts")
     copies = firsts.filter("copies > 1")
@@ -303,8 +303,13 @@ def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "
     bits = min(20, max(2, (max(1, size // 6) // BUCKET_SHINGLES).bit_length()))
     maps, histogram, shared, total = count_shingles(texts, t, bits)
     sets = stored(keyed_sets(texts, maps, boundary(histogram, shared, total, t), t), "sets")
-    labels = components(links(sets, t))
+    linked = links(sets, t)
+    labels = stored(components(linked), "labels")
+    discard(linked)
     placed = firsts.join(sets.select("fp", "n").distinct(), "fp").join(labels, "node", "left").select("fp", "n", F.coalesce("label", "node").alias("class"))
-    return rows.select("doc", "fp").join(small_or_not(placed), "fp", "left").select(
-        F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc")).when(F.col("doc").isNotNull(), F.col("class")).alias("component_id")
-    )
+    placed = stored(placed, "placed")
+    for used in (later, sets, labels):
+        discard(used)
+    found = rows.select("doc", "fp").join(small_or_not(placed), "fp", "left").select("doc", F.col("n").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc")).when(F.col("doc").isNotNull(), F.col("class")).alias("node"))
+    named = ids(ids(found).withColumnRenamed("id", "own").withColumnRenamed("node", "doc"))
+    return named.select(F.col("own").alias(id_col), "n_shingles", F.col("id").alias("component_id"))

@@ -8,18 +8,23 @@ wanted recall at the threshold. Equal paragraphs are one content; different cont
 verified by exact Jaccard similarity, and verified pairs make components. In each component the
 occurrence with the smallest (id, place) stays, with what overlaps it; the others are removals.
 
-A key may hold many contents. All pairs of them are held against each other by sketches of 64 bits, one
-bit a shingle: similar sets differ in few shingles, so in no more bits, and nothing similar is passed
-over. Of a content's possible partners under a key the first and the last are verified at once; what
-then lies in different components of a key is verified pair by pair.
+A key may hold many contents. Of a content's possible partners under a key (by sketches of 64 bits, which
+pass over nothing similar) the first and the last are verified at once. What then lies in different
+components of a key is met by the key's rare shingles: of two similar sets, some shingle is among the first
+few of both, in any one order, so contents are listed by those and all pairs of a list are verified. Keys
+are dealt to tasks by their hash; a key of very many contents is dealt by its shingles' lists instead.
+
+A removed span is then grown word by word, left and right, as long as it agrees with the occurrence that
+stays, so a repeated passage is found whole and not from its first anchor to its last. Each removed word has
+an equal (or, inside a similar paragraph, a similar) one at a smaller (id, place), so one always stays.
 
 Collisions are found in buckets of packed arrays. A task forwards a content that several of its texts
 hold for two of them, so a passage found everywhere costs a bucket two entries a task. Equal texts are one text;
 the later ones are removed whole.
 
 Defined cases: null, empty and shorter texts (under `words` words) have no paragraph and no row; rows
-without an id are not looked at; rows that repeat under one id are one document; empty tables give no
-rows; extra columns are not read.
+without an id are not looked at; rows that repeat under one id are one document; ids may be of any type that
+can be ordered; empty tables give no rows; extra columns are not read.
 """
 
 from __future__ import annotations
@@ -34,7 +39,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
-from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, small_or_not, stored, text_bytes, tick, windows, without, word_hashes, words_of
+from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, bounded, components, discard, numbered_ids, small_or_not, stored, text_bytes, tick, windows, without, word_hashes, words_of
 
 RECORD = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("place", "<i4"), ("bits", "<u8")])
 PLACE = np.dtype([("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
@@ -44,8 +49,8 @@ BAND_BITS = 6
 BUCKET_RECORDS, FLUSH = 1 << 18, 1 << 18
 #: Contents of one key above which equal parts of sketches are looked for first.
 SPLIT = 2048
-#: Pairs that are verified at a time.
-VERIFY = 8192
+#: Pairs that are verified at a time; posts that a task of the last round should hold, and a key at most.
+VERIFY, ROUND_POSTS, KEY_POSTS = 8192, 1 << 16, 1 << 18
 WORD = re.compile(rb"[^ \t-\r]+")
 
 
@@ -56,7 +61,7 @@ class Settings:
     k: int = SHINGLE_WORDS
     num: int = NEAR_NUM
     den: int = NEAR_DEN
-    recall: float = 0.98
+    recall: float = 0.99
 
     def bands(self) -> tuple[int, int]:
         """(bands, rows a band): fewest hashes, then most rows, with the recall at the threshold."""
@@ -210,35 +215,83 @@ def collide(records: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.
     return records[named], np.unique(np.sort(pairs, 1), axis=0), one[met]
 
 
-def between(posts: pa.Table, s: Settings) -> pa.Table:
-    """Similar pairs of a key's contents that lie in different components; what a pair joins is one component from then on.
+def shared_prefixes(key: np.ndarray, sets: np.ndarray, size: np.ndarray, s: Settings) -> tuple[np.ndarray, np.ndarray]:
+    """(list number, row), sorted: rows by the shingles that a similar set under the same key must share one of.
 
-    Pairs whose sketches allow the similarity are verified here, some thousands at a time, so that no pair is kept
-    but a similar one.
+    The order is by how many sets of the key hold a shingle, rare first; what one set holds alone is in no list.
     """
-    content, label, bits, doc, place = (np.asarray(posts.column(c)).copy() for c in ("content", "label", "bits", "doc", "place"))
-    shingles = posts.column("shingles").to_pylist()
-    size = np.array([len(x) for x in shingles], np.int64)
-    sets, there = np.zeros((len(size), s.words - s.k + 1), np.int64), np.arange(s.words - s.k + 1) < size[:, None]
-    sets[there] = np.concatenate([np.asarray(x, np.int64) for x in shingles])
-    out = [np.empty((0, 2), np.int64)]
-    for left, right in facing(np.zeros(len(content), np.int64), bits.view(np.uint64), s.differing()):
+    row = np.repeat(np.arange(len(size)), size)
+    flat = sets[np.arange(sets.shape[1]) < size[:, None]]
+    tag = (flat ^ key[row] * np.uint64(0x9E3779B97F4A7C15)) * np.uint64(0xD6E8FEB86659FD93)
+    _, number, count = np.unique(tag, return_inverse=True, return_counts=True)
+    order = np.lexsort((number, count[number], row))
+    row, number = row[order], number[order]
+    place = np.arange(len(order)) - (np.cumsum(size) - size)[row]
+    first = (place < (size + (-size * s.num // s.den) + 1)[row]) & (count[number] > 1)
+    row, number = row[first], number[first]
+    order = np.lexsort((row, number))
+    return number[order], row[order]
+
+
+def between(posts: pa.Table, s: Settings) -> pa.Table:
+    """Similar pairs of contents that share a key and lie in different components; what a pair joins is one component from then on."""
+    content, label, key, doc, place = (np.asarray(posts.column(c)).copy() for c in ("content", "label", "key", "doc", "place"))
+    shingles = posts.column("shingles").combine_chunks()
+    size = np.asarray(shingles.value_lengths()).astype(np.int64)
+    sets, there = np.zeros((len(size), s.words - s.k + 1), np.uint64), np.arange(s.words - s.k + 1) < size[:, None]
+    sets[there] = np.asarray(shingles.flatten()).view(np.uint64)
+    number, row = shared_prefixes(key.view(np.uint64), sets, size, s)
+    parent: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while (up := parent.get(x, x)) != x:
+            parent[x] = x = parent.get(up, up)
+        return x
+
+    out, left, lag = [np.empty((0, 2), np.int64)], np.arange(len(row)), 0
+    while len(left):
+        lag += 1
+        left = left[left + lag < len(row)]
+        left = left[number[left] == number[left + lag]]
         for at in range(0, len(left), VERIFY):
-            a, b = left[at : at + VERIFY], right[at : at + VERIFY]
+            a, b = row[left[at : at + VERIFY]], row[left[at : at + VERIFY] + lag]
             ok = (label[a] != label[b]) & ((doc[a] != doc[b]) | (np.abs(place[a] - place[b]) >= s.words))  # overlaps in one text are no repeat
             a, b = a[ok], b[ok]
             common = np.zeros(len(a), np.int64)
             for j in range(sets.shape[1]):
                 common += ((sets[b] == sets[a, j][:, None]) & there[b]).any(1) & there[a, j]
             ok = s.den * common >= s.num * (size[a] + size[b] - common)
+            met = len(out)
             for x, y in zip(a[ok].tolist(), b[ok].tolist(), strict=True):
-                if label[x] != label[y]:
+                p, q = find(int(label[x])), find(int(label[y]))
+                if p != q:
+                    parent[max(p, q)] = min(p, q)
                     out.append(content[[[x, y]]])
-                    label[label == label[y]] = label[x]
+            if len(out) > met:
+                known, back = np.unique(label, return_inverse=True)
+                label = np.array([find(x) for x in known.tolist()], np.int64)[back]
     found = np.concatenate(out)
     return pa.table({"a": pa.array(np.ascontiguousarray(found[:, 0])), "b": pa.array(np.ascontiguousarray(found[:, 1]))})
 
 
+def dealt(rest: DataFrame, s: Settings, key_posts: int = KEY_POSTS) -> DataFrame:
+    """Posts with the number of the task that holds their key; keys of more than key_posts posts are replaced by lists of rare shingles."""
+    sizes = rest.groupBy("key").agg(F.count("*").alias("n"))
+    large = stored(sizes.filter(F.col("n") > key_posts).select("key"), "large-keys")
+    if large.limit(1).count():
+        few = small_or_not(large)
+        hot = rest.join(few, "key", "left_semi")
+        held = hot.select("key", "content", F.explode("shingles").alias("x"))
+        shared = held.groupBy("key", "x").agg(F.count("*").alias("n")).filter("n > 1")
+        prefix = held.join(shared, ["key", "x"], "left").groupBy("key", "content").agg(F.array_sort(F.collect_list(F.struct(F.coalesce("n", F.lit(1)).alias("n"), "x"))).alias("xs"))  # one content's shingles
+        firsts = F.slice("xs", 1, F.size("xs") + F.floor(-F.size("xs") * s.num / s.den).cast("int") + 1)
+        lists = prefix.select("key", "content", F.explode(firsts).alias("x")).filter("x.n > 1").select("key", "content", F.xxhash64("key", "x.x").alias("list"))
+        spread = hot.join(lists, ["key", "content"]).drop("key").withColumnRenamed("list", "key").select(*rest.columns)
+        rest = rest.join(few, "key", "left_anti").unionByName(spread)
+    groups = max(8, rest.count() // ROUND_POSTS)
+    return rest.withColumn("task", F.pmod(F.xxhash64("key"), F.lit(groups)).cast("int"))
+
+
 def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
     """content, doc, place of colliding paragraphs; or content, other for pairs to verify; or content, key, bits of posts."""
     most = s.differing()
@@ -286,11 +339,14 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
     return sent.groupBy("bucket").applyInArrow(meet, "content long, doc long, place int, other long, key long, bits long")
 
 
+def texts_at(wanted: DataFrame, texts: DataFrame) -> DataFrame:
+    """doc, at (what is wanted of it, structs), text."""
+    places = wanted.groupBy("doc").agg(F.collect_list(F.struct(*(c for c in wanted.columns if c != "doc"))).alias("at"))  # one text's places
+    return texts.withColumnRenamed("node", "doc").join(F.broadcast(places) if bounded(wanted) else places, "doc").select("doc", "at", "text")
+
+
 def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
     """content, doc, place and the paragraph's shingles, for wanted (content, doc, place)."""
-    places = wanted.groupBy("doc").agg(F.collect_list(F.struct("content", "place")).alias("at"))
-    read = texts.withColumnRenamed("node", "doc").join(small_or_not(places), "doc").select("doc", "at", "text")
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             contents, docs, at_words, shingles = [], [], [], []
@@ -304,7 +360,52 @@ def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFram
                         shingles.append(np.unique(a[x["place"] : x["place"] + s.words - s.k + 1]).tolist())
             yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array(docs, pa.int64()), pa.array(at_words, pa.int32()), pa.array(shingles, pa.list_(pa.int64()))], names=["content", "doc", "place", "shingles"])
 
-    return map_arrow(read, run, "content long, doc long, place int, shingles array<bigint>")
+    return map_arrow(texts_at(wanted, texts), run, "content long, doc long, place int, shingles array<bigint>")
+
+
+def surroundings(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
+    """doc, place, side and the 32-bit hashes of up to `gap` words before (side -1, nearest first) or from (side 1) a place."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for doc, at, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), column_bytes(batch, "text"), strict=True):
+                a = (word_hashes(words_of(raw)) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+                for x in at:
+                    p = x["place"]
+                    rows.append((doc, p, x["side"], (a[p : p + s.gap] if x["side"] > 0 else a[max(0, p - s.gap) : p][::-1]).tolist()))
+            columns = list(zip(*rows, strict=True)) or [()] * 4
+            kinds = (pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["doc", "place", "side", "near"])
+
+    found = map_arrow(texts_at(wanted, texts), run, "doc long, place int, side int, near array<int>")
+    return found.groupBy("doc", "place", "side").agg(F.max("near").alias("near"))  # one, where an id has several texts
+
+
+def merged(spans: DataFrame) -> DataFrame:
+    """Spans (doc, removed, start, end, first, last) joined where they overlap or touch; first and last are the passages at the ends."""
+    order = Window.partitionBy("doc", "removed").orderBy("start", "end")  # one document's spans
+    reach = F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    runs_ = spans.withColumn("new", (F.coalesce(reach, F.lit(-1)) < F.col("start")).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    return runs_.groupBy("doc", "removed", "run").agg(F.min(F.struct("start", "first")).alias("l"), F.max(F.struct("end", "last")).alias("r"), F.min(F.least("first", "last", "passage")).alias("passage")).select(
+        "doc", "removed", F.col("l.start").alias("start"), F.col("r.end").alias("end"), F.col("l.first").alias("first"), F.col("r.last").alias("last"), "passage"
+    )
+
+
+def grown(spans: DataFrame, first: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
+    """Merged spans with their ends moved outwards over words that agree with the occurrence that stays."""
+    end = lambda side: spans.filter("removed").select("doc", F.col("start" if side < 0 else "end").alias("place"), F.lit(side).alias("side"), F.col("first" if side < 0 else "last").alias("passage"))
+    kept_place = F.when(F.col("side") < 0, F.col("x.place")).otherwise(F.col("x.place") + s.words).cast("int")
+    ends = stored(end(-1).union(end(1)).join(small_or_not(first), "passage").select("doc", "place", "side", "passage", F.col("x.doc").alias("kept"), kept_place.alias("kept_place")), "ends")
+    near = stored(surroundings(ends.select("doc", "place", "side").union(ends.select("kept", "kept_place", "side")).distinct(), texts, s), "near-ends")
+    theirs = near.select(F.col("doc").alias("kept"), F.col("place").alias("kept_place"), "side", F.col("near").alias("other"))
+    differs = F.array_position(F.zip_with("near", "other", lambda x, y: ~x.eqNullSafe(y)), True)
+    more = ends.join(near, ["doc", "place", "side"]).join(theirs, ["kept", "kept_place", "side"]).withColumn("more", F.when(differs == 0, F.size("near")).otherwise(differs - 1).cast("int"))
+    own = stored(more.groupBy("doc", "side", "place").agg(F.max("more").alias("more")), "grown")
+    kept = stored(more.groupBy("kept", "side", "kept_place").agg(F.max("more").alias("more")), "grown-kept")
+    moves = own.select("doc", F.lit(True).alias("removed"), "side", "place", "more").union(kept.select("kept", F.lit(False), "side", "kept_place", "more")).filter("more > 0")
+    at = lambda side, place: moves.filter(F.col("side") == side).select("doc", "removed", F.col("place").alias(place), F.col("more").alias("before" if side < 0 else "after"))
+    moved = spans.join(at(-1, "start"), ["doc", "removed", "start"], "left").join(at(1, "end"), ["doc", "removed", "end"], "left")
+    return moved.select("doc", "removed", (F.col("start") - F.coalesce("before", F.lit(0))).alias("start"), (F.col("end") + F.coalesce("after", F.lit(0))).alias("end"), "first", "last", "passage")
 
 
 def verified(pairs: DataFrame, shingles: DataFrame, s: Settings) -> DataFrame:
@@ -321,36 +422,40 @@ def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", t
     passage_id is the same for occurrences of one component; where overlapping spans were merged, the
     least. removed is false for the occurrence that stays.
     """
-    rows = docs.filter(tick(id_col).isNotNull()).select(tick(id_col).cast("long").alias("doc"), tick(text_col).alias("text"), F.md5(F.coalesce(tick(text_col), F.lit("")).cast("binary")).alias("fp"))
+    rows, ids = numbered_ids(docs.filter(tick(id_col).isNotNull()).select(tick(id_col).alias("id"), tick(text_col).alias("text"), F.md5(F.coalesce(tick(text_col), F.lit("")).cast("binary")).alias("fp")), "id", "doc")
     copies = stored(rows.groupBy("fp").agg(F.min("doc").alias("node"), F.count("*").alias("n")).filter("n > 1").select("fp", "node"), "copies")
     copied = stored(rows.join(small_or_not(copies), "fp").select("fp", "node", "doc", F.regexp_count("text", F.lit("[^ \t-\r]+")).cast("int").alias("n_words")).distinct(), "copied")
     later = copied.filter("doc > node").select("fp", "doc")
     texts = rows.join(small_or_not(later), ["doc", "fp"], "left_anti").select(F.col("doc").alias("node"), "text")
 
-    records = 3 * text_bytes(docs, text_col) // 6 * 2 // (s.gap + 1)
+    records = s.bands()[0] * text_bytes(docs, text_col) // 6 * 2 // (s.gap + 1)
     found = stored(collisions(texts, s, max(8, records // BUCKET_RECORDS)), "collisions")
     members = stored(found.filter("doc is not null").select("content", "doc", "place").distinct(), "members")
     pairs = found.filter("other is not null").select(F.col("content").alias("a"), F.col("other").alias("b")).distinct()
-    posts = found.filter("bits is not null").select("key", "content", "bits")
+    posts = found.filter("bits is not null").select("key", "content")
     wanted = members.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).join(posts.select("content").distinct(), "content", "left_semi").select("content", "x.doc", "x.place")
     shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.min(F.struct("doc", "place", "shingles")).alias("w")), "shingles")
     near = stored(verified(pairs, shingles, s), "near")
     first_labels = stored(components(near), "labels")
-    labelled = posts.join(small_or_not(first_labels), posts["content"] == first_labels["node"], "left").select("key", "content", "bits", F.coalesce("label", "content").alias("label"))
+    labelled = posts.join(small_or_not(first_labels), posts["content"] == first_labels["node"], "left").select("key", "content", F.coalesce("label", "content").alias("label"))
     open_keys = labelled.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low < high").select("key")
-    rest = labelled.join(open_keys, "key", "left_semi").join(shingles.select("content", "w.doc", "w.place", "w.shingles"), "content")
-    labels = components(near.union(rest.groupBy("key").applyInArrow(lambda g: between(g, s), "a long, b long")))
+    rest = stored(labelled.join(open_keys, "key", "left_semi").join(shingles.select("content", "w.doc", "w.place", "w.shingles"), "content"), "rest")
+    more = stored(dealt(rest, s).groupBy("task").applyInArrow(lambda g: between(g, s), "a long, b long"), "near-more")
+    labels = stored(components(near.union(more)), "labels")
+    for used in (found, shingles, near, first_labels, rest, more):
+        discard(used)
 
     placed_ = stored(members.join(small_or_not(labels), members["content"] == labels["node"], "left").select(F.coalesce("label", "content").alias("passage"), "doc", "place"), "placed")
-    first = placed_.groupBy("passage").agg(F.min(F.struct("doc", "place")).alias("x"), F.max("doc").alias("last")).filter("last > x.doc").select("passage", "x")
-    spans = placed_.join(first, "passage").select("doc", F.col("place").alias("start"), (F.col("place") + s.words).alias("end"), "passage", ((F.col("doc") != F.col("x.doc")) | (F.col("place") >= F.col("x.place") + s.words)).alias("removed"))
-    whole = copied.filter(F.col("n_words") >= s.words).select("doc", F.lit(0).alias("start"), F.col("n_words").alias("end"), F.xxhash64("fp").alias("passage"), (F.col("doc") > F.col("node")).alias("removed"))
-    order = Window.partitionBy("doc", "removed").orderBy("start", "end")  # one document's spans
-    reach = F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1))
-    runs_ = spans.union(whole).withColumn("new", (F.coalesce(reach, F.lit(-1)) < F.col("start")).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    return runs_.groupBy("doc", "removed", "run").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.min("passage").alias("passage")).select(
-        F.col("doc").alias(id_col), F.col("start").cast("long").alias("start_word"), (F.col("end") - F.col("start")).cast("long").alias("n_words"), F.col("passage").alias("passage_id"), "removed"
-    )
+    discard(members)
+    first = stored(placed_.groupBy("passage").agg(F.min(F.struct("doc", "place")).alias("x"), F.max("doc").alias("last")).filter("last > x.doc").select("passage", "x"), "first")
+    # both sides are stored, so a passage found everywhere is a skewed partition that adaptive execution splits
+    spans = placed_.join(small_or_not(first), "passage").select("doc", ((F.col("doc") != F.col("x.doc")) | (F.col("place") >= F.col("x.place") + s.words)).alias("removed"), F.col("place").alias("start"), (F.col("place") + s.words).alias("end"), "passage")
+    joined = stored(merged(spans.withColumn("first", F.col("passage")).withColumn("last", F.col("passage"))), "spans")
+    discard(placed_)
+    whole = copied.filter(F.col("n_words") >= s.words).select("doc", (F.col("doc") > F.col("node")).alias("removed"), F.lit(0).alias("start"), F.col("n_words").alias("end"), F.xxhash64("fp").alias("first"), F.xxhash64("fp").alias("last"), F.xxhash64("fp").alias("passage"))
+    out = merged(grown(joined, first, texts, s).unionByName(whole))
+    result = out.select("doc", F.col("start").cast("long").alias("start_word"), (F.col("end") - F.col("start")).cast("long").alias("n_words"), F.col("passage").alias("passage_id"), "removed")
+    return ids(result).select(F.col("id").alias(id_col), "start_word", "n_words", "passage_id", "removed")
 
 
 def remove_repeats(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -140,9 +140,9 @@ def test_substring_dedup(spark, odd):
     df = spark.createDataFrame(data, "doc_id long, text string")
     spans = passages.repeats(df).collect()
     assert {r["doc_id"] for r in spans} == {0, 1, 2, 3} and {r["doc_id"] for r in spans if r["removed"]} == {1, 2, 3}
-    assert all(r["start_word"] >= 37 and r["start_word"] + r["n_words"] <= 98 for r in spans)
+    assert all(37 <= r["start_word"] <= 40 and 95 <= r["start_word"] + r["n_words"] <= 98 for r in spans)  # the whole passage; a similar paragraph may hold three words more
     left = {r["doc_id"]: r for r in passages.remove_repeats(df, passages.repeats(df)).collect()}
-    assert left[0]["text"] == data[0][1] and left[10]["n_removed_words"] == 0 and left[1]["n_removed_words"] >= 25 and left[1]["text"].startswith(data[1][1][:100])
+    assert left[0]["text"] == data[0][1] and left[10]["n_removed_words"] == 0 and left[1]["n_removed_words"] >= 55 and left[1]["text"].startswith(data[1][1][:100])
     got = passages.repeats(odd).collect()
     assert {(r["doc_id"], r["removed"]) for r in got} >= {(6, False), (7, True)}
     assert {r["doc_id"] for r in got} == {6, 7} and passages.repeats(odd.limit(0)).count() == 0
@@ -153,10 +153,10 @@ def test_substring_dedup(spark, odd):
 def test_near_paragraphs_under_a_crowded_key(spark):
     """Every similar pair that shares a key is linked, however many unrelated contents the key holds."""
     s, rng = passages.Settings(), np.random.default_rng(12)
-    many = [f"z{i}".encode() for i in range(200_000)]
+    many = [f"z{i}".encode() for i in range(400_000)]
     h = passages.windows(passages.word_hashes(many), s.k)
     level = np.zeros(len(h), np.uint64)
-    for n in (1, 2, 3):  # a phrase that is the least shingle in each band nearly everywhere
+    for n in (1, 2, 3, 4):  # a phrase that is the least shingle in each band nearly everywhere
         mixed = (h ^ np.uint64(n * 0xBF58476D1CE4E5B9 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0x94D049BB133111EB + 2 * n)
         level = np.maximum(level, mixed ^ (mixed >> np.uint64(31)))
     at = int(level.argmin())
@@ -177,6 +177,74 @@ def test_near_paragraphs_under_a_crowded_key(spark):
     assert {r["doc_id"] for r in got if r["removed"]} == {1000 + i for i in want} and {r["doc_id"] for r in got if not r["removed"]} == want
 
 
+def similar_paragraphs(texts, s):
+    """Plain version: pairs of places in different documents whose paragraphs are similar; texts are distinct."""
+    sets, places = {}, {}
+    for i, t in texts.items():
+        words = words_of(t)
+        for p, c in zip(*(x.tolist() for x in passages.paragraphs(words, s)[:2]), strict=True):
+            sets[c] = frozenset(tuple(words[p + j : p + j + s.k]) for j in range(s.words - s.k + 1))
+            places.setdefault(c, []).append((i, p))
+    lists, out = {}, []
+    for c, one in sets.items():
+        met = Counter(d for x in one for d in lists.get(x, ()))
+        out += [(x, y) for d, n in met.items() if 4 * n >= 3 * (len(one) + len(sets[d]) - n) for x in places[c] for y in places[d] if x[0] != y[0]]
+        for x in one:
+            lists.setdefault(x, []).append(c)
+    return out
+
+
+def test_recall_of_similar_paragraphs(spark):
+    """Pairs at 0.75 or more, by brute force over a whole table: the later place lies in a removed span."""
+    s = passages.Settings()
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    texts, seen = {}, set()
+    for r in docs.orderBy("doc_id").collect():
+        if r["text"] not in seen:
+            seen.add(r["text"])
+            texts[r["doc_id"]] = r["text"]
+    pairs = similar_paragraphs(texts, s)
+    inside = lambda spans, i, p: any(a <= p and p + s.words <= b for a, b in spans.get(i, ()))
+    for parts in (1, 7):  # however the rows lie in tasks
+        spans, removed = {}, {}
+        for r in passages.repeats(docs.repartition(parts), s).collect():
+            span = (r["start_word"], r["start_word"] + r["n_words"])
+            spans.setdefault(r["doc_id"], []).append(span)
+            if r["removed"]:
+                removed.setdefault(r["doc_id"], []).append(span)
+        met = sum(inside(spans, *x) and inside(spans, *y) and inside(removed, *max(x, y)) for x, y in pairs)
+        assert len(pairs) > 100 and met / len(pairs) >= 0.98, (len(pairs), met)
+
+
+def test_large_keys_are_dealt_by_lists(spark):
+    """Keys above the limit: the same pairs, met by the lists of rare shingles."""
+    s, rng = passages.Settings(), np.random.default_rng(9)
+    rows = []
+    for i in range(60):
+        base = rng.integers(0, 2**62, 21)
+        base[:4] = [7, 8, 9, 10]  # found in all
+        for j in range(3):
+            one = np.append(base[: 21 - j], rng.integers(0, 2**62, j))
+            rows.append((i % 2, i * 10 + j, i * 10 + j, i * 10 + j, 0, sorted(one.tolist())))
+    rest = spark.createDataFrame(rows, "key long, content long, label long, doc long, place int, shingles array<bigint>")
+
+    def linked(limit):
+        out = passages.dealt(rest, s, limit).groupBy("task").applyInArrow(lambda g: passages.between(g, s), "a long, b long")
+        return {(r["node"], r["label"]) for r in components(out).collect()}
+
+    want = {(i * 10 + j, i * 10) for i in range(60) for j in range(3)}
+    assert linked(10**6) == linked(20) == want
+
+
+def test_ids_of_other_types(spark):
+    rng = np.random.default_rng(31)
+    passage = " ".join(f"u{x}" for x in rng.integers(0, 10**9, 60))
+    rows = [("b-2", passage), ("a-1", passage + " one more"), ("c-3", " ".join(f"v{x}" for x in rng.integers(0, 10**9, 60))), ("d", None)]
+    df = spark.createDataFrame(rows, "doc_id string, text string")
+    assert {(r["doc_id"], r["removed"]) for r in passages.repeats(df).collect()} == {("a-1", False), ("b-2", True)}
+    assert {r["doc_id"]: r["component_id"] for r in jaccard_join.near_components(df).collect()} == {"a-1": "a-1", "b-2": "a-1", "c-3": "c-3", "d": "d"}
+
+
 def test_facing_loses_nothing():
     rng = np.random.default_rng(5)
     base = rng.integers(0, 2**63, 40, np.uint64)
