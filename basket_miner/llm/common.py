@@ -19,13 +19,14 @@ SHINGLE_WORDS = 5
 NEAR_NUM, NEAR_DEN = 3, 4
 #: A join side of at most this many rows of fixed width may be broadcast (about 16 MB of longs).
 BROADCAST_ROWS = 1_000_000
-#: Words remembered by a Python worker; the memory is dropped when it is full.
-WORD_CACHE = 200_000
 #: Edges that a task contracts in memory.
 TASK_EDGES = 500_000
 MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93))
 
 
+_PATHS: dict[str, set[str]] = {}
+
+
 # --- storage ---------------------------------------------------------------------------------
 
 def shared_folder(spark: SparkSession) -> str:
@@ -47,14 +48,30 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.stored_path = path
+    stored_paths(spark).add(path)
     return out
 
 
+def stored_paths(spark: SparkSession) -> set[str]:
+    """What stored() wrote in this application and has not been deleted."""
+    return _PATHS.setdefault(spark.sparkContext.applicationId, set())
+
+
+def release(spark: SparkSession, keep: set[str]) -> None:
+    """Delete all that stored() wrote but what is to be kept; for the end of a stage whose result is written."""
+    for path in stored_paths(spark) - keep:
+        _delete(spark, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    stored_paths(spark).discard(path)
+
+
 def discard(df: DataFrame) -> None:
     """Delete what stored() wrote for df, once nothing reads it any more."""
-    spark = df.sparkSession
-    path = spark._jvm.org.apache.hadoop.fs.Path(df.stored_path)
-    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    _delete(df.sparkSession, df.stored_path)
 
 
 def bounded(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
@@ -96,29 +113,55 @@ def tick(name: str):
 
 # --- words -----------------------------------------------------------------------------------
 
-class _Hashes(dict):
-    """64-bit hashes of words, remembered while there is room."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > WORD_CACHE:
-            self.clear()
-        h = xxhash.xxh3_64_intdigest(word)
-        self[word] = h = h - (1 << 64) if h >> 63 else h
-        return h
-
-
-_HASHES = _Hashes()
+#: Which bytes are space or \x09 to \x0D, and what is kept of eight bytes of which so many belong to a word.
+SPACES = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
+KEEP = np.array([(1 << 8 * n) - 1 for n in range(9)], np.uint64)
+#: Bytes above which a word is hashed by itself.
+LONG_WORD = 512
 
 
 def words_of(text: str | bytes | None) -> list[bytes]:
-    """ASCII-lower-cased words between runs of space and \\x09-\\x0D; that is what bytes.split() cuts at."""
+    """ASCII-lower-cased words between runs of space and \x09-\x0D; that is what bytes.split() cuts at."""
     if not text:
         return []
     return (text if isinstance(text, bytes) else text.encode("utf-8", "surrogatepass")).lower().split()
 
 
+def stirred(x: np.ndarray) -> np.ndarray:
+    """A one-to-one mix of 64 bits."""
+    x = (x ^ (x >> np.uint64(32))) * MIX[1]
+    x = (x ^ (x >> np.uint64(29))) * MIX[0]
+    return x ^ (x >> np.uint64(32))
+
+
+def hashed_words(texts: list[bytes | None], lower: bool = True) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of the words (as words_of cuts them) of all texts, and where each text's begin, with the end.
+
+    A word is read eight bytes at a time, all words of the texts together; a step is one to one, so words of up
+    to eight bytes and one length never meet.
+    """
+    raw = b"\n".join(t or b"" for t in texts)
+    raw = raw.lower() if lower else raw
+    edges = np.cumsum([0, *(len(t or b"") + 1 for t in texts)])
+    padded = np.frombuffer(b" " + raw + b" " * 9, np.uint8)
+    space = SPACES[padded[: len(raw) + 2]]
+    turn = np.flatnonzero(space[1:] != space[:-1])
+    starts, size = turn[::2], turn[1::2] - turn[::2]
+    eight = np.ndarray((len(raw) + 2,), "<u8", padded, 1, (1,))
+    h = stirred((eight[starts] & KEEP[np.minimum(size, 8)]) + size.astype(np.uint64) * MIX[0])
+    more, at = np.flatnonzero((size > 8) & (size <= LONG_WORD)), 8
+    while len(more):
+        h[more] = stirred(h[more] * MIX[0] + (eight[starts[more] + at] & KEEP[np.minimum(size[more] - at, 8)]))
+        at += 8
+        more = more[size[more] > at]
+    for i in np.flatnonzero(size > LONG_WORD).tolist():
+        h[i] = xxhash.xxh3_64_intdigest(raw[starts[i] : starts[i] + size[i]])
+    return h, np.searchsorted(starts, edges)
+
+
 def word_hashes(words: list[bytes]) -> np.ndarray:
-    return np.fromiter(map(_HASHES.__getitem__, words), np.int64, len(words)).view(np.uint64)
+    """Hashes of words already cut, in their own case."""
+    return hashed_words([b" ".join(words)], lower=False)[0]
 
 
 def windows(a: np.ndarray, k: int) -> np.ndarray:
@@ -136,12 +179,13 @@ def windows(a: np.ndarray, k: int) -> np.ndarray:
     return c
 
 
-def shingle_set(words: list[bytes], k: int = SHINGLE_WORDS) -> np.ndarray:
-    """Sorted distinct hashes of k-word shingles; a shorter text is one shingle; no word, none."""
-    if not words:
-        return np.empty(0, np.uint64)
-    a = word_hashes(words)
-    return np.unique(windows(a, k) if len(a) >= k else windows(a, len(a)) + np.uint64(len(a)))
+def shingle_sets(texts: list[bytes | None], k: int = SHINGLE_WORDS) -> Iterator[np.ndarray]:
+    """Sorted distinct hashes of each text's k-word shingles; a shorter text is one shingle; no word, none."""
+    a, bounds = hashed_words(texts)
+    whole = windows(a, k)
+    for low, high in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+        n = high - low
+        yield np.unique(whole[low : high - k + 1]) if n >= k else windows(a[low:high], n) + np.uint64(n) if n else whole[:0]
 
 
 def column_bytes(batch, name: str) -> list[bytes | None]:

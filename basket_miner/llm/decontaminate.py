@@ -3,7 +3,7 @@
 A seed is a fixed mask: the words under its ones are hashed, those under its zeros ignored, so a seed
 still meets its item when an ignored word was substituted. Seeds of the benchmark and of the documents
 meet by hash; around each hit document and item are laid on one diagonal, and the best run of equal
-words with few substitutions decides. Words are ASCII-lower-cased and stripped of punctuation; what is
+words with few substitutions decides: it must have min_match equal words, or min_identity of a shorter item. Words are ASCII-lower-cased and stripped of punctuation; what is
 punctuation alone is no word, so separators between words do not hide a passage.
 
 The benchmark goes out in blocks of at most block_words words, each block over all documents, so the
@@ -37,10 +37,15 @@ DROP = -1
 @dataclass(frozen=True)
 class Settings:
     masks: tuple[str, ...] = MASKS
-    min_match: int = 13  # equal words in the run, or all words of a shorter item
+    min_match: int = 13  # equal words in the run; of an item with fewer, the share min_identity
     min_identity: float = 0.8
     min_item_words: int = 5
     block_words: int = 1_000_000
+    hits_at_once: int = 1_000_000
+
+    def enough(self, n: int) -> int:
+        """Equal words that the best run on an item of n words needs."""
+        return min(self.min_match, int(np.ceil(round(self.min_identity * n, 9))))
 
 
 class Vocabulary(dict):
@@ -95,9 +100,8 @@ class Block:
                 order = np.argsort(h, kind="stable")
                 self.seeds.append((offsets, span, h[order], at[order]))
 
-    def hits(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Positions in ids and in the block's words where a seed agrees."""
-        found_at, found_in = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+    def hits(self, ids: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Positions in ids and in the block's words where a seed agrees, about hits_at_once at a time."""
         known = ids > 0
         for offsets, span, hashes, places in self.seeds:
             n = len(ids) - span + 1
@@ -110,23 +114,26 @@ class Block:
             h = hashed(ids, at, offsets)
             low, high = np.searchsorted(hashes, h, "left"), np.searchsorted(hashes, h, "right")
             met = np.flatnonzero(high > low)
-            count = high[met] - low[met]
-            found_at.append(np.repeat(at[met], count))
-            inner = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-            found_in.append(places[np.repeat(low[met], count) + inner])
-        return np.concatenate(found_at), np.concatenate(found_in)
+            for part in np.split(met, np.flatnonzero(np.diff(np.cumsum(high[met] - low[met]) // self.s.hits_at_once)) + 1):
+                count = high[part] - low[part]
+                inner = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+                yield np.repeat(at[part], count), places[np.repeat(low[part], count) + inner]
 
     def verify(self, ids: np.ndarray, begin: int, end: int, item: int, diagonal: int) -> tuple[int, int, int, int] | None:
         """Best run on a diagonal: start in the document, start in the item, words, equal words; None if too weak."""
         first, n = int(self.starts[item]), int(self.lengths[item])
         a, b = max(begin, diagonal + first), min(end, diagonal + first + n)
         equal = ids[a:b] == self.ids[a - diagonal : b - diagonal]
-        scores = np.cumsum(np.where(equal, 1, -2))
-        lows = np.minimum.accumulate(np.concatenate([[0], scores[:-1]]))
-        last = int(np.argmax(scores - lows))
-        start = int(np.flatnonzero(np.concatenate([[0], scores])[: last + 1] == lows[last])[-1])
-        matched, words = int(equal[start : last + 1].sum()), last + 1 - start
-        if matched < min(self.s.min_match, n) or matched < self.s.min_identity * words:
+        sums = np.concatenate([[0], np.cumsum(np.where(equal, 1, -2))])
+        gain = sums[1:] - np.minimum.accumulate(sums[:-1])
+        hits = np.concatenate([[0], np.cumsum(equal)])
+        start, last, matched = 0, -1, -1
+        for end in np.flatnonzero(gain == gain.max()).tolist():  # of the best runs, that with most equal words
+            begin = int(np.flatnonzero(sums[: end + 1] == sums[end + 1] - gain[end])[0])
+            if hits[end + 1] - hits[begin] > matched:
+                start, last, matched = begin, end, int(hits[end + 1] - hits[begin])
+        words = last + 1 - start
+        if matched < self.s.enough(n) or matched < self.s.min_identity * words:
             return None
         return a + start - begin, a + start - diagonal - first, words, matched
 
@@ -142,12 +149,12 @@ class Block:
             bounds.append(at)
         ids = np.concatenate(pieces) if pieces else np.empty(0, np.int32)
         edges = np.array(bounds, np.int64)
-        spot, place = self.hits(ids)
-        if not len(spot):
-            return []
-        doc, item = np.searchsorted(edges, spot, "right") - 1, np.searchsorted(self.starts, place, "right") - 1
+        diagonals = np.empty((0, 3), np.int64)  # a text and item have at most as many as their words
+        for spot, place in self.hits(ids):
+            doc, item = np.searchsorted(edges, spot, "right") - 1, np.searchsorted(self.starts, place, "right") - 1
+            diagonals = np.unique(np.concatenate([diagonals, np.stack([doc, item, spot - place], 1)]), axis=0)
         best: dict[tuple[int, int], tuple] = {}
-        for d, i, g in np.unique(np.stack([doc, item, spot - place], 1), axis=0).tolist():
+        for d, i, g in diagonals.tolist():
             run = self.verify(ids, bounds[d], bounds[d + 1] - 1, i, g)
             if run and ((d, i) not in best or best[d, i][3] < run[3]):
                 best[d, i] = run

@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
-from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, discard, numbered_ids, shingle_set, small_or_not, stored, text_bytes, tick, words_of
+from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, components, discard, numbered_ids, shingle_sets, small_or_not, stored, text_bytes, tick
 
 #: Levels: found in so many texts or more, and the bits (as a power of two) of the level's map.
 LEVELS = ((2, 27), (16, 24), (256, 24))
@@ -80,8 +80,7 @@ def count_shingles(texts: DataFrame, t: Threshold, bits: int) -> tuple[list[byte
             return pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([rest[cut[b] : cut[b + 1]].tobytes() for b in full], pa.binary())], names=["bucket", "payload"])
 
         for batch in batches:
-            for raw in column_bytes(batch, "text"):
-                s = shingle_set(words_of(raw), t.k)
+            for s in shingle_sets(column_bytes(batch, "text"), t.k):
                 if len(s):
                     sizes.append(len(s))
                     held.append(s)
@@ -180,8 +179,7 @@ def keyed_sets(texts: DataFrame, maps: list[bytes], limit: int, t: Threshold) ->
         rarity = Rarity(sent.value)
         for batch in batches:
             rows, held = [], 0
-            for node, fp, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), column_bytes(batch, "text"), strict=True):
-                s = shingle_set(words_of(raw), t.k)
+            for node, fp, s in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), shingle_sets(column_bytes(batch, "text"), t.k), strict=True):
                 keys = keys_of(s, rarity, limit, t) if len(s) else (s, s, s)
                 use = len(keys[0]) + len(keys[2]) > 0
                 rows.append((node, fp, len(s), keys[0].view(np.int64), keys[1].astype(np.int32), keys[2].view(np.int64), s.view(np.int64) if use else np.empty(0, np.int64), sketch_of(s) if use else None))

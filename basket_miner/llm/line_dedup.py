@@ -1,8 +1,8 @@
 """Line dedup: normalised lines are hashed, distinct documents per hash counted, common lines dropped.
 
-Defined cases: a null or empty text is one empty line, which is never common; a repeated row is a
-document of its own; rows with one id keep their own lines (id and text hash together name a row);
-a line that ends as white space only is never common; extra columns pass through, and a column that
+Defined cases: a null or empty text is one empty line, which is never common; rows with one id are one
+document in the count, and keep their own lines (id and text hash together name a row); a row without an id
+counts for no line, but loses those that are common; a line that ends as white space only is never common; extra columns pass through, and a column that
 bears the name of an added one is replaced.
 """
 
@@ -30,17 +30,18 @@ def line_dedup(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, id_col:
     """docs with text_col replaced by the kept lines, plus n_lines and n_dropped (long).
 
     A line is dropped everywhere if its key has min_chars code points and occurs in min_docs
-    documents. Keys meet as 64-bit hashes, one a document and key, and are summed before the
-    exchange, so a line found everywhere costs one row a task. The text itself moves once, to meet
-    the positions that its document loses.
+    distinct documents. Keys meet as 64-bit hashes, one a row and key, and are summed before the
+    exchange, so a line found everywhere costs one row a task; only rows whose id has several rows
+    are made distinct by id and key first. The text itself moves once, to meet the positions that
+    its document loses.
     """
     text = tick(text_col)
     key = lambda line: F.when(F.char_length(line_key(line)) >= min_chars, F.xxhash64(line_key(line)))
     index = stored(docs.select(tick(id_col).alias("_id"), F.xxhash64(text).alias("_fp"), F.transform(lines_of(text), key).alias("_keys")), "line-keys")
-    common = stored(
-        index.select(F.explode(F.array_distinct("_keys")).alias("_key")).filter("_key is not null").groupBy("_key").count().filter(F.col("count") >= min_docs).select("_key"),
-        "common-lines",
-    )
+    several = small_or_not(stored(index.groupBy("_id").count().filter("count > 1 and _id is not null").select("_id"), "several-rows"))
+    single = lambda rows: rows.select("_id", F.explode(F.array_distinct("_keys")).alias("_key")).filter("_key is not null")
+    held = single(index.filter("_id is not null").join(several, "_id", "left_anti")).select("_key").union(single(index.join(several, "_id", "left_semi")).distinct().select("_key"))
+    common = stored(held.groupBy("_key").count().filter(F.col("count") >= min_docs).select("_key"), "common-lines")
     lost = (
         index.select("_id", "_fp", F.posexplode("_keys").alias("_pos", "_key")).join(small_or_not(common), "_key", "left_semi")
         .groupBy("_id", "_fp").agg(F.collect_set("_pos").alias("_lost"))

@@ -52,3 +52,13 @@ b as (
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lost_words, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed,
   not (n_words < 50 or 100 * n_repeat_words > 50 * n_words) and 100 * n_lost_words <= 30 * n_words as kept
 from b"""
+
+#: crc32 by a table of 256 entries, each made from its rule; bytes are read from the text's hexadecimal form.
+_CRC_TABLE = """select list(v order by n) as crcs from (select n, list_reduce([n] || list_transform(range(8), lambda x: 0::bigint), lambda c, x: xor(c >> 1, case when c & 1 = 1 then 3988292384 else 0 end)) as v from (select unnest(range(256))::bigint as n))"""
+_CRC = "xor(list_reduce([4294967295::bigint] || list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda p: cast('0x' || p as bigint)), lambda c, b: xor(c >> 8, crcs[(xor(c, b) & 255) + 1])), 4294967295)"
+ORACLES["op10_sharding"] = f"""
+with d as materialized (select doc_id, source, coalesce(octet_length(encode(text)), 0) + 1 as size, {_CRC} as crc, md5('7:' || doc_id) as mix from documents, ({_CRC_TABLE})),
+r as (select *, row_number() over (partition by source order by mix, doc_id, crc) - 1 as rank, count(*) over (partition by source) as n from d),
+p as (select *, row_number() over (order by (rank + 0.5::double) / n, mix, doc_id, crc) - 1 as place, count(*) over () as total from r),
+s as (select *, place * 8 // total as part from p)
+select doc_id, cast(size as bigint) as size, crc as text_crc32, 'rows' as law, cast(part as int) as shard, place - (part * total + 7) // 8 as slot, cast(null as int) as grown_shard from s"""

@@ -6,8 +6,8 @@ block, each remainder, in descending length, goes to the sequence of lowest cost
 quadratic in each piece, as attention within a document costs) that has room, and a remainder that
 fits nowhere is cut over the cheapest sequences, until one holds what is left. So only the last sequence of a block has padding.
 
-A block is a run of documents of one input partition, so a task holds one block and nothing is
-shuffled; a task that runs again gives the same rows. Sequence ids are the partition's number, shifted,
+A block is a run of documents of one input partition, closed at block_docs documents or block_tokens
+tokens, so a task holds one block and nothing is shuffled; a task that runs again gives the same rows. Sequence ids are the partition's number, shifted,
 plus the sequence's place in it.
 
 Defined cases: a null or empty text is the end id alone; repeated rows are packed as often as they
@@ -41,8 +41,8 @@ _ENCODERS: dict[str, object] = {}
 def encoder(json_file: str):
     """A function from texts to id arrays, equal to the tokenizers library on json_file.
 
-    The same vocabulary as ranks runs several times faster there; texts with very long runs and any
-    text that its splitter refuses go to the library of the JSON file.
+    The same vocabulary as ranks runs several times faster there; texts of more than LONG_TEXT characters go
+    to the library of the JSON file, with the same ids.
     """
     if json_file not in _ENCODERS:
         import tiktoken
@@ -144,7 +144,7 @@ def pack_block(ids: list[np.ndarray], capacity: int, linear: float, quadratic: f
     return pieces, sequence + count
 
 
-def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", capacity: int = 1024, linear: float = 1.0, quadratic: float = 1 / 1024, block_docs: int = 4096, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", capacity: int = 1024, linear: float = 1.0, quadratic: float = 1 / 1024, block_docs: int = 4096, block_tokens: int = 1 << 22, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row a piece: the id, start, length, ids_crc32, doc_tokens, sequence_id, offset and ids (binary, little-endian)."""
     id_type = docs.schema[id_col].dataType.simpleString()
 
@@ -152,6 +152,7 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", capacity: int =
         encode = encoder(tokenizer_file(tokenizer))
         first = TaskContext.get().partitionId() * SEQUENCES
         kept: list[tuple[object, np.ndarray]] = []
+        tokens = 0
 
         def flush() -> Iterator[pa.RecordBatch]:
             nonlocal first, kept
@@ -167,8 +168,10 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", capacity: int =
             id_kind = batch.schema.field(0).type
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 kept.append((key, np.append(encode(text or ""), np.uint32(END_ID))))
-                if len(kept) == block_docs:
+                tokens += len(kept[-1][1])
+                if len(kept) == block_docs or tokens >= block_tokens:
                     yield from flush()
+                    tokens = 0
         if kept:
             yield from flush()
 

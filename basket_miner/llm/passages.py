@@ -6,7 +6,8 @@ paragraphs wherever it stands, whatever the line breaks. Paragraphs collide when
 MinHash signature over 5-word shingles agrees; the number of bands and rows is the cheapest with the
 wanted recall at the threshold. Equal paragraphs are one content; different contents that collide are
 verified by exact Jaccard similarity, and verified pairs make components. In each component the
-occurrence with the smallest (id, place) stays, with what overlaps it; the others are removals.
+occurrence with the smallest (id, place) stays, with those of its document that overlap it one after
+another; the others are removals.
 
 A key may hold many contents. Of a content's possible partners under a key (by sketches of 64 bits, which
 pass over nothing similar) the first and the last are verified at once. What then lies in different
@@ -39,10 +40,12 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
-from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, bounded, components, discard, numbered_ids, small_or_not, stored, text_bytes, tick, windows, without, word_hashes, words_of
+from .common import NEAR_DEN, NEAR_NUM, SHINGLE_WORDS, column_bytes, bounded, components, discard, hashed_words, numbered_ids, small_or_not, stored, text_bytes, tick, windows, without
 
 RECORD = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("place", "<i4"), ("bits", "<u8")])
 PLACE = np.dtype([("content", "<u8"), ("doc", "<i8"), ("place", "<i4")])
+#: The last place of a content that several documents hold.
+ELSEWHERE = 1 << 30
 #: The last bits of a key are its band.
 BAND_BITS = 6
 #: Records that a bucket should hold, and that a task gathers before it sends them.
@@ -83,36 +86,49 @@ def sliding(a: np.ndarray, k: int, f: np.ufunc = np.minimum) -> np.ndarray:
     return f(a[: len(a) - (k - size)], a[k - size :]) if k > size else a
 
 
-def anchors(x: np.ndarray, gap: int) -> np.ndarray:
-    """Places whose value is the least of some run of gap places."""
-    if len(x) < gap:
-        return np.flatnonzero(x == x.min()) if len(x) else np.empty(0, np.int64)
-    low = sliding(x, gap)
-    pad = np.zeros(gap - 1, x.dtype)
-    return np.flatnonzero(x == sliding(np.concatenate([pad, low, pad]), gap, np.maximum))
-
-
-def paragraphs(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray, list[np.ndarray], np.ndarray]:
-    """Places, content hashes, band keys and sketches of a text's paragraphs."""
-    none = np.empty(0, np.uint64)
-    if len(words) < s.words:
-        return none, none, [], none
-    a = word_hashes(words)
-    shingles = windows(a, s.k)
-    at = anchors(shingles, s.gap)
-    at = at[at <= len(words) - s.words]
+def ordered(shingles: np.ndarray, n: int) -> np.ndarray:
+    """The n-th order of shingles: their hashes times an odd number; the least is the MinHash."""
+    return shingles * np.uint64(0x94D049BB133111EB + 2 * 0x9E3779B97F4A7C15 * n & 0xFFFFFFFFFFFFFFFF)
+
+
+def anchors(x: np.ndarray, low: np.ndarray, high: np.ndarray, gap: int) -> np.ndarray:
+    """Places whose value is the least of some run of gap places of its text, or of all of a shorter text; x has texts at low to high."""
+    found = []
+    if len(x) >= gap:
+        least = sliding(x, gap)
+        inside = np.zeros(len(least) + 1, np.int64)  # runs that lie in one text
+        long = high - low >= gap
+        np.add.at(inside, low[long], 1)
+        np.add.at(inside, high[long] - gap + 1, -1)
+        least[np.cumsum(inside[:-1]) == 0] = 0
+        pad = np.zeros(gap - 1, x.dtype)
+        found.append(np.flatnonzero((x == sliding(np.concatenate([pad, least, pad]), gap, np.maximum)) & (x > 0)))
+    for a, b in zip(low.tolist(), high.tolist(), strict=True):
+        if 0 < b - a < gap:
+            found.append(a + np.flatnonzero(x[a:b] == x[a:b].min()))
+    return np.sort(np.concatenate(found)) if found else np.empty(0, np.int64)
+
+
+def paragraphs(texts: list[bytes | None], s: Settings) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[np.ndarray], np.ndarray]:
+    """The text, place, content hash, band keys and sketch of all texts' paragraphs."""
+    a, bounds = hashed_words(texts)
+    shingles, width = windows(a, s.k), s.words - s.k + 1
+    fits = bounds[1:] - bounds[:-1] >= s.words
+    low, high = bounds[:-1][fits], bounds[1:][fits]
+    at = anchors(shingles, low, high - s.k + 1, s.gap)
+    of = np.searchsorted(bounds, at, "right") - 1
+    whole = at + s.words <= bounds[of + 1]
+    at, of = at[whole], of[whole]
+    inner = shingles[at[:, None] + np.arange(width)] if len(at) else np.empty((0, width), np.uint64)
     bands, rows = s.bands()
     keys = []
     for b in range(bands):
         key = np.full(len(at), b + 1, np.uint64)
         for r in range(rows):
-            n = b * rows + r + 1
-            mixed = (shingles ^ np.uint64(n * 0xBF58476D1CE4E5B9 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0x94D049BB133111EB + 2 * n)
-            mixed ^= mixed >> np.uint64(31)
-            key = (key ^ sliding(mixed, s.words - s.k + 1)[at]) * np.uint64(0x9E3779B97F4A7C15)
+            key = (key ^ ordered(inner, b * rows + r + 1).min(1)) * np.uint64(0x9E3779B97F4A7C15)
         keys.append((key ^ (key >> np.uint64(29))) << np.uint64(BAND_BITS) | np.uint64(b))
-    bits = sliding(np.uint64(1) << (shingles >> np.uint64(58)), s.words - s.k + 1, np.bitwise_or)
-    return at, windows(a, s.words)[at], keys, bits[at]
+    bits = np.bitwise_or.reduce(np.uint64(1) << (inner >> np.uint64(58)), axis=1)
+    return of, at - bounds[of], windows(a, s.words)[at], keys, bits
 
 
 def runs(*columns: np.ndarray) -> np.ndarray:
@@ -235,7 +251,7 @@ def shared_prefixes(key: np.ndarray, sets: np.ndarray, size: np.ndarray, s: Sett
 
 def between(posts: pa.Table, s: Settings) -> pa.Table:
     """Similar pairs of contents that share a key and lie in different components; what a pair joins is one component from then on."""
-    content, label, key, doc, place = (np.asarray(posts.column(c)).copy() for c in ("content", "label", "key", "doc", "place"))
+    content, label, key, doc, place, last = (np.asarray(posts.column(c)).copy() for c in ("content", "label", "key", "doc", "place", "last"))
     shingles = posts.column("shingles").combine_chunks()
     size = np.asarray(shingles.value_lengths()).astype(np.int64)
     sets, there = np.zeros((len(size), s.words - s.k + 1), np.uint64), np.arange(s.words - s.k + 1) < size[:, None]
@@ -255,7 +271,8 @@ def between(posts: pa.Table, s: Settings) -> pa.Table:
         left = left[number[left] == number[left + lag]]
         for at in range(0, len(left), VERIFY):
             a, b = row[left[at : at + VERIFY]], row[left[at : at + VERIFY] + lag]
-            ok = (label[a] != label[b]) & ((doc[a] != doc[b]) | (np.abs(place[a] - place[b]) >= s.words))  # overlaps in one text are no repeat
+            apart = np.maximum(last[a] - place[b], last[b] - place[a]) >= s.words  # overlaps in one text are no repeat
+            ok = (label[a] != label[b]) & ((doc[a] != doc[b]) | apart)
             a, b = a[ok], b[ok]
             common = np.zeros(len(a), np.int64)
             for j in range(sets.shape[1]):
@@ -313,16 +330,16 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(places, pa.int32()), pa.array([send[a:b].tobytes() for a, b in zip(cut, ends, strict=True)], pa.binary()), pa.array([passed.get(p, b"") for p in places], pa.binary())], names=["bucket", "sent", "known"])
 
         for batch in batches:
-            for doc, raw in zip(batch.column(0).to_pylist(), column_bytes(batch, "text"), strict=True):
-                at, content, keys, bits = paragraphs(words_of(raw), s)
-                for key in keys:
-                    r = np.empty(len(at), RECORD)
-                    r["key"], r["content"], r["doc"], r["place"], r["bits"] = key, content, doc, at, bits
-                    held.append(r)
-                    n += len(r)
-                if n >= FLUSH:
-                    yield flush()
-                    held, n = [], 0
+            of, at, content, keys, bits = paragraphs(column_bytes(batch, "text"), s)
+            doc = np.asarray(batch.column(0))[of]
+            for key in keys:
+                r = np.empty(len(at), RECORD)
+                r["key"], r["content"], r["doc"], r["place"], r["bits"] = key, content, doc, at, bits
+                held.append(r)
+                n += len(r)
+            if n >= FLUSH:
+                yield flush()
+                held, n = [], 0
         if n:
             yield flush()
 
@@ -346,21 +363,23 @@ def texts_at(wanted: DataFrame, texts: DataFrame) -> DataFrame:
 
 
 def keyed_shingles(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
-    """content, doc, place and the paragraph's shingles, for wanted (content, doc, place)."""
+    """content, doc, place, last and the paragraph's shingles, for wanted (content, doc, place, last)."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            contents, docs, at_words, shingles = [], [], [], []
-            for doc, at, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), column_bytes(batch, "text"), strict=True):
-                a = windows(word_hashes(words_of(raw)), s.k).view(np.int64)
+            contents, docs, at_words, lasts, shingles = [], [], [], [], []
+            hashes, bounds = hashed_words(column_bytes(batch, "text"))
+            for i, (doc, at) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                a = windows(hashes[bounds[i] : bounds[i + 1]], s.k).view(np.int64)
                 for x in at:
                     if x["place"] + s.words - s.k < len(a):  # else a second text under the same id
                         contents.append(x["content"])
                         docs.append(doc)
                         at_words.append(x["place"])
+                        lasts.append(x["last"])
                         shingles.append(np.unique(a[x["place"] : x["place"] + s.words - s.k + 1]).tolist())
-            yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array(docs, pa.int64()), pa.array(at_words, pa.int32()), pa.array(shingles, pa.list_(pa.int64()))], names=["content", "doc", "place", "shingles"])
+            yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array(docs, pa.int64()), pa.array(at_words, pa.int32()), pa.array(lasts, pa.int32()), pa.array(shingles, pa.list_(pa.int64()))], names=["content", "doc", "place", "last", "shingles"])
 
-    return map_arrow(texts_at(wanted, texts), run, "content long, doc long, place int, shingles array<bigint>")
+    return map_arrow(texts_at(wanted, texts), run, "content long, doc long, place int, last int, shingles array<bigint>")
 
 
 def surroundings(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
@@ -368,8 +387,9 @@ def surroundings(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for doc, at, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), column_bytes(batch, "text"), strict=True):
-                a = (word_hashes(words_of(raw)) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+            hashes, bounds = hashed_words(column_bytes(batch, "text"))
+            for i, (doc, at) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                a = (hashes[bounds[i] : bounds[i + 1]] >> np.uint64(32)).astype(np.uint32).view(np.int32)
                 for x in at:
                     p = x["place"]
                     rows.append((doc, p, x["side"], (a[p : p + s.gap] if x["side"] > 0 else a[max(0, p - s.gap) : p][::-1]).tolist()))
@@ -382,37 +402,42 @@ def surroundings(wanted: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
 
 
 def merged(spans: DataFrame) -> DataFrame:
-    """Spans (doc, removed, start, end, first, last) joined where they overlap or touch; first and last are the passages at the ends."""
+    """Spans (doc, removed, start, end, first, last) joined where they overlap or touch; first and last name the content and passage at the ends."""
     order = Window.partitionBy("doc", "removed").orderBy("start", "end")  # one document's spans
     reach = F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1))
     runs_ = spans.withColumn("new", (F.coalesce(reach, F.lit(-1)) < F.col("start")).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    return runs_.groupBy("doc", "removed", "run").agg(F.min(F.struct("start", "first")).alias("l"), F.max(F.struct("end", "last")).alias("r"), F.min(F.least("first", "last", "passage")).alias("passage")).select(
+    return runs_.groupBy("doc", "removed", "run").agg(F.min(F.struct("start", "first")).alias("l"), F.max(F.struct("end", "last")).alias("r"), F.min("passage").alias("passage")).select(
         "doc", "removed", F.col("l.start").alias("start"), F.col("r.end").alias("end"), F.col("l.first").alias("first"), F.col("r.last").alias("last"), "passage"
     )
 
 
-def grown(spans: DataFrame, first: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
-    """Merged spans with their ends moved outwards over words that agree with the occurrence that stays."""
-    end = lambda side: spans.filter("removed").select("doc", F.col("start" if side < 0 else "end").alias("place"), F.lit(side).alias("side"), F.col("first" if side < 0 else "last").alias("passage"))
-    kept_place = F.when(F.col("side") < 0, F.col("x.place")).otherwise(F.col("x.place") + s.words).cast("int")
-    ends = stored(end(-1).union(end(1)).join(small_or_not(first), "passage").select("doc", "place", "side", "passage", F.col("x.doc").alias("kept"), kept_place.alias("kept_place")), "ends")
+def grown(spans: DataFrame, first: DataFrame, contents: DataFrame, texts: DataFrame, s: Settings) -> DataFrame:
+    """Merged spans, and further ones beside their ends, over words that agree with an earlier occurrence: the first of
+    the same content (content, c), or that of the passage (passage, x) where there is no earlier one."""
+    end = lambda side: spans.filter("removed").select("doc", F.col("start" if side < 0 else "end").alias("place"), F.lit(side).alias("side"), F.col("first.*" if side < 0 else "last.*"))
+    own_place = F.when(F.col("side") < 0, F.col("place")).otherwise(F.col("place") - s.words)
+    known = end(-1).union(end(1)).join(small_or_not(first), "passage").join(small_or_not(contents), "content", "left")
+    origin = F.when(F.col("c") < F.struct("doc", own_place.cast("int").alias("place")), F.col("c")).otherwise(F.col("x"))
+    known = known.withColumn("o", origin).withColumn("kept_place", F.when(F.col("side") < 0, F.col("o.place")).otherwise(F.col("o.place") + s.words).cast("int"))
+    ends = stored(known.select("doc", "place", "side", F.col("o.doc").alias("kept"), "kept_place", F.struct("content", "passage").alias("of")), "ends")
     near = stored(surroundings(ends.select("doc", "place", "side").union(ends.select("kept", "kept_place", "side")).distinct(), texts, s), "near-ends")
     theirs = near.select(F.col("doc").alias("kept"), F.col("place").alias("kept_place"), "side", F.col("near").alias("other"))
     differs = F.array_position(F.zip_with("near", "other", lambda x, y: ~x.eqNullSafe(y)), True)
-    more = ends.join(near, ["doc", "place", "side"]).join(theirs, ["kept", "kept_place", "side"]).withColumn("more", F.when(differs == 0, F.size("near")).otherwise(differs - 1).cast("int"))
-    own = stored(more.groupBy("doc", "side", "place").agg(F.max("more").alias("more")), "grown")
-    kept = stored(more.groupBy("kept", "side", "kept_place").agg(F.max("more").alias("more")), "grown-kept")
-    moves = own.select("doc", F.lit(True).alias("removed"), "side", "place", "more").union(kept.select("kept", F.lit(False), "side", "kept_place", "more")).filter("more > 0")
-    at = lambda side, place: moves.filter(F.col("side") == side).select("doc", "removed", F.col("place").alias(place), F.col("more").alias("before" if side < 0 else "after"))
-    moved = spans.join(at(-1, "start"), ["doc", "removed", "start"], "left").join(at(1, "end"), ["doc", "removed", "end"], "left")
-    return moved.select("doc", "removed", (F.col("start") - F.coalesce("before", F.lit(0))).alias("start"), (F.col("end") + F.coalesce("after", F.lit(0))).alias("end"), "first", "last", "passage")
+    equal = F.when(differs == 0, F.size("near")).otherwise(differs - 1).cast("int")
+    more = ends.join(near, ["doc", "place", "side"]).join(theirs, ["kept", "kept_place", "side"]).withColumn("more", equal).filter("more > 0")
+    low = lambda at: F.when(F.col("side") < 0, F.col(at) - F.col("more")).otherwise(F.col(at)).alias("start")
+    high = lambda at: F.when(F.col("side") < 0, F.col(at)).otherwise(F.col(at) + F.col("more")).alias("end")
+    there = more.groupBy("kept", "side", "kept_place").agg(F.max("more").alias("more"), F.min("of").alias("of"))
+    added = more.select("doc", F.lit(True).alias("removed"), low("place"), high("place"), "of").union(there.select("kept", F.lit(False), low("kept_place"), high("kept_place"), "of"))
+    return spans.unionByName(added.select("doc", "removed", "start", "end", F.col("of").alias("first"), F.col("of").alias("last"), F.col("of.passage").alias("passage")))
 
 
 def verified(pairs: DataFrame, shingles: DataFrame, s: Settings) -> DataFrame:
     """The pairs (a, b) of contents whose shingles are similar."""
     common = F.size(F.array_intersect("sa", "sb"))
-    side = lambda c: shingles.select(F.col("content").alias(c), F.col("w.doc").alias(f"d{c}"), F.col("w.place").alias(f"p{c}"), F.col("w.shingles").alias(f"s{c}"))
-    near = pairs.join(side("a"), "a").join(side("b"), "b").filter((F.col("da") != F.col("db")) | (F.abs(F.col("pa") - F.col("pb")) >= s.words))  # overlaps in one text are no repeat
+    side = lambda c: shingles.select(F.col("content").alias(c), *(F.col(f"w.{n}").alias(f"{n[0]}{c}") for n in ("doc", "place", "last", "shingles")))
+    apart = F.greatest(F.col("la") - F.col("pb"), F.col("lb") - F.col("pa")) >= s.words  # overlaps in one text are no repeat
+    near = pairs.join(side("a"), "a").join(side("b"), "b").filter((F.col("da") != F.col("db")) | apart)
     return near.filter(s.den * common >= s.num * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
@@ -433,27 +458,34 @@ def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", t
     members = stored(found.filter("doc is not null").select("content", "doc", "place").distinct(), "members")
     pairs = found.filter("other is not null").select(F.col("content").alias("a"), F.col("other").alias("b")).distinct()
     posts = found.filter("bits is not null").select("key", "content")
-    wanted = members.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x")).join(posts.select("content").distinct(), "content", "left_semi").select("content", "x.doc", "x.place")
-    shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.min(F.struct("doc", "place", "shingles")).alias("w")), "shingles")
+    last = F.when(F.col("x.doc") == F.col("y.doc"), F.col("y.place")).otherwise(F.lit(ELSEWHERE)).alias("last")
+    wanted = members.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("x"), F.max(F.struct("doc", "place")).alias("y")).join(posts.select("content").distinct(), "content", "left_semi").select("content", "x.doc", "x.place", last)
+    shingles = stored(keyed_shingles(wanted, texts, s).groupBy("content").agg(F.min(F.struct("doc", "place", "last", "shingles")).alias("w")), "shingles")
     near = stored(verified(pairs, shingles, s), "near")
     first_labels = stored(components(near), "labels")
     labelled = posts.join(small_or_not(first_labels), posts["content"] == first_labels["node"], "left").select("key", "content", F.coalesce("label", "content").alias("label"))
     open_keys = labelled.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low < high").select("key")
-    rest = stored(labelled.join(open_keys, "key", "left_semi").join(shingles.select("content", "w.doc", "w.place", "w.shingles"), "content"), "rest")
+    rest = stored(labelled.join(open_keys, "key", "left_semi").join(shingles.select("content", "w.doc", "w.place", "w.last", "w.shingles"), "content"), "rest")
     more = stored(dealt(rest, s).groupBy("task").applyInArrow(lambda g: between(g, s), "a long, b long"), "near-more")
     labels = stored(components(near.union(more)), "labels")
     for used in (found, shingles, near, first_labels, rest, more):
         discard(used)
 
-    placed_ = stored(members.join(small_or_not(labels), members["content"] == labels["node"], "left").select(F.coalesce("label", "content").alias("passage"), "doc", "place"), "placed")
+    placed_ = stored(members.join(small_or_not(labels), members["content"] == labels["node"], "left").select(F.coalesce("label", "content").alias("passage"), "content", "doc", "place"), "placed")
     discard(members)
+    contents = placed_.groupBy("content").agg(F.min(F.struct("doc", "place")).alias("c"), F.count("*").alias("n")).filter("n > 1").select("content", "c")
     first = stored(placed_.groupBy("passage").agg(F.min(F.struct("doc", "place")).alias("x"), F.max("doc").alias("last")).filter("last > x.doc").select("passage", "x"), "first")
     # both sides are stored, so a passage found everywhere is a skewed partition that adaptive execution splits
-    spans = placed_.join(small_or_not(first), "passage").select("doc", ((F.col("doc") != F.col("x.doc")) | (F.col("place") >= F.col("x.place") + s.words)).alias("removed"), F.col("place").alias("start"), (F.col("place") + s.words).alias("end"), "passage")
-    joined = stored(merged(spans.withColumn("first", F.col("passage")).withColumn("last", F.col("passage"))), "spans")
+    spans = placed_.join(small_or_not(first), "passage").select("doc", "place", "content", "passage", F.col("x.doc").alias("kept"))
+    order = Window.partitionBy("passage").orderBy("place")  # one passage's places in one document
+    own = spans.filter("doc = kept").withColumn("new", (F.col("place") >= F.lag("place").over(order) + s.words).cast("int")).withColumn("removed", F.coalesce(F.sum("new").over(order), F.lit(0)) > 0)
+    spans = spans.filter("doc <> kept").withColumn("removed", F.lit(True)).select("doc", "removed", "place", "content", "passage").union(own.select("doc", "removed", "place", "content", "passage"))
+    ends = spans.select("doc", "removed", F.col("place").alias("start"), (F.col("place") + s.words).alias("end"), "passage", F.struct("content", "passage").alias("first"), F.struct("content", "passage").alias("last"))
+    joined, contents = stored(merged(ends), "spans"), stored(contents, "contents")
     discard(placed_)
-    whole = copied.filter(F.col("n_words") >= s.words).select("doc", (F.col("doc") > F.col("node")).alias("removed"), F.lit(0).alias("start"), F.col("n_words").alias("end"), F.xxhash64("fp").alias("first"), F.xxhash64("fp").alias("last"), F.xxhash64("fp").alias("passage"))
-    out = merged(grown(joined, first, texts, s).unionByName(whole))
+    whole = copied.filter(F.col("n_words") >= s.words).select("doc", (F.col("doc") > F.col("node")).alias("removed"), F.lit(0).alias("start"), F.col("n_words").alias("end"), F.xxhash64("fp").alias("passage"))
+    whole = whole.withColumn("first", F.struct(F.col("passage").alias("content"), "passage")).withColumn("last", F.col("first"))
+    out = merged(grown(joined, first, contents, texts, s).unionByName(whole))
     result = out.select("doc", F.col("start").cast("long").alias("start_word"), (F.col("end") - F.col("start")).cast("long").alias("n_words"), F.col("passage").alias("passage_id"), "removed")
     return ids(result).select(F.col("id").alias(id_col), "start_word", "n_words", "passage_id", "removed")
 

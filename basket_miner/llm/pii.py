@@ -1,11 +1,14 @@
 """Personal data: base patterns, and a semi-Markov conditional random field that adds spans.
 
 The base finds e-mail addresses, IP addresses, cards and phone numbers by pattern. The field looks at
-regions around digits and address signs: every candidate segment of at most max_tokens tokens is scored
+regions around digits and address signs: every candidate segment (of at most max_tokens tokens, with four to
+nineteen digits or a written-out sign; a single token needs seven digits) is scored
 by features of the whole span (its shape, its digits and separators, checksums, what stands before and
 after), and dynamic programming over segments chooses boundaries and kinds together. It is trained on
 sentences made from templates with a fixed seed: written-out addresses, numbers in national or grouped
-form, and, as what must not be taken, dates, versions, amounts, hexadecimal strings and plain numbers.
+form, plain numbers behind a word for telephone, and, as what must not be taken, dates, versions, amounts,
+hexadecimal strings and other plain numbers. A region of any length is decoded from left to right: what is
+kept of it is a score and a step back for each token, and no features.
 Spans that overlap a base span are not added; base spans always stay.
 
 Defined cases: a null or empty text has no span; offsets are code points, ends exclusive; repeated rows
@@ -18,6 +21,7 @@ import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import lru_cache
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -80,17 +84,20 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 # --- the field -------------------------------------------------------------------------------
 
 TOKEN = re.compile(r"[A-Za-z]+|[0-9]+|[^\sA-Za-z0-9]|\s+")
-#: Where a region may lie: digits in a shape that is not one plain number, or a written-out sign.
-TRIGGER = re.compile(r"[0-9]+[\s.()/-]{1,3}[0-9(]|\([0-9]|[(\[]\s?(?:at|dot)\s?[)\]]|\sdot\s|@", re.ASCII)
+#: Words before a telephone number (fixed values).
+CALLED = ("tel", "telephone", "phone", "call", "fax", "mobile", "cell")
+#: Where a region may lie: digits in a shape that is not one plain number, a number behind a word for telephone, or a written-out sign.
+TRIGGER = re.compile(rf"[0-9]+[\s.()/-]{{1,3}}[0-9(]|\([0-9]|[(\[]\s?(?:at|dot)\s?[)\]]|\sdot\s|@|\b(?:{'|'.join(CALLED)})\b[^0-9\n]{{0,12}}[0-9]{{7}}", re.ASCII | re.IGNORECASE)
+LEAST_DIGITS, MOST_DIGITS, ALONE_DIGITS = 4, 19, 7
 
 
 @dataclass(frozen=True)
 class Settings:
-    max_tokens: int = 24
+    max_tokens: int = 32
     buckets: int = 1 << 13
     epochs: int = 8
     rate: float = 0.3
-    sentences: int = 600
+    sentences: int = 1200
     margin: int = 48
     seed: int = 3
 
@@ -119,15 +126,19 @@ def features(text: str, start: int, end: int, buckets: int) -> np.ndarray:
     return np.array([xxhash.xxh3_64_intdigest(n.encode("utf-8", "surrogatepass")) % buckets for n in names], np.int64)
 
 
-def segments(tokens: list[tuple[int, int]], text: str, s: Settings) -> list[tuple[int, int]]:
-    """Candidate segments as token ranges: they begin and end on something visible and hold a digit or a sign."""
-    out = []
-    for i, (a, _) in enumerate(tokens):
-        if text[a].isspace():
-            continue
-        for j in range(i + 1, min(len(tokens), i + s.max_tokens) + 1):
-            if not text[tokens[j - 1][1] - 1].isspace() and j - i >= 3:
-                out.append((i, j))
+def segments(tokens: list[tuple[int, int]], text: str, s: Settings) -> list[list[int]]:
+    """For each place between tokens, where candidate segments that end there begin: on something visible, with digits or a sign."""
+    words = [text[a:b] for a, b in tokens]
+    visible = [not w[0].isspace() for w in words]
+    digits = [0, *accumulate(len(w) if "0" <= w[0] <= "9" else 0 for w in words)]
+    signs = [0, *accumulate(int(w == "@" or w.lower() in ("at", "dot")) for w in words)]
+    out: list[list[int]] = [[]]
+    for j in range(1, len(tokens) + 1):
+        begins = range(max(0, j - s.max_tokens), j) if visible[j - 1] else ()
+        out.append([
+            i for i in begins
+            if visible[i] and (n := digits[j] - digits[i]) <= MOST_DIGITS and (n >= (LEAST_DIGITS if j - i > 1 else ALONE_DIGITS) or (j - i > 2 and signs[j - 1] > signs[i + 1]))
+        ])
     return out
 
 
@@ -139,23 +150,20 @@ class Field:
 
     def lattice(self, text: str) -> tuple[list[tuple[int, int]], list[tuple[int, int]], list[np.ndarray]]:
         tokens = [m.span() for m in TOKEN.finditer(text)]
-        spans = segments(tokens, text, self.s)
+        spans = [(i, j) for j, begins in enumerate(segments(tokens, text, self.s)) for i in begins]
         return tokens, spans, [features(text, tokens[i][0], tokens[j - 1][1], self.s.buckets) for i, j in spans]
 
     def decode(self, text: str) -> list[tuple[int, int, int]]:
         """Best spans of a region as (start, kind, end)."""
-        tokens, spans, found = self.lattice(text)
-        best, back = np.zeros(len(tokens) + 1), [None] * (len(tokens) + 1)
-        ending: dict[int, list[int]] = {}
-        for k, (_, j) in enumerate(spans):
-            ending.setdefault(j, []).append(k)
-        for j in range(1, len(tokens) + 1):
-            best[j] = best[j - 1]
-            for k in ending.get(j, ()):
-                scores = self.weights[found[k]].sum(0)
+        tokens = [m.span() for m in TOKEN.finditer(text)]
+        best, back = [0.0] * (len(tokens) + 1), [None] * (len(tokens) + 1)
+        for j, begins in enumerate(segments(tokens, text, self.s)):
+            best[j] = best[j - 1] if j else 0.0
+            for i in begins:
+                scores = self.weights[features(text, tokens[i][0], tokens[j - 1][1], self.s.buckets)].sum(0)
                 kind = int(scores.argmax())
-                if best[spans[k][0]] + scores[kind] > best[j]:
-                    best[j], back[j] = best[spans[k][0]] + scores[kind], (spans[k][0], kind)
+                if best[i] + scores[kind] > best[j]:
+                    best[j], back[j] = best[i] + float(scores[kind]), (i, kind)
         out, j = [], len(tokens)
         while j:
             if back[j]:
@@ -209,24 +217,28 @@ def sentence(rng: np.random.Generator) -> tuple[str, list[tuple[int, int, int]]]
     def pick(*options):
         return options[int(rng.integers(len(options)))]
 
-    octets = [str(x) for x in rng.integers(0, 256, 4)]
+    octets = [str(x) for x in rng.integers(0, pick(20, 256), 4)]
     card = checked(16)
     groups = [card[i : i + 4] for i in range(0, 16, 4)]
-    hosts = f"{word()}.{pick('com', 'org', 'net', 'example.com', 'de', 'fr')}"
+    name = pick(word(), f"{word()}.{word()}", f"{word()}{number(2)}")
+    hosts = pick("", f"{word()}.") + f"{word()}.{pick('com', 'org', 'net', 'example.com', 'de', 'fr')}"
     spoken = hosts.replace(".", pick(" dot ", " (dot) ", " [dot] "))
     hit = pick(
-        (0, f"{word()}.{number(2)}@{word()}{number(1)}.example.com"), (0, f"{word()}@{hosts}"), (0, f"{word()}{pick(' (at) ', ' [at] ', ' at ')}{spoken}"), (0, f"{word()}.{word()} [at] {hosts}"),
+        (0, f"{word()}.{number(2)}@{word()}{number(1)}.example.com"), (0, f"{word()}@{hosts}"), (0, f"{name}{pick(' (at) ', ' [at] ', ' at ')}{spoken}"), (0, f"{name}{pick(' (at) ', ' [at] ', ' at ')}{spoken}"), (0, f"{name} [at] {hosts}"),
         (1, ".".join(octets)), (1, pick(" . ", "[.]", "(.)").join(octets)), (2, card), (2, pick(" ", "-", ".", " - ").join(groups)),
+        (3, number(int(rng.integers(9, 12)))), (3, pick(" ", ".", "-").join(number(2) for _ in range(5))), (3, f"{number(4)} {number(3)} {number(4)}"),
         (3, f"+{number(1)} ({number(3)}) {number(3)}-{number(4)}"), (3, f"({number(3)}) {number(3)}-{number(4)}"), (3, f"{number(3)}-{number(3)}-{number(4)}"), (3, f"00{number(2)} {number(3)} {number(7)}"), (3, f"{number(3)}.{number(3)}.{number(4)}"),
     )
     miss = pick(
-        number(int(rng.integers(1, 8))), number(16), f"{number(1)}.{number(1)}", f"{number(1)}.{number(1)}.{number(1)}", f"20{number(2)}-{pick('01', '07', '11')}-{number(2)}", f"{number(2)}/{number(2)}/20{number(2)}", f"{number(3)},{number(3)}.{number(2)}",
-        "".join(rng.choice(list("0123456789abcdef"), 40)), f"{number(1)}-{number(1)}", f"({number(4)})", f"{number(2)}:{number(2)}", f"{number(4)} {number(5)}", f"{word()} at {word()}", f"polka dot {word()}", f"v{number(1)}.{number(2)}.{number(1)}.{number(4)}", f"{number(3)} - {number(3)}", f"1{number(2)}.9{number(2)}.{number(3)}.{number(1)}",
+        number(int(rng.integers(1, 13))), number(16), f"{number(4)} {number(4)} {number(4)}", f"{number(1)}.{number(1)}", f"{number(1)}.{number(1)}.{number(1)}", f"20{number(2)}-{pick('01', '07', '11')}-{number(2)}", f"{number(2)}/{number(2)}/20{number(2)}", f"{number(3)},{number(3)}.{number(2)}",
+        "".join(rng.choice(list("0123456789abcdef"), 40)), f"{number(1)}-{number(1)}", f"({number(4)})", f"{number(2)}:{number(2)}", f"{number(4)} {number(5)}", f"{word()} at {word()}", f"polka dot {word()}", f"{word()} at {word()} and {number(2)} dot {word()}", f"v{number(1)}.{number(2)}.{number(1)}.{number(4)}", f"{number(3)} - {number(3)}", f"1{number(2)}.9{number(2)}.{number(3)}.{number(1)}",
     )
-    lead = pick("", "call ", "tel: ", "card ", "from ", "ip ", "mail ", "of the ", "on ")
+    called = pick(*CALLED) + pick(" ", ": ", " me on ", ". ")
+    lead = called if hit[0] == 3 and (hit[1].isdigit() or rng.random() < 0.5) else pick("", "card ", "from ", "ip ", "mail ", "of the ", "on ")
+    other = pick("", "", "order ", "id ", "isbn ", "no. ", "in ", "about ")
     out, gold = " ".join(word() for _ in range(int(rng.integers(0, 4)))) + " ", []
     for kind, s in ((None, miss), hit)[:: pick(1, -1)] if rng.random() < 0.7 else ((None, miss),):
-        out += lead if kind is not None else ""
+        out += lead if kind is not None else other
         if kind is not None:
             gold.append((len(out), kind, len(out) + len(s)))
         out += s + pick(" ", ", ", ". ", "!! ", " | ") + word() + " "

@@ -1,7 +1,7 @@
 """Quality classifier: averaged vectors of hashed words, character n-grams and word pairs, with a softmax.
 
 Training runs in numpy by stochastic gradient descent over a bounded sample of labelled rows
-(max_train, the rows of least hash). Vectors are averaged before the softmax, so at scoring time the
+(at most max_train rows, those of least hash, and of these the first max_train_bytes of text). Vectors are averaged before the softmax, so at scoring time the
 model is one number a feature bucket: a fixed-size table that is broadcast whatever the corpus.
 
 Defined cases: a null or empty text has no feature and scores by the bias alone; rows with a null id
@@ -17,7 +17,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import map_arrow
@@ -36,6 +36,7 @@ class Settings:
     rate: float = 0.5
     seed: int = 11
     max_train: int = 6000
+    max_train_bytes: int = 64 << 20
 
 
 def word_features(words: list[bytes], s: Settings) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -148,14 +149,19 @@ class Scorer(dict):
         self.learn_words()
         ends = np.cumsum([len(n) for n in numbers])
         at = np.concatenate(numbers)
-        upto = lambda v: np.concatenate([[0.0], np.cumsum(v)])
-        total, size = upto(self.sums[at]), upto(self.sizes[at])
-        pair = upto(self.table[pair_buckets(self.hashes[at], self.s)] if len(at) > 1 else np.empty(0))
         starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)
-        lasts = np.maximum(ends - 1, starts)  # pairs of a text end at its last word
-        lasts = np.minimum(lasts, len(pair) - 1)
-        sums = total[ends] - total[starts] + pair[lasts] - pair[np.minimum(starts, len(pair) - 1)]
-        sizes = size[ends] - size[starts] + np.maximum(ends - starts - 1, 0)
+
+        def per_text(v: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+            """Sums of v over first to last; each depends on its own text only, whatever else is in the chunk."""
+            out, some = np.zeros(len(first)), np.flatnonzero(last > first)
+            if len(some):
+                cuts = np.stack([first[some], last[some]], 1).ravel()
+                out[some] = np.add.reduceat(np.append(v, 0.0), cuts)[::2]
+            return out
+
+        pairs = self.table[pair_buckets(self.hashes[at], self.s)] if len(at) > 1 else np.empty(0)
+        sums = per_text(self.sums[at], starts, ends) + per_text(pairs, starts, np.maximum(ends - 1, starts))
+        sizes = per_text(self.sizes[at], starts, ends) + np.maximum(ends - starts - 1, 0)
         z = self.bias + np.where(sizes > 0, sums / np.maximum(sizes, 1), 0.0)
         return 1 / (1 + np.exp(-np.clip(z, -60, 60)))
 
@@ -179,10 +185,12 @@ def held_out(key: Column, folds: int = 3, fold: int = 1) -> Column:
 
 
 def fit(docs: DataFrame, labels: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> tuple[np.ndarray, float]:  # noqa: B008
-    """Train on at most s.max_train labelled rows outside the held-out fold; a fixed bound, whatever the corpus."""
+    """Train on at most s.max_train labelled rows and s.max_train_bytes of whole texts outside the held-out fold; fixed bounds, whatever the corpus."""
     marked = labels.filter(tick(label_col).isNotNull() & tick(id_col).isNotNull() & ~held_out(tick(id_col)))
     taken = marked.groupBy(tick(id_col).alias("_id")).agg(F.max(tick(label_col)).alias("_y")).orderBy(F.xxhash64(F.lit(s.seed), "_id"), "_id").limit(s.max_train)
-    rows = docs.select(tick(id_col).alias("_id"), tick(text_col).alias("_t")).join(F.broadcast(taken), "_id").orderBy(F.xxhash64("_id"), "_id", "_t").limit(s.max_train).select("_t", "_y").collect()
+    sample = docs.select(tick(id_col).alias("_id"), tick(text_col).alias("_t")).join(F.broadcast(taken), "_id").orderBy(F.xxhash64("_id"), "_id", "_t").limit(s.max_train)
+    so_far = Window.orderBy(F.xxhash64("_id"), "_id", "_t").rowsBetween(Window.unboundedPreceding, 0)  # max_train rows
+    rows = sample.withColumn("_n", F.sum(F.coalesce(F.octet_length("_t"), F.lit(0))).over(so_far)).filter(F.col("_n") <= s.max_train_bytes).select("_t", "_y").collect()
     return train([((r["_t"] or "").encode("utf-8", "surrogatepass"), int(r["_y"] > 0)) for r in rows], s)
 
 

@@ -5,6 +5,8 @@ fraction, and the order of all fractions, cut into equal runs, gives every shard
 whole. Counts of shards differ by one at most. No source is gathered in one task: ranks come from a
 range-partitioned sort and the counts of its partitions.
 
+The hash is md5 of the seed and the id as text, so that any engine can repeat the order.
+
 Defined cases: a null source is a source of its own; a null text has no byte and counts one; rows that
 repeat are told apart by their place after the sort; no rows give no rows; extra columns pass through
 unless they bear the name of an added one.
@@ -50,7 +52,7 @@ def stratified_shards(docs: DataFrame, shards: int = 8, seed: int = 7, id_col: s
     own = [c for c in without(docs.columns, "size", "text_crc32", "shard", "slot") if c != text_col]
     light = stored(docs.select(
         *map(tick, own), (F.coalesce(F.octet_length(text), F.lit(0)).cast("long") + 1).alias("size"), F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
-        tick(source_col).alias("_source"), F.xxhash64(F.lit(seed), tick(id_col)).alias("_mix"), tick(id_col).alias("_tie"),
+        tick(source_col).alias("_source"), F.md5(F.concat_ws(":", F.lit(str(seed)), tick(id_col).cast("string")).cast("binary")).alias("_mix"), tick(id_col).alias("_tie"),
     ), "light")
     within = ranked(light, ["_source", "_mix", "_tie", "text_crc32"], "by-source", "_source")
     spread = within.withColumn("_at", (F.col("rank") + F.lit(0.5)) / F.col("_size")).drop("rank", "_size")

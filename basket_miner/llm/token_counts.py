@@ -5,7 +5,8 @@ splitter leaves it whole and the tokenizer gives one id. A pre-token of that set
 the rest is merged by the tokenizer's model, once per distinct run of characters while memory has room.
 
 Defined cases: a null or empty text has no bytes and no tokens; special strings in a text are one token
-each, as the library has it; extra columns pass through unless they bear the name of an added one.
+each, as the library has it; a tokenizer file of another kind (model, splitter or normaliser) is refused with a
+ValueError; extra columns pass through unless they bear the name of an added one.
 """
 
 from __future__ import annotations
@@ -24,6 +25,8 @@ from .common import column_bytes, tick, without
 
 #: What the splitter of the word vocabulary keeps (fixed value, from the tokenizer's file).
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: What a tokenizer file must say (fixed values): model, end of a word, splitter, normalisers.
+KIND = ("BPE", "</w>", WORD_PATTERN, ("NFC", "Replace", "Lowercase"))
 REMEMBERED = 600_000
 #: Letters whose lower case is newer than this Python's tables (fixed values).
 NEW_LOWER = {0x3A3: 0x3C3, 0xA7CB: 0x264, 0xA7DA: 0xA7DB, 0xA7DC: 0x19B}
@@ -43,6 +46,8 @@ class WholeTokenCounter(dict):
         self.tokenizer = Tokenizer.from_file(file)
         self.model = self.tokenizer.model
         spec = json.load(open(file, encoding="utf-8"))
+        if kind_of(spec) != KIND:
+            raise ValueError(f"{file} is no lower-casing word tokenizer with end-of-word merges: {kind_of(spec)}")
         self.split = regex.compile(WORD_PATTERN).findall
         self.specials = regex.compile("|".join(regex.escape(t["content"]) for t in spec["added_tokens"]))
         self.symbols = {b: c for c, b in bytes_of_symbols().items()}
@@ -88,6 +93,13 @@ class WholeTokenCounter(dict):
         return [sum(map(self.__getitem__, t.split())) if t else 0 for t in texts]
 
 
+def kind_of(spec: dict) -> tuple:
+    """Model, end of a word, splitter and normalisers of a tokenizer file."""
+    steps = lambda part, key: (spec.get(part) or {}).get(key) or []
+    split = next((x["pattern"]["Regex"] for x in steps("pre_tokenizer", "pretokenizers") if x["type"] == "Split" and "Regex" in x["pattern"]), None)
+    return spec["model"]["type"], spec["model"].get("end_of_word_suffix"), split, tuple(x["type"] for x in steps("normalizer", "normalizers"))
+
+
 def bytes_of_symbols() -> dict[str, int]:
     """The byte that each printable symbol of a byte-level vocabulary stands for."""
     plain = [*range(33, 127), *range(161, 173), *range(174, 256)]

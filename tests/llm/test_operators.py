@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from basket_miner.llm import decontaminate, jaccard_join, line_dedup, packing, passages, pii, quality_model, quality_rules, sharding, token_counts
-from basket_miner.llm.common import components, words_of
+from basket_miner.llm.common import components, hashed_words, words_of
 from basket_miner.llm.queries import QUERIES
 
 SF = "/root/testdata/sf0.001"
@@ -47,10 +47,14 @@ def test_line_dedup(spark, odd):
     for i, t in data:
         kept = [x for x, k in zip(t.split("\n"), keys(t), strict=True) if not (k and counts[k] >= 4)]
         assert (out[i]["text"], out[i]["n_lines"], out[i]["n_dropped"]) == ("\n".join(kept), 4, 4 - len(kept))
+    # rows with one id are one document in the count, rows without an id none
+    again = spark.createDataFrame([(7, "only here\nand\u00e9")] * 12 + [(i, f"common\nx{i}") for i in range(10)] + [(None, "Common\nonly here"), (None, None)], "doc_id long, text string")
+    got = sorted((str(r["doc_id"]), r["text"] or "", r["n_dropped"]) for r in line_dedup.line_dedup(again, 10).collect())
+    assert got == sorted([("7", "only here\nand\u00e9", 0)] * 12 + [(str(i), f"x{i}", 1) for i in range(10)] + [("None", "only here", 1), ("None", "", 0)])
     strange = line_dedup.line_dedup(odd, 2).collect()
     assert len(strange) == len(ROWS) and "shard" in strange[0].asDict()
     by = {r["doc_id"]: r for r in strange}
-    assert by[1]["text"] is None and by[1]["n_lines"] == 1 and by[4]["text"] == "" and by[6]["text"] == ""
+    assert by[1]["text"] is None and by[1]["n_lines"] == 1 and by[4]["text"] == ROWS[3][1] and by[6]["text"] == ""
     assert line_dedup.line_dedup(odd.limit(0)).count() == 0
 
 
@@ -154,17 +158,16 @@ def test_near_paragraphs_under_a_crowded_key(spark):
     """Every similar pair that shares a key is linked, however many unrelated contents the key holds."""
     s, rng = passages.Settings(), np.random.default_rng(12)
     many = [f"z{i}".encode() for i in range(400_000)]
-    h = passages.windows(passages.word_hashes(many), s.k)
+    h = passages.windows(hashed_words([b" ".join(many)])[0], s.k)
     level = np.zeros(len(h), np.uint64)
     for n in (1, 2, 3, 4):  # a phrase that is the least shingle in each band nearly everywhere
-        mixed = (h ^ np.uint64(n * 0xBF58476D1CE4E5B9 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0x94D049BB133111EB + 2 * n)
-        level = np.maximum(level, mixed ^ (mixed >> np.uint64(31)))
+        level = np.maximum(level, passages.ordered(h, n))
     at = int(level.argmin())
     phrase, texts = [w.decode() for w in many[at : at + s.k]], {}
     for i in range(150):
         words = [f"r{x}" for x in rng.integers(0, 10**9, 12)] + phrase + [f"r{x}" for x in rng.integers(0, 10**9, 30)]
         texts[i], texts[1000 + i] = list(words), [*words[:13], *words[13:-16], f"e{i}", *words[-15:]]
-    held = {i: passages.paragraphs([w.encode() for w in w_], s) for i, w_ in texts.items()}
+    held = {i: passages.paragraphs([" ".join(w_).encode()], s)[1:] for i, w_ in texts.items()}
     sets = {i: [set(words[p : p + s.words][j : j + s.k].__repr__() for j in range(s.words - s.k + 1)) for p in held[i][0]] for i, words in texts.items()}
     want = set()
     for i in range(150):
@@ -182,7 +185,7 @@ def similar_paragraphs(texts, s):
     sets, places = {}, {}
     for i, t in texts.items():
         words = words_of(t)
-        for p, c in zip(*(x.tolist() for x in passages.paragraphs(words, s)[:2]), strict=True):
+        for p, c in zip(*(x.tolist() for x in passages.paragraphs([t.encode()], s)[1:3]), strict=True):
             sets[c] = frozenset(tuple(words[p + j : p + j + s.k]) for j in range(s.words - s.k + 1))
             places.setdefault(c, []).append((i, p))
     lists, out = {}, []
@@ -225,8 +228,8 @@ def test_large_keys_are_dealt_by_lists(spark):
         base[:4] = [7, 8, 9, 10]  # found in all
         for j in range(3):
             one = np.append(base[: 21 - j], rng.integers(0, 2**62, j))
-            rows.append((i % 2, i * 10 + j, i * 10 + j, i * 10 + j, 0, sorted(one.tolist())))
-    rest = spark.createDataFrame(rows, "key long, content long, label long, doc long, place int, shingles array<bigint>")
+            rows.append((i % 2, i * 10 + j, i * 10 + j, i * 10 + j, 0, 0, sorted(one.tolist())))
+    rest = spark.createDataFrame(rows, "key long, content long, label long, doc long, place int, last int, shingles array<bigint>")
 
     def linked(limit):
         out = passages.dealt(rest, s, limit).groupBy("task").applyInArrow(lambda g: passages.between(g, s), "a long, b long")
@@ -266,12 +269,32 @@ def test_facing_loses_nothing():
 def test_paragraphs_do_not_depend_on_their_place():
     rng = np.random.default_rng(3)
     s = passages.Settings()
-    passage = [f"p{i}".encode() for i in rng.integers(0, 10**9, s.words + s.gap)]
+    many = lambda n: [f"q{i}" for i in rng.integers(0, 10**9, n)]
+    passage = many(s.words + s.gap)
+    alone = passages.paragraphs([" ".join(passage).encode()], s)
     for _ in range(20):
-        before, after = ([f"q{i}".encode() for i in rng.integers(0, 10**9, int(rng.integers(0, 60)))] for _ in range(2))
-        alone, placed = passages.paragraphs(passage, s), passages.paragraphs(before + passage + after, s)
-        inside = set(placed[1].tolist()) & set(alone[1].tolist())
-        assert inside
+        placed = passages.paragraphs([" ".join(many(int(rng.integers(0, 60))) + passage + many(int(rng.integers(0, 60)))).encode()], s)
+        assert set(placed[2].tolist()) & set(alone[2].tolist())
+    texts = [" ".join(many(n)).encode() if n else None for n in (0, 3, 24, 25, 26, 28, 29, 30, 60, 400, 0, 27)]
+    together, at = passages.paragraphs(texts, s), 0
+    for i, t in enumerate(texts):  # a text's paragraphs do not depend on what else is in the batch
+        own = passages.paragraphs([t], s)
+        n = len(own[0])
+        assert all(np.array_equal(x, y[at : at + n]) for x, y in zip((own[1], own[2], *own[3], own[4]), (together[1], together[2], *together[3], together[4]), strict=True))
+        assert (together[0][at : at + n] == i).all() and (n > 0) == (len(words_of(t)) >= s.words)
+        at += n
+
+
+def test_word_hashes():
+    rng = np.random.default_rng(8)
+    words = list({bytes(rng.choice(list(b"ab\xc3\xa9"), int(rng.integers(1, 30))).tolist()) for _ in range(3000)}) + [b"x" * 2000, b"x" * 2001, b"x" * 512, b"x" * 513]
+    texts = [b"", None, b" \t\n", b" ".join(words[:100]) + b"\x0b", b"\x0c".join(words[100:]), b"A b", b"a B ", words[0]]
+    h, bounds = hashed_words(texts)
+    assert [int(n) for n in np.diff(bounds)] == [len(words_of(t)) for t in texts]
+    by = {}
+    for w, x in zip((w for t in texts for w in words_of(t)), h.tolist(), strict=True):
+        assert by.setdefault(w, x) == x
+    assert len(set(by.values())) == len(by)
 
 
 def test_decontamination(spark, odd):
@@ -292,6 +315,48 @@ def test_decontamination(spark, odd):
     assert decontaminate.overlaps(odd, bench).count() == 0 and decontaminate.overlaps(df, bench.limit(0)).count() == 0 and decontaminate.overlaps(odd.limit(0), bench).count() == 0
 
 
+def test_decontamination_by_all_alignments():
+    """Every alignment of small texts and items with substitutions, by plain loops."""
+    rng, s = np.random.default_rng(17), decontaminate.Settings(hits_at_once=5)
+    items = [(i, [f"i{i}w{j % 9 if i == 3 else j}".encode() for j in range(n)]) for i, n in enumerate((40, 15, 9, 30, 7, 12, 18))]
+    block = decontaminate.Block(items, s)
+    texts = []
+    for _ in range(60):
+        words = [b"n%d" % x for x in rng.integers(0, 10**6, 10)]
+        for _ in range(int(rng.integers(1, 4))):
+            own = list(items[int(rng.integers(len(items)))][1])
+            for _ in range(int(rng.integers(0, 5))):
+                own[int(rng.integers(len(own)))] = b"sub%d" % rng.integers(1000)
+            words += own[int(rng.integers(0, 4)) :] + [b"n%d" % x for x in rng.integers(0, 10**6, int(rng.integers(0, 6)))]
+        texts.append(b" ".join(words))
+
+    def seeded(a, b):
+        """Whether a mask, or the whole of a short item, agrees somewhere on two aligned runs."""
+        same = [x == y for x, y in zip(a, b, strict=True)]
+        return any(all(same[p + o] for o in range(len(m)) if m[o] == "1") for m in s.masks for p in range(len(same) - len(m) + 1))
+
+    want = {}
+    for d, t in enumerate(texts):
+        words = t.split()
+        for i, item in items:
+            for shift in range(-len(item) + 1, len(words)):
+                low, high = max(0, -shift), min(len(item), len(words) - shift)
+                a, b = words[low + shift : high + shift], item[low:high]
+                if not (seeded(a, b) if len(item) >= 9 else a == item):
+                    continue
+                same, top = [x == y for x, y in zip(a, b, strict=True)], (0, 0, 0)
+                for p in range(len(same)):  # the best run: an equal word counts 1, another -2
+                    total = 0
+                    for q in range(p, len(same)):
+                        total += 1 if same[q] else -2
+                        top = max(top, (total, sum(same[p : q + 1]), -(q + 1 - p)))
+                if top[1] >= s.enough(len(item)) and top[1] >= s.min_identity * -top[2]:
+                    want[d, i] = max(want.get((d, i), 0), top[0])
+    got = {(r[0], r[1]): r[5] - 2 * (r[4] - r[5]) for r in block.search(texts, decontaminate.Vocabulary(block.words))}
+    assert got.keys() == want.keys() and len(want) > 40
+    assert all(got[k] <= want[k] for k in want)
+
+
 def test_quality_rules(odd):
     clean = " ".join(f"Some{i} words{i} number{i} end{i} here{i}." for i in range(20))
     judge = lambda t: quality_rules.judge(t.encode(), quality_rules.LineRules())
@@ -325,6 +390,11 @@ def test_quality_classifier(spark, odd, docs):
     many = [b"a b b c", None, b"", b"x", b"a b b c d e f"]
     plain = [1 / (1 + np.exp(-(0.1 + (table.astype(float)[f].mean() if len(f) else 0)))) for f in (quality_model.text_features(t, s) for t in many)]
     assert np.allclose(quality_model.Scorer(table, 0.1, s).score(many), plain)
+    scorer = quality_model.Scorer(table, 0.1, s)  # equal texts, equal bits, whatever stands beside them
+    alone, beside = scorer.score([many[4]])[0], scorer.score([b"q w e r t " * 50, many[4], None, many[4]])
+    assert alone == beside[1] == beside[3]
+    few = quality_model.Settings(max_train=20, max_train_bytes=1)
+    assert quality_model.fit(docs, labels, few)[1] == 0.0  # no text fits the bound
 
 
 def test_packing(spark, odd, docs, texts):
@@ -351,6 +421,16 @@ def test_packing(spark, odd, docs, texts):
         if df is docs:
             assert sum(r["length"] for r in rows) / (1024 * len(sequences)) > 0.95
     assert packing.pack(odd.limit(0)).count() == 0
+    encode, one = packing.encoder(token_counts.tokenizer_file("byte_bpe_50k.json")), " é<|endoftext|> it's 12 \n\n" * 9
+    keep, packing.LONG_TEXT = packing.LONG_TEXT, len(one) - 1
+    try:  # both encoders give the same ids
+        assert np.array_equal(encode(one), ids(one)[:-1])
+        packing.LONG_TEXT = len(one)
+        assert np.array_equal(encode(one), ids(one)[:-1])
+    finally:
+        packing.LONG_TEXT = keep
+    small = packing.pack(docs.coalesce(1), block_tokens=3000).groupBy("sequence_id").agg(F.sum("length").alias("n")).collect()
+    assert sum(r["n"] for r in small) == sum(len(ids(t)) for t in texts.values()) and max(r["n"] for r in small) <= 1024
     pieces, count = packing.assign([900, 600, 500, 40, 30, 3], 1024, 1.0, 1 / 1024)
     assert count == 3 and sum(p[2] for p in pieces) == 2073
     assert [p[:3] for p in pieces[:3]] == [(0, 0, 900), (1, 0, 600), (2, 0, 500)]
@@ -381,6 +461,8 @@ def test_token_counts(odd, texts):
     assert out[1]["n_tokens"] == 0 and out[1]["n_bytes"] == 0 and out[6]["over_limit"] and len(out) == 10
     assert token_counts.token_counts(odd.limit(0)).count() == 0
     assert len(counter.whole) > 30_000
+    with pytest.raises(ValueError, match="word tokenizer"):
+        token_counts.counter(token_counts.tokenizer_file("byte_bpe_50k.json"))
 
 
 EMAIL, IP = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+"), re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
@@ -418,9 +500,53 @@ def test_every_made_span_is_a_candidate():
     for _ in range(500):
         text, gold = pii.sentence(rng)
         tokens = [m.span() for m in pii.TOKEN.finditer(text)]
-        spans = {(tokens[i][0], tokens[j - 1][1]) for i, j in pii.segments(tokens, text, s) if j - i >= 3}
-        one = {t for t in tokens}
-        assert all((a, b) in spans or (a, b) in one for a, _, b in gold)
+        spans = {(tokens[i][0], tokens[j - 1][1]) for j, begins in enumerate(pii.segments(tokens, text, s)) for i in begins}
+        assert all((a, b) in spans for a, _, b in gold), (text, gold)
+
+
+def test_field_decodes_the_best_segmentation():
+    """The dynamic programme against all segmentations."""
+    rng = np.random.default_rng(3)
+    s = pii.Settings(max_tokens=6, buckets=64)
+    for text in ("ab 555 1234 x", "(01) 234-5678", "a at b dot c 1234", "1234567 12 345", "é 12.34.56.78"):
+        field = pii.Field(rng.normal(size=(s.buckets, len(pii.KINDS))) * 0.2, s)
+        tokens, spans, found = field.lattice(text)
+        score = {span: field.weights[f].sum(0).max() for span, f in zip(spans, found, strict=True)}
+
+        def best(j):
+            return 0.0 if not j else max([best(j - 1), *(best(i) + v for (i, k), v in score.items() if k == j)])
+
+        got = field.decode(text)
+        of = {(tokens[i][0], tokens[j - 1][1]): (i, j) for i, j in spans}
+        assert abs(sum(score[of[a, b]] for a, _, b in got) - best(len(tokens))) < 1e-9
+        assert all(x[2] <= y[0] for x, y in zip(got, got[1:], strict=False)) and spans
+
+
+#: Written by hand: what the patterns miss stands between marks, with its kind.
+BY_HAND = [
+    "Reach our front desk under {phone:(212) 555-0187} until six.", "Her office is at 40 Elm Street, tel. {phone:020 7946 0958}.", "Write to {email:jane.roe [at] example [dot] org} for the 2019 report.",
+    "My mobile: {phone:0171 555 4321}, or leave a note in room 512.", "Please call {phone:5551234567} about order 20391.", "Contact {email:bob at mail dot example dot com} before 12/05/2021.",
+    "Phone {phone:555-867-5309} and ask for the manager.", "The relay answered from {ip:10[.]0[.]14[.]7} at 09:41:22.", "Fax {phone:(030) 901-8204} is out of service since 1998.", "Send it to {email:sales (at) example (dot) net} by 5 p.m.",
+    "In 1987 about 12,500 people lived there, 3.4 per household.", "Version 4.12.7 fixed bug 20931 on 2021-03-04.", "The score was 101-98 after 48 minutes.", "We met at noon and ate 24 dot cakes.", "ISBN 9780306406157 costs 23.50 or 19.99 used.",
+    "Chapters 3 - 7 cover pages 120-188.", "Pi is 3.14159 26535 89793, as far as I know.", "Order 48213390 shipped in 3 boxes of 12 x 30 x 45 cm.", "The id is 3fa4c9e07712bd55a8e90c1f.", "From 10:30 to 11:45 the line 7 bus was late (15 min).",
+]
+
+
+def test_field_on_sentences_by_hand():
+    field = pii.Field(pii.trained(), pii.Settings())
+    n = hit = wrong = 0
+    for line in BY_HAND:
+        text, gold = "", set()
+        for part in re.split(r"(\{[a-z]+:[^}]*\})", line):
+            if part.startswith("{"):
+                kind, _, part = part[1:-1].partition(":")
+                gold.add((len(text), pii.KINDS.index(kind), len(text) + len(part)))
+            text += part
+        base = pii.base_spans(text)
+        added = set(pii.added_spans(text, base, field))
+        n, hit, wrong = n + len(gold), hit + len(gold & added), wrong + len(added - gold)
+    print(n, hit, wrong)
+    assert hit >= 0.7 * n and wrong <= 0.2 * n, (n, hit, wrong)
 
 
 def test_sharding(odd, docs, texts):
@@ -436,11 +562,18 @@ def test_sharding(odd, docs, texts):
         assert max(per.values()) - min(per.get(s, 0) for s in range(4)) <= 2
     assert all(r["size"] == len(texts[r["doc_id"]].encode()) + 1 and r["text_crc32"] == zlib.crc32(texts[r["doc_id"]].encode()) for r in rows)
     # the law, by a plain version: fractions of seeded ranks within sources, cut evenly
-    assert sorted((r["doc_id"], r["shard"], r["slot"]) for r in sharding.stratified_shards(docs, 4).collect()) == sorted((r["doc_id"], r["shard"], r["slot"]) for r in rows)
+    light = [(r["source"], hashlib.md5(f"7:{r['doc_id']}".encode()).hexdigest(), r["doc_id"], r["text_crc32"]) for r in rows]
+    spread = []
+    for source in {x[0] for x in light}:
+        own = sorted(x for x in light if x[0] == source)
+        spread += [((i + 0.5) / len(own), *x[1:]) for i, x in enumerate(own)]
+    want = {x[2]: (i * 4 // len(spread), i) for i, x in enumerate(sorted(spread))}
+    first = {s: min(i for q, i in want.values() if q == s) for s in range(4)}
+    assert {r["doc_id"]: (r["shard"], r["slot"]) for r in rows} == {d: (s, i - first[s]) for d, (s, i) in want.items()}
     assert sharding.stratified_shards(odd.limit(0)).count() == 0
 
 
-@pytest.mark.parametrize("name", ["op1_line_dedup", "op4_ngram_jaccard_join", "op5_quality_rules"])
+@pytest.mark.parametrize("name", ["op1_line_dedup", "op4_ngram_jaccard_join", "op5_quality_rules", "op10_sharding"])
 def test_query_against_sql(spark, duck, name):
     from basket_miner.llm.oracles import ORACLES
 
