@@ -12,10 +12,13 @@ from pyspark.sql import functions as F
 
 from ..functions.columns import bucket_of, k_subsets, pair_bucket, tail_after
 from ..shipping import map_arrow
+from .candidates import checked
 
 MAX_BUCKETS = 1 << 26
 #: Counters a slice; pairs hashed at once; most counters that a task keeps as an array.
 SLICE, PAIRS_AT_ONCE, DENSE_BUCKETS = 1 << 16, 1 << 22, 1 << 24
+#: Bytes that a sent count may have.
+WIDTHS = (1, 2, 4, 8)
 
 
 def next_power(n: int) -> int:
@@ -40,8 +43,8 @@ def bucket_table(baskets: DataFrame, n_items: int, m: int, k: int = 2, kind: str
     task, for m beyond what a task's hash map holds; else counts are combined before the exchange.
     """
     if only_items is not None:
-        kept = F.broadcast(only_items.agg(F.collect_set("item_rank").alias("_kept")))
-        baskets = baskets.crossJoin(kept).withColumn("items", F.array_intersect("items", "_kept"))
+        known = checked(only_items.select(F.col("item_rank").alias("item")).distinct())
+        baskets = baskets.select("basket_id", F.explode("items").alias("item")).join(known, "item", "left_semi").groupBy("basket_id").agg(F.array_sort(F.collect_list("item")).alias("items"))
     if dense and k == 2 and kind == "positional":
         return dense_pairs(baskets, n_items, m)
     if k == 2:
@@ -71,18 +74,23 @@ def pair_ids(values: np.ndarray, sizes: np.ndarray, n_items: int, m: int) -> Ite
 
 
 def dense_first_pass(baskets: DataFrame, n_items: int, m: int, s: int) -> DataFrame:
-    """(kind, key, hits) of one scan: kind 0 items, kind 1 buckets with s hits or more, kind 2 sums (key 0: live, 1: all hits).
+    """(kind, key, hits) of one scan: kind 0 items and kind 1 buckets with s hits or more; kind 2 sums (key 0: hits of
+    live buckets, 1: all hits, 2: baskets, 3: items in baskets).
 
-    A task keeps m counters and sends them by slices, as pairs where few are set; slices are added up
-    where they meet, so what arrives in a task is bounded by tasks times slice.
+    A task keeps m counters and sends the ones that are set, by slices, in two bytes a place and as few a count
+    as its largest needs. A slice's parts are added up one after another as they arrive, so the memory of the
+    task that adds is one slice, however many tasks send; there are 256 slices or more for many counters.
     """
+    step = slice_of(m)
+
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        items, pairs = np.zeros(n_items, np.int64), np.zeros(m, np.int64)
+        items, pairs, sums = np.zeros(n_items, np.int64), np.zeros(m, np.int64), np.zeros(4, np.int64)
         held, n = [], 0
         for batch in batches:
             lists = batch.column(0)
             values, sizes = np.asarray(lists.flatten()).astype(np.int64), np.asarray(lists.value_lengths()).astype(np.int64)
             items += np.bincount(values, minlength=n_items)
+            sums[2:] += len(sizes), len(values)
             for ids in pair_ids(values, sizes, n_items, m):
                 held.append(ids)
                 n += len(ids)
@@ -91,29 +99,36 @@ def dense_first_pass(baskets: DataFrame, n_items: int, m: int, s: int) -> DataFr
                     held, n = [], 0
         if held:
             pairs += np.bincount(np.concatenate(held), minlength=m)
-        for kind, counts in ((0, items), (1, pairs)):
-            for part in range(0, len(counts), SLICE):
-                c = counts[part : part + SLICE]
+        for kind, counts in ((0, items), (1, pairs), (2, sums)):
+            for part in range(0, len(counts), step):
+                c = counts[part : part + step]
                 on = np.flatnonzero(c)
                 if len(on):
-                    yield pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int64()), pa.array([on.astype("<u4").tobytes()], pa.binary()), pa.array([c[on].astype("<i8").tobytes()], pa.binary())], names=["kind", "part", "at", "n"])
-
-    def add_up(group: pa.Table) -> pa.Table:
-        kind, part = group.column("kind")[0].as_py(), group.column("part")[0].as_py()
-        total = np.zeros(SLICE, np.int64)
-        for at, n in zip(group.column("at"), group.column("n"), strict=True):
-            total[np.frombuffer(at.as_buffer(), "<u4")] += np.frombuffer(n.as_buffer(), "<i8")
-        keep = np.flatnonzero(total >= (s if kind else 1))
+                    wide = next(w for w in WIDTHS if c.max() < 1 << 8 * w)
+                    yield pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([part], pa.int64()), pa.array([wide], pa.int32()), pa.array([on.astype("<u2").tobytes()], pa.binary()), pa.array([c[on].astype(f"<u{wide}").tobytes()], pa.binary())], names=["kind", "part", "wide", "at", "n"])
+
+    def add_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(step, np.int64)
+        for batch in batches:
+            kind, part = batch.column("kind")[0].as_py(), batch.column("part")[0].as_py()
+            for wide, at, n in zip(batch.column("wide").to_pylist(), batch.column("at"), batch.column("n"), strict=True):
+                total[np.frombuffer(at.as_buffer(), "<u2")] += np.frombuffer(n.as_buffer(), f"<u{wide}")
+        keep = np.flatnonzero(total >= (s if kind < 2 else 1))
         kinds, keys, hits = np.full(len(keep), kind), keep + part, total[keep]
-        if kind:
+        if kind == 1:
             kinds, keys, hits = np.append(kinds, [2, 2]), np.append(keys, [0, 1]), np.append(hits, [hits.sum(), total.sum()])
-        return pa.table([pa.array(kinds, pa.int32()), pa.array(keys, pa.int64()), pa.array(hits, pa.int64())], names=["kind", "key", "hits"])
+        yield pa.RecordBatch.from_arrays([pa.array(kinds, pa.int32()), pa.array(keys, pa.int64()), pa.array(hits, pa.int64())], names=["kind", "key", "hits"])
 
-    sent = map_arrow(baskets.select("items"), count, "kind int, part long, at binary, n binary")
+    sent = map_arrow(baskets.select("items"), count, "kind int, part long, wide int, at binary, n binary")
     found = sent.groupBy("kind", "part").applyInArrow(add_up, "kind int, key long, hits long")
     return found.groupBy("kind", "key").agg(F.sum("hits").alias("hits"))
 
 
+def slice_of(m: int) -> int:
+    """Counters a slice."""
+    return max(1 << 12, min(SLICE, m >> 8))
+
+
 def fused_first_pass(baskets: DataFrame, n_items: int, m: int, kind: str = "positional") -> DataFrame:
     """(kind, key, hits) of one scan: item counts (kind 0) and pair buckets (kind 1) in one aggregation."""
     spread = first_items(baskets)

@@ -11,6 +11,7 @@ from collections import Counter
 from collections.abc import Iterator
 from itertools import groupby
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,6 +22,10 @@ from .candidates import checked
 
 #: A trie of at most this many candidates is broadcast; beyond, candidates stay distributed.
 BROADCAST_CANDIDATES = 2_000_000
+#: Candidates that each basket is held against one by one.
+TINY_CANDIDATES = 20_000
+#: Items of pair candidates that a square table numbers (four bytes a pair); items of a basket in one square.
+SQUARE_ITEMS, SQUARE_BASKET, SQUARES_AT_ONCE = 4096, 1024, 1 << 22
 
 
 def restricted(baskets: DataFrame, candidates: DataFrame) -> DataFrame:
@@ -54,7 +59,9 @@ def relational_division(baskets: DataFrame, candidates: DataFrame, k: int) -> Da
 
 
 def containment_join(baskets: DataFrame, candidates: DataFrame, k: int) -> DataFrame:
-    """Each basket against each candidate: for tiny candidate sets, and as a check of the others."""
+    """Each basket against each candidate: for tiny candidate sets (counted first), and as a check of the others."""
+    if candidates.limit(TINY_CANDIDATES + 1).count() > TINY_CANDIDATES:
+        raise ValueError(f"more than {TINY_CANDIDATES} candidates: use another strategy")
     return baskets.join(F.broadcast(candidates.select("itemset")), contains_all("items", "itemset")).select("basket_id", "itemset")
 
 
@@ -187,3 +194,131 @@ def probe_and_trim(baskets: DataFrame, candidates: list[tuple[int, ...]], k: int
             )
 
     return map_arrow(baskets.select("basket_id", "items"), run, f"basket_id {kind}, hits array<array<int>>, items array<int>, grown array<bigint>")
+
+
+# --- the summed probe: supports and the next database in one pass ----------------------------
+
+#: Keys of a task's sums beside those of candidates: baskets and items of the next database.
+LEFT_BASKETS, LEFT_ITEMS = -1, -2
+
+
+class Pairs:
+    """Pair candidates as a square table of numbers; baskets of one size are probed and trimmed together."""
+
+    def __init__(self, candidates: list[tuple[int, ...]], n_items: int) -> None:
+        items = np.unique(np.array(candidates, np.int64))
+        self.index = np.full(n_items, -1, np.int32)
+        self.index[items] = np.arange(len(items))
+        self.number = np.full((len(items), len(items)), -1, np.int32)
+        c = self.index[np.array(candidates, np.int64)]
+        self.number[c[:, 0], c[:, 1]] = np.arange(len(c))
+
+    def pass_over(self, values: np.ndarray, sizes: np.ndarray, counts: np.ndarray, trim: bool, coverage: bool) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Adds to counts; yields (rows, items, which stay) of baskets of one size: two hits an item, with coverage inside a triangle of hits."""
+        known = self.index[values]
+        row = np.repeat(np.arange(len(sizes)), sizes)[known >= 0]
+        values, known = values[known >= 0], known[known >= 0]
+        sizes = np.bincount(row, minlength=len(sizes))
+        starts = np.cumsum(sizes) - sizes
+        for n in np.unique(sizes[sizes > 1]).tolist():
+            i, j = np.triu_indices(n, 1)
+            rows = np.flatnonzero(sizes == n)
+            for part in np.array_split(rows, max(1, len(rows) * n * n // SQUARES_AT_ONCE)):
+                at = starts[part][:, None] + np.arange(n)
+                own = known[at]
+                found = self.number[own[:, i], own[:, j]]
+                hit = found >= 0
+                counts += np.bincount(found[hit], minlength=len(counts))
+                if not trim or n < 3:
+                    continue
+                some = hit.sum(1) > 2  # three items in two hits each need three hits
+                square = np.zeros((int(some.sum()), n, n), bool)
+                square[:, i, j] = hit[some]
+                square |= square.transpose(0, 2, 1)
+                stay = square.sum(2) > 1
+                if coverage:
+                    square &= stay[:, :, None] & stay[:, None, :]
+                    wide = square.astype(np.float32)
+                    stay = (square & (wide @ wide > 0)).any(2)
+                enough = stay.sum(1) > 2
+                yield part[some][enough], values[at[some][enough]], stay[enough]
+
+
+def summed_probe(baskets: DataFrame, candidates: list[tuple[int, ...]], k: int, n_items: int, trim: bool = True, coverage: bool = False, next_buckets: tuple[int, int] | None = None, keep_small: bool = False, square: bool = True) -> DataFrame:
+    """(basket_id, items, grown, key, n): baskets of the next database, and, without basket_id, each task's sums:
+    hits of candidates by their place in the sorted list, and under negative keys what is left.
+
+    Only baskets with more than k items are left, unless keep_small. Pairs of few items go through a square
+    table, where no sets are to be grown; everything else through the trie.
+    """
+    candidates = sorted(candidates)
+    few = square and k == 2 and next_buckets is None and not keep_small and len({x for c in candidates for x in c}) <= SQUARE_ITEMS
+    sent = baskets.sparkSession.sparkContext.broadcast(candidates)  # counted by the caller
+    kind = baskets.schema["basket_id"].dataType.simpleString()
+    int_list, long_list = pa.list_(pa.int32()), pa.list_(pa.int64())
+
+    def packed(ids, items, grown) -> pa.RecordBatch:
+        none = pa.nulls(len(ids), long_list)
+        return pa.RecordBatch.from_arrays([ids, items, grown, none, none], names=["basket_id", "items", "grown", "key", "n"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts, left = np.zeros(len(candidates), np.int64), np.zeros(2, np.int64)
+        pairs = Pairs(sent.value, n_items) if few else None
+        trie, place = None, {}
+        id_type = None
+        for batch in batches:
+            id_type, lists = batch.schema.field(0).type, batch.column(1)
+            sizes = np.asarray(lists.value_lengths()).astype(np.int64)
+            rest = np.arange(len(sizes))
+            if few and len(sizes):
+                values, small = np.asarray(lists.flatten()).astype(np.int64), sizes <= SQUARE_BASKET
+                rest = np.flatnonzero(~small)
+                for rows, items, stay in pairs.pass_over(values[np.repeat(small, sizes)], np.where(small, sizes, 0), counts, trim, coverage):
+                    if len(rows):
+                        n = stay.sum(1)
+                        left += len(rows), n.sum()
+                        ends = pa.array(np.concatenate([[0], np.cumsum(n)]), pa.int32())
+                        yield packed(batch.column(0).take(pa.array(rows)), pa.ListArray.from_arrays(ends, pa.array(items[stay], pa.int32())), pa.nulls(len(rows), long_list))
+            if not len(rest):
+                continue
+            if trie is None:
+                trie, place = Trie(sent.value, k), {c: i for i, c in enumerate(sent.value)}
+            at, kept, grown = [], [], []
+            for row, basket in zip(rest.tolist(), lists.take(pa.array(rest)).to_pylist(), strict=True):
+                h = trie.hits(basket)
+                for c in h:
+                    counts[place[c]] += 1
+                items, buckets = occurrence_trim(h, k) if trim and (keep_small or len(h) > k) else [], []
+                if coverage and len(items) > k:
+                    sets = covered(h, items, k)
+                    items = sorted({x for c in sets for x in c})
+                    if next_buckets:
+                        base, m = next_buckets
+                        for c in sets:
+                            b = 0
+                            for x in c:
+                                b = (b * base + x) % m
+                            buckets.append(b)
+                elif coverage:
+                    items = []
+                if trim and (keep_small or len(items) > k):
+                    at.append(row)
+                    kept.append(items)
+                    grown.append(buckets)
+            left += len(at), sum(map(len, kept))
+            if at:
+                yield packed(batch.column(0).take(pa.array(at, pa.int64())), pa.array(kept, int_list), pa.array(grown, long_list))
+        if id_type is not None:
+            on = np.flatnonzero(counts)
+            key, n = [*on.tolist(), LEFT_BASKETS, LEFT_ITEMS], [*counts[on].tolist(), *left.tolist()]
+            yield pa.RecordBatch.from_arrays([pa.nulls(1, id_type), pa.nulls(1, int_list), pa.nulls(1, long_list), pa.array([key], long_list), pa.array([n], long_list)], names=["basket_id", "items", "grown", "key", "n"])
+
+    return map_arrow(baskets.select("basket_id", "items"), run, f"basket_id {kind}, items array<int>, grown array<bigint>, key array<bigint>, n array<bigint>")
+
+
+def sums_of(found: DataFrame, candidates: list[tuple[int, ...]], s: int) -> tuple[list[tuple[tuple[int, ...], int]], int, int]:
+    """Frequent candidates with their supports, and the baskets and items that are left; at most a row a candidate arrives."""
+    sums = found.filter("key is not null").select(F.explode(F.arrays_zip("key", "n")).alias("x")).groupBy("x.key").agg(F.sum("x.n").alias("n")).filter((F.col("n") >= s) | (F.col("key") < 0))
+    by = {r["key"]: r["n"] for r in sums.collect()}
+    order = sorted(candidates)
+    return [(order[i], n) for i, n in sorted(by.items()) if i >= 0], by.get(LEFT_BASKETS, 0), by.get(LEFT_ITEMS, 0)

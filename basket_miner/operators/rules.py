@@ -9,13 +9,14 @@ from ..functions.columns import drop_one, k_subsets
 from .candidates import checked
 
 
-def association_rules(levels: DataFrame, n_baskets: int, min_confidence: str = "0", consequent_size: int | None = None, max_size: int = 12) -> DataFrame:
+def association_rules(levels: DataFrame, n_baskets: int, min_confidence: str = "0", consequent_size: int | None = None) -> DataFrame:
     """(antecedent, consequent, n_both, n_ante, n_cons, confidence, lift, leverage) with confidence at least min_confidence.
 
     Both sides are disjoint, not empty, and together frequent. Every side of a frequent set is frequent
-    itself, so supports are found by equi joins on levels.
+    itself, so supports are found by equi joins on levels. Consequents have any size, or that given.
     """
-    sizes = range(1, max_size) if consequent_size is None else [consequent_size]
+    largest = levels.agg(F.max("k").alias("k")).first()["k"] or 0
+    sizes = range(1, max(2, largest)) if consequent_size is None else [consequent_size]
     subsets = F.flatten(F.array(*(F.when(F.col("k") > j, k_subsets("itemset", j)).otherwise(F.array().cast("array<array<int>>")) for j in sizes)))
     parts = levels.filter("k > 1").select(F.col("support").alias("n_both"), "itemset", F.explode(subsets).alias("consequent")).withColumn("antecedent", F.array_except("itemset", "consequent"))
     side = lambda name, n: levels.select(F.col("itemset").alias(name), F.col("support").alias(n))

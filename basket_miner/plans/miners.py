@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections import Counter
 from collections.abc import Callable
 from dataclasses import dataclass, field
 from itertools import groupby
@@ -28,7 +29,8 @@ class Options:
     """Choices of a run. phase_threshold: the main phase lasts while so many buckets are live; inf goes
     straight to the tail, 1 stays as long as any bucket is live. max_bucket_level: the last level with a
     bucket table (None: no limit; 2: the pairs' table only). coverage_test: candidate or bucket.
-    reduction: full, weak, keep_small (trim, but discard no basket) or none. tail: scan or tid."""
+    reduction: full, weak, keep_small (trim, but discard no basket), discard_only (drop baskets, but trim no item)
+    or none. tail: scan or tid. square: pairs of few items are counted by a square table, not the trie."""
 
     m: int | None = None
     divide: int = 1
@@ -37,6 +39,7 @@ class Options:
     max_bucket_level: int | None = 2
     coverage_test: str = "candidate"
     subset_prune: bool = True
+    square: bool = True
     counting: str = "trie"  # trie, or a strategy of counting.STRATEGIES with trimming by expressions
     max_k: int | None = None
     reduction: str = "full"
@@ -85,18 +88,24 @@ class MiningResult:
         return L.frame(self.levels.sparkSession, self.passes)
 
 
-#: Sets of a level, and pairs of its items, that the driver handles itself; a count is made first, and
-#: what is larger stays distributed.
-DRIVER_SETS, DRIVER_PAIRS, DRIVER_BUCKETS = 200_000, 20_000_000, 1_000_000
+#: Sets of a level, joined pairs of them, and live buckets that the driver handles itself; sets and buckets are
+#: counted first, joins are reckoned from the sizes of prefixes, and what is larger stays distributed.
+DRIVER_SETS, DRIVER_JOINS, DRIVER_BUCKETS = 200_000, 2_000_000, 1_000_000
+
+
+def few_rows(df: DataFrame, n: int) -> list | None:
+    """The rows, if there are at most n; else None."""
+    rows = df.limit(n + 1).coalesce(1).collect()
+    return rows if len(rows) <= n else None
 
 
 class Level:
     """A level's sets: (itemset, support) or (itemset) as a DataFrame, and as sorted tuples if they are few."""
 
     def __init__(self, df: DataFrame) -> None:
-        rows = df.limit(DRIVER_SETS + 1).collect()
+        rows = few_rows(df, DRIVER_SETS)
         self.rows = self.sets = None
-        if len(rows) <= DRIVER_SETS:
+        if rows is not None:
             self.rows, self.n, self._spark, self._schema = [tuple(r) for r in rows], len(rows), df.sparkSession, df.schema
             self.sets, self._df = sorted(tuple(r["itemset"]) for r in rows), None
         else:
@@ -104,12 +113,22 @@ class Level:
             self.n = self._df.count()
 
     @classmethod
-    def of(cls, sets: list[tuple[int, ...]], spark) -> Level:
-        """Candidates made on the driver."""
+    def of(cls, sets: list[tuple[int, ...]], spark, supports: list[int] | None = None) -> Level:
+        """Candidates, or frequent sets with supports, made on the driver."""
         level = cls.__new__(cls)
-        level.sets, level.rows, level.n, level._spark, level._schema, level._df = sets, [(list(x),) for x in sets], len(sets), spark, "itemset array<int>", None
+        level.sets, level.n, level._spark, level._df = sets, len(sets), spark, None
+        level.rows = [(list(x),) for x in sets] if supports is None else [(list(x), n) for x, n in zip(sets, supports, strict=True)]
+        level._schema = "itemset array<int>" + ("" if supports is None else ", support long")
         return level
 
+    def joins(self) -> int:
+        """Pairs of sets with all but the last item in common: candidates before any filter."""
+        return sum(n * (n - 1) // 2 for n in Counter(x[:-1] for x in self.sets).values())
+
+    @property
+    def spark(self):
+        return self._spark if self._df is None else self._df.sparkSession
+
     @property
     def df(self) -> DataFrame:
         if self._df is None:
@@ -119,7 +138,7 @@ class Level:
 
 def _candidates(previous: Level, k: int, live: DataFrame | None, live_ids: np.ndarray | None, n_items: int, m: int, prune: bool, kind: str) -> Level:
     """The next candidates: on the driver if the level is small there, else by joins."""
-    near = previous.sets is not None and (k > 2 or previous.n * (previous.n - 1) // 2 <= DRIVER_PAIRS) and (live is None or (live_ids is not None and kind == "positional"))
+    near = previous.sets is not None and previous.joins() <= DRIVER_JOINS and (live is None or (live_ids is not None and kind == "positional"))
     if not near:
         return Level(C.generate(previous.df.select("itemset"), k, live, n_items, m, prune, kind))
     if k == 2:
@@ -131,7 +150,7 @@ def _candidates(previous: Level, k: int, live: DataFrame | None, live_ids: np.nd
             on[live_ids] = True
             keep = on[(x % m * n_items + y) % m]
             x, y = x[keep], y[keep]
-        return Level.of(list(zip(x.tolist(), y.tolist(), strict=True)), previous.df.sparkSession)
+        return Level.of(list(zip(x.tolist(), y.tolist(), strict=True)), previous.spark)
     known, alive, out = set(previous.sets), None if live is None else set(live_ids.tolist()), []
     for prefix, group in groupby(previous.sets, key=lambda c: c[:-1]):
         last = [c[-1] for c in group]
@@ -147,12 +166,24 @@ def _candidates(previous: Level, k: int, live: DataFrame | None, live_ids: np.nd
                     if h not in alive:
                         continue
                 out.append(c)
-    return Level.of(out, previous.df.sparkSession)
+    return Level.of(out, previous.spark)
 
 
 def _ids(live: DataFrame, n_live: int) -> np.ndarray | None:
     """Live buckets as an array, if they are few."""
-    return np.array([r["bucket"] for r in live.collect()], np.int64) if n_live <= DRIVER_BUCKETS else None
+    rows = few_rows(live, DRIVER_BUCKETS) if n_live <= DRIVER_BUCKETS else None
+    return None if rows is None else np.array([r["bucket"] for r in rows], np.int64)
+
+
+def _summed(data: DataFrame, cand: Level, k: int, s: int, o: Options, coverage: bool, next_m: int | None, n_items: int, keep: bool = True) -> tuple[Level, DataFrame | None, dict]:
+    """(frequent sets, next database, its sizes) by the summed probe; keep False: nothing but supports is made."""
+    full, trim = coverage and o.reduction == "full", keep and o.reduction not in ("none", "discard_only")
+    sets = cand.sets if cand.sets is not None else S.collected(cand.df)
+    found = S.summed_probe(data, sets, k, n_items, trim, full and trim, (n_items, next_m) if next_m and full and trim else None, o.reduction == "keep_small", o.square)
+    found = materialize(found, o.mode) if trim else found
+    rows, n_baskets, n_left = S.sums_of(found, sets, s)
+    size = {"n_baskets": n_baskets, "n_bytes": 8 * n_baskets + 4 * n_left, "avg_items": n_left / n_baskets if n_baskets else None}
+    return Level.of([x for x, _ in rows], data.sparkSession, [n for _, n in rows]), found.filter("key is null").select("basket_id", "items", "grown") if trim else None, size
 
 
 def _union(frequent: list[Level], like: DataFrame) -> DataFrame:
@@ -190,16 +221,25 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     o = Options(**{**o.__dict__, "m": m})
     dense = o.first_pass == "dense" and o.bucket_kind == "positional" and max(m, b.n_items) <= B.DENSE_BUCKETS
     first = materialize(B.dense_first_pass(b.data, b.n_items, m, s) if dense else B.fused_first_pass(b.data, b.n_items, m, o.bucket_kind), o.mode)
-    f1 = Level(first.filter((F.col("kind") == 0) & (F.col("hits") >= s)).select(F.array(F.col("key").cast("int")).alias("itemset"), F.col("hits").alias("support")))
-    n_freq = f1.n
+    small = few_rows(first, DRIVER_BUCKETS) if dense else None  # frequent items, live buckets and sums only
     table = first.filter("kind = 1").select(F.col("key").alias("bucket"), "hits")
-    stat, d1 = L.bucket_stats(table, s).first(), L.sizes(b.data)
-    sums = {r["key"]: r["hits"] for r in first.filter("kind = 2").collect()} if dense else {0: stat["live_hits"], 1: stat["all_hits"]}
+    live = B.live_buckets(table, s)
+    if small is not None:
+        sums = {r["key"]: r["hits"] for r in small if r["kind"] == 2}
+        items = sorted((r["key"], r["hits"]) for r in small if r["kind"] == 0)
+        f1 = Level.of([(x,) for x, _ in items], b.data.sparkSession, [n for _, n in items])
+        ids = np.array([r["key"] for r in small if r["kind"] == 1], np.int64)
+        n_live, n_left = len(ids), sums.get(3, 0)
+        d1 = {"n_baskets": sums.get(2, 0), "n_bytes": 8 * sums.get(2, 0) + 4 * n_left, "avg_items": n_left / sums[2] if sums.get(2) else None}
+    else:
+        f1 = Level(first.filter((F.col("kind") == 0) & (F.col("hits") >= s)).select(F.array(F.col("key").cast("int")).alias("itemset"), F.col("hits").alias("support")))
+        stat, d1 = L.bucket_stats(table, s).first(), L.sizes(b.data)
+        sums = {r["key"]: r["hits"] for r in first.filter("kind = 2").collect()} if dense else {0: stat["live_hits"], 1: stat["all_hits"]}
+        n_live, ids = stat["n_live"], _ids(live, stat["n_live"])
+    n_freq = f1.n
     passes = [L.Pass(o.run, name, 1, n_freq, b.n_items, n_baskets=d1["n_baskets"], n_bytes=d1["n_bytes"], avg_items=d1["avg_items"], seconds=time.time() - started)]
-    n_first, frequent, reduced, data, k = n_freq, [f1], {1: b.data, 2: b.data}, b.data, 2
-    live, n_live, tail = B.live_buckets(table, s), stat["n_live"], False
-    ids = _ids(live, n_live)
-    alpha = sums[0] / sums[1] if sums.get(1) else 0.0
+    n_first, frequent, reduced, data, k, tail = n_freq, [f1], {1: b.data, 2: b.data}, b.data, 2, False
+    alpha = sums.get(0, 0) / sums[1] if sums.get(1) else 0.0
     table_m, now = m, d1
     while n_freq and (o.max_k is None or k <= o.max_k):
         started = time.time()
@@ -210,26 +250,34 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
             break
         more = not tail and not (o.max_bucket_level and k + 1 > o.max_bucket_level)
         next_m = B.choose_buckets(max(n_first, k + 1), k + 1, o.divide) if more else None
-        hits, nxt = _hits(data, cand, k, Options(**{**o.__dict__, "m": table_m}), not tail, live, next_m, b.n_items)
-        fk = Level(S.supports(hits, s))
+        here = now
+        if _summable(o, cand, not tail, live, next_m):
+            hits = None
+            fk, nxt, now = _summed(data, cand, k, s, o, not tail, next_m, b.n_items)
+        else:
+            hits, nxt = _hits(data, cand, k, Options(**{**o.__dict__, "m": table_m}), not tail, live, next_m, b.n_items)
+            fk, now = Level(S.supports(hits, s)), None
         n_freq = fk.n
         frequent.append(fk)
-        passes.append(L.Pass(o.run, name, k, n_freq, n_cand, n_live if live is not None else None, alpha if k == 2 else None, now["n_baskets"], now["n_bytes"], now["avg_items"], seconds=time.time() - started))
+        passes.append(L.Pass(o.run, name, k, n_freq, n_cand, n_live if live is not None else None, alpha if k == 2 else None, here["n_baskets"], here["n_bytes"], here["avg_items"]))
         if o.reduction == "none":
-            after = data
+            after, now = data, here
+        elif o.reduction == "discard_only":
+            after, now = materialize(data.join(_worth_keeping(data, cand, k), "basket_id", "left_semi"), o.mode), None
         elif o.reduction == "keep_small":
             trimmed = nxt.select("basket_id", F.col("items").alias("_t"))
-            after = materialize(data.join(trimmed, "basket_id", "left").select("basket_id", F.coalesce("_t", F.array().cast("array<int>")).alias("items")), o.mode)
+            after, now = materialize(data.join(trimmed, "basket_id", "left").select("basket_id", F.coalesce("_t", F.array().cast("array<int>")).alias("items")), o.mode), None
         else:
-            after = T.drop_small(nxt, k).select("basket_id", "items", "grown")
+            after = nxt if hits is None else T.drop_small(nxt, k).select("basket_id", "items", "grown")
             after = after if o.counting == "trie" else materialize(after, o.mode)  # the narrow probe is stored already
-        now = L.sizes(after)
+        now = now or L.sizes(after)
         passes[-1].seconds = time.time() - started
         if more and o.reduction == "full":
             counted = materialize(after.select(F.explode("grown").alias("bucket")).groupBy("bucket").agg(F.count("*").alias("hits")), o.mode)
             live, table_m = B.live_buckets(counted, s), next_m
-            n_live = L.bucket_stats(counted, s).first()["n_live"]
+            n_live = live.count()
             ids = _ids(live, n_live)
+            passes[-1].seconds = time.time() - started
         else:
             live = ids = None
         data = after.select("basket_id", "items")
@@ -242,6 +290,18 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     return MiningResult(_union(frequent, b.data), passes, reduced, b)
 
 
+def _summable(o: Options, cand: Level, coverage: bool, live, next_m: int | None) -> bool:
+    """Whether a pass can go through the summed probe: hits by basket are not asked for, and the tests are its own."""
+    by_bucket = coverage and o.reduction == "full" and o.coverage_test == "bucket" and live is not None
+    return o.counting == "trie" and o.tail == "scan" and not by_bucket and not (next_m and o.bucket_kind != "positional") and cand.n <= S.BROADCAST_CANDIDATES
+
+
+def _worth_keeping(data: DataFrame, cand: Level, k: int) -> DataFrame:
+    """(basket_id) of baskets with k + 1 hits or more, without which they hold no larger set; items stay as they are."""
+    sets = cand.sets if cand.sets is not None else S.collected(cand.df)
+    return S.probe_and_trim(data, sets, k, trim=False).filter(F.size("hits") > k).select("basket_id")
+
+
 def _level_wise(b: Baskets, s: int, o: Options, name: str, stop: Callable[[int, int], bool] | None = None) -> tuple[MiningResult, DataFrame | None, int]:
     """Level-wise passes until nothing is left, or until stop(k, entries) with the entries a carried state
     would have; then the hits of the last pass are that state."""
@@ -257,8 +317,12 @@ def _level_wise(b: Baskets, s: int, o: Options, name: str, stop: Callable[[int,
         n_cand = cand.n
         if not n_cand:
             break
-        hits, _ = _hits(b.data, cand, k, Options(counting=o.counting, reduction="none", mode=o.mode), False, None, None, b.n_items)
-        fk = Level(S.supports(hits, s))
+        if stop is None and _summable(o, cand, False, None, None):
+            hits = None
+            fk = _summed(b.data, cand, k, s, o, False, None, b.n_items, keep=False)[0]
+        else:
+            hits, _ = _hits(b.data, cand, k, Options(counting=o.counting, reduction="none", mode=o.mode), False, None, None, b.n_items)
+            fk = Level(S.supports(hits, s))
         n_freq = fk.n
         frequent.append(fk)
         passes.append(L.Pass(o.run, name, k, n_freq, n_cand, **size, seconds=time.time() - started))
@@ -270,7 +334,8 @@ def _level_wise(b: Baskets, s: int, o: Options, name: str, stop: Callable[[int,
 
 
 def level_wise(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  # noqa: B008
-    """Baseline: join, prune and count over the whole database in every pass."""
+    """Baseline: join, prune and count over the whole database in every pass; candidates in a trie, unless square is
+    asked for (Options(square=True) is the default of all methods: set it False for the structure as published)."""
     return _level_wise(b, s, o, "level_wise")[0]
 
 

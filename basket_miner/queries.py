@@ -352,7 +352,7 @@ add("support_sweep_counts_b2", supports, "\nunion all ".join(f"select * from ({Q
 
 def rule_rows(view: str, support: str, confidence: str, consequent: int | None, spark: SparkSession, sf_dir: str) -> DataFrame:
     r = W.mined(spark, sf_dir, view, support)
-    found = R.association_rules(r.levels, r.baskets.n_baskets, confidence, consequent, 5)
+    found = R.association_rules(r.levels, r.baskets.n_baskets, confidence, consequent)
     return _named_rules(r.baskets, found).select("antecedent", "consequent", "n_both", "n_ante", "n_cons")
 
 
