@@ -107,15 +107,15 @@ def collected(candidates: DataFrame) -> list[tuple[int, ...]]:
 # --- the narrow probe ------------------------------------------------------------------------
 
 class Trie:
-    """Candidates as nested dictionaries; a leaf is the candidate itself."""
+    """Candidates as nested dictionaries; a leaf is the candidate itself, or its place in the list."""
 
-    def __init__(self, candidates: list[tuple[int, ...]], k: int) -> None:
+    def __init__(self, candidates: list[tuple[int, ...]], k: int, places: bool = False) -> None:
         self.k, self.root, self.items = k, {}, set()
-        for c in candidates:
+        for i, c in enumerate(candidates):
             node = self.root
             for x in c[:-1]:
                 node = node.setdefault(x, {})
-            node[c[-1]] = c
+            node[c[-1]] = i if places else c
             self.items.update(c)
 
     def hits(self, basket: list[int]) -> list[tuple[int, ...]]:
@@ -264,7 +264,7 @@ def summed_probe(baskets: DataFrame, candidates: list[tuple[int, ...]], k: int,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts, left = np.zeros(len(candidates), np.int64), np.zeros(2, np.int64)
         pairs = Pairs(sent.value, n_items) if few else None
-        trie, place = None, {}
+        trie = None
         id_type = None
         for batch in batches:
             id_type, lists = batch.schema.field(0).type, batch.column(1)
@@ -282,13 +282,15 @@ def summed_probe(baskets: DataFrame, candidates: list[tuple[int, ...]], k: int,
             if not len(rest):
                 continue
             if trie is None:
-                trie, place = Trie(sent.value, k), {c: i for i, c in enumerate(sent.value)}
-            at, kept, grown = [], [], []
+                trie = Trie(sent.value, k, places=True)
+            at, kept, grown, met = [], [], [], []
             for row, basket in zip(rest.tolist(), lists.take(pa.array(rest)).to_pylist(), strict=True):
                 h = trie.hits(basket)
-                for c in h:
-                    counts[place[c]] += 1
-                items, buckets = occurrence_trim(h, k) if trim and (keep_small or len(h) > k) else [], []
+                met += h
+                if not trim or not (len(h) > k or (keep_small and h)):
+                    continue
+                h = [sent.value[i] for i in h]
+                items, buckets = occurrence_trim(h, k), []
                 if coverage and len(items) > k:
                     sets = covered(h, items, k)
                     items = sorted({x for c in sets for x in c})
@@ -301,10 +303,11 @@ def summed_probe(baskets: DataFrame, candidates: list[tuple[int, ...]], k: int,
                             buckets.append(b)
                 elif coverage:
                     items = []
-                if trim and (keep_small or len(items) > k):
+                if keep_small or len(items) > k:
                     at.append(row)
                     kept.append(items)
                     grown.append(buckets)
+            counts += np.bincount(met, minlength=len(counts)) if met else 0
             left += len(at), sum(map(len, kept))
             if at:
                 yield packed(batch.column(0).take(pa.array(at, pa.int64())), pa.array(kept, int_list), pa.array(grown, long_list))

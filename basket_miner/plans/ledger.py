@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import asdict, dataclass
 from math import comb
 
@@ -73,6 +74,25 @@ def shrinkage(ledger: DataFrame) -> DataFrame:
     return ledger.select("run", "method", "k", "n_baskets", F.log10("n_baskets").alias("log_baskets"), F.lag("n_baskets").over(order).alias("before"), F.sum("seconds").over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("seconds_so_far"))
 
 
+def time_ratios(passes: list[Pass], base: str = "level_wise") -> list[tuple[str, str, float]]:
+    """(run, method, seconds of the method by seconds of the base method in the same run)."""
+    total: dict[tuple[str, str], float] = {}
+    for p in passes:
+        total[p.run, p.method] = total.get((p.run, p.method), 0.0) + p.seconds
+    return [(run, method, seconds / total[run, base]) for (run, method), seconds in sorted(total.items()) if total.get((run, base))]
+
+
+def spark_costs(spark: SparkSession, job: Callable[[], object]) -> dict[str, int]:
+    """What Spark spent on job: stages, tasks, bytes read, shuffled and spilled, CPU nanoseconds; from the session's own store."""
+    store = spark.sparkContext._jsc.sc().statusStore()
+    stages = lambda: {s.stageId(): s for s in spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None))}
+    before = set(stages())
+    job()
+    new = [s for i, s in stages().items() if i not in before and s.status().toString() == "COMPLETE"]
+    take = {"tasks": "numCompleteTasks", "input_bytes": "inputBytes", "shuffle_write_bytes": "shuffleWriteBytes", "shuffle_read_bytes": "shuffleReadBytes", "spilled_bytes": "diskBytesSpilled", "cpu_ns": "executorCpuTime"}
+    return {"stages": len(new)} | {name: sum(getattr(s, call)() for s in new) for name, call in take.items()}
+
+
 def slope(points: list[tuple[float, float]]) -> tuple[float, float]:
     """Least-squares line through (size, seconds): slope and intercept."""
     n = len(points)

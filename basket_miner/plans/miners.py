@@ -9,6 +9,7 @@ from dataclasses import dataclass, field
 from itertools import groupby
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -91,6 +92,8 @@ class MiningResult:
 #: Sets of a level, joined pairs of them, and live buckets that the driver handles itself; sets and buckets are
 #: counted first, joins are reckoned from the sizes of prefixes, and what is larger stays distributed.
 DRIVER_SETS, DRIVER_JOINS, DRIVER_BUCKETS = 200_000, 2_000_000, 1_000_000
+#: Items in all baskets of a reduced database that the driver finishes by itself: fewer than a pass costs to start.
+DRIVER_ITEMS = 300_000
 
 
 def few_rows(df: DataFrame, n: int) -> list | None:
@@ -220,15 +223,18 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     m = B.choose_buckets(b.n_items, 2, o.divide, o.m)
     o = Options(**{**o.__dict__, "m": m})
     dense = o.first_pass == "dense" and o.bucket_kind == "positional" and max(m, b.n_items) <= B.DENSE_BUCKETS
-    first = materialize(B.dense_first_pass(b.data, b.n_items, m, s) if dense else B.fused_first_pass(b.data, b.n_items, m, o.bucket_kind), o.mode)
+    first = B.dense_first_pass(b.data, b.n_items, m, s) if dense else B.fused_first_pass(b.data, b.n_items, m, o.bucket_kind)
     small = few_rows(first, DRIVER_BUCKETS) if dense else None  # frequent items, live buckets and sums only
-    table = first.filter("kind = 1").select(F.col("key").alias("bucket"), "hits")
-    live = B.live_buckets(table, s)
+    if small is None:
+        first = materialize(first, o.mode)
+        table = first.filter("kind = 1").select(F.col("key").alias("bucket"), "hits")
+        live = B.live_buckets(table, s)
     if small is not None:
         sums = {r["key"]: r["hits"] for r in small if r["kind"] == 2}
         items = sorted((r["key"], r["hits"]) for r in small if r["kind"] == 0)
         f1 = Level.of([(x,) for x, _ in items], b.data.sparkSession, [n for _, n in items])
         ids = np.array([r["key"] for r in small if r["kind"] == 1], np.int64)
+        live = b.data.sparkSession.createDataFrame(pa.table({"bucket": ids}))
         n_live, n_left = len(ids), sums.get(3, 0)
         d1 = {"n_baskets": sums.get(2, 0), "n_bytes": 8 * sums.get(2, 0) + 4 * n_left, "avg_items": n_left / sums[2] if sums.get(2) else None}
     else:
@@ -248,6 +254,8 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
         n_cand = cand.n
         if not n_cand:
             break
+        if tail and k > 2 and o.counting == "trie" and o.tail == "scan" and o.reduction in ("full", "weak") and cand.sets is not None and 0 < now["n_baskets"] * (now["avg_items"] or 0) <= DRIVER_ITEMS:
+            return _rest_at_driver(b, s, o, frequent, passes, data, cand, k, name, reduced, started)
         more = not tail and not (o.max_bucket_level and k + 1 > o.max_bucket_level)
         next_m = B.choose_buckets(max(n_first, k + 1), k + 1, o.divide) if more else None
         here = now
@@ -290,6 +298,31 @@ def bucket_miner(b: Baskets, s: int, o: Options = Options()) -> MiningResult:  #
     return MiningResult(_union(frequent, b.data), passes, reduced, b)
 
 
+def _rest_at_driver(b: Baskets, s: int, o: Options, frequent: list[Level], passes: list[L.Pass], data: DataFrame, cand: Level, k: int, name: str, reduced: dict, started: float) -> MiningResult:
+    """The tail on a database that a count has shown to be small: the same passes without starting a job for each."""
+    spark, schema = data.sparkSession, data.schema
+    rows = [(r["basket_id"], r["items"]) for r in data.collect()]  # at most DRIVER_ITEMS items
+    while True:
+        trie, met, left = S.Trie(cand.sets, k), Counter(), []
+        for basket, items in rows:
+            hits = trie.hits(items)
+            met.update(hits)
+            if len(hits) > k and len(stay := S.occurrence_trim(hits, k)) > k:
+                left.append((basket, stay))
+        found = sorted((x, n) for x, n in met.items() if n >= s)
+        frequent.append(Level.of([x for x, _ in found], spark, [n for _, n in found]))
+        n_items = sum(len(items) for _, items in rows)
+        passes.append(L.Pass(o.run, name, k, len(found), cand.n, n_baskets=len(rows), n_bytes=8 * len(rows) + 4 * n_items, avg_items=n_items / len(rows) if rows else None, seconds=time.time() - started))
+        rows, k, started = left, k + 1, time.time()
+        reduced[k] = spark.createDataFrame(rows, schema)
+        if not found or len(rows) < s or (o.max_k is not None and k > o.max_k):
+            break
+        cand = _candidates(frequent[-1], k, None, None, b.n_items, 1, True, "positional")
+        if not cand.n:  # candidates of so few items stay on the driver
+            break
+    return MiningResult(_union(frequent, b.data), passes, reduced, b)
+
+
 def _summable(o: Options, cand: Level, coverage: bool, live, next_m: int | None) -> bool:
     """Whether a pass can go through the summed probe: hits by basket are not asked for, and the tests are its own."""
     by_bucket = coverage and o.reduction == "full" and o.coverage_test == "bucket" and live is not None

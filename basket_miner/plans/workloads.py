@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from ..operators import baskets as A
 from ..operators import buckets as B
 from ..operators import candidates as C
+from ..sources import synth
 from . import ledger as L
 from .miners import METHODS, Baskets, MiningResult, Options
 
@@ -60,14 +61,22 @@ VIEWS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "b14": lambda s, d: A.pairs(table(s, d, "events"), "user_id", F.concat_ws("@", "event_type", F.hour("ts").cast("string"))),
 }
 
+#: Views and runs of the running session; another session's are dropped, as its files may be gone.
 _BASKETS: dict[tuple, Baskets] = {}
 _RUNS: dict[tuple, MiningResult] = {}
 
 
+def _own(known: dict, spark: SparkSession) -> dict:
+    """known, without entries of other applications."""
+    for key in [k for k in known if k[0] != spark.sparkContext.applicationId]:
+        del known[key]
+    return known
+
+
 def baskets(spark: SparkSession, sf_dir: str, view: str) -> Baskets:
     """The encoded view; kept for the session, as queries share views."""
     key = (spark.sparkContext.applicationId, sf_dir, view)
-    if key not in _BASKETS:
+    if key not in _own(_BASKETS, spark):
         _BASKETS[key] = Baskets.of(VIEWS[view](spark, sf_dir))
     return _BASKETS[key]
 
@@ -75,7 +84,7 @@ def baskets(spark: SparkSession, sf_dir: str, view: str) -> Baskets:
 def mined(spark: SparkSession, sf_dir: str, view: str, support: str, method: str = "bucket", **opts) -> MiningResult:
     """A run on a view; kept for the session."""
     key = (spark.sparkContext.applicationId, sf_dir, view, support, method, tuple(sorted(opts.items())))
-    if key not in _RUNS:
+    if key not in _own(_RUNS, spark):
         b = baskets(spark, sf_dir, view)
         _RUNS[key] = METHODS[method](b, b.support(support), Options(**opts))
     return _RUNS[key]
@@ -121,6 +130,33 @@ def cases(b: Baskets, s: int, o: Options = Options()) -> list[tuple[str, int, in
     return out
 
 
+def synthetic(spark: SparkSession, n_baskets: int, avg_basket: float, avg_pattern: float, n_items: int = 1000) -> Baskets:
+    """Encoded synthetic baskets of the published kind."""
+    made = synth.generate(spark, synth.SynthSpec(n_baskets=n_baskets, avg_basket=avg_basket, avg_pattern=avg_pattern, n_items=n_items))
+    return Baskets.of(made.select("basket_id", F.explode("items").alias("item")))
+
+
+def synthetic_ladder(spark: SparkSession, n_baskets: int, sizes: tuple[int, ...] = (1000, 2500, 5000, 7500, 10_000), kinds: tuple = ((5, 2), (10, 4), (20, 6)), support: str = "0.0075", m: int = 1 << 19) -> list[tuple]:
+    """(kind, items, baskets, frequent items, frequent sets, C2, seconds) with ever more items, by the main miner."""
+    out = []
+    for t, i in kinds:
+        for n in sizes:
+            b = synthetic(spark, n_baskets, t, i, n)
+            ps = METHODS["bucket"](b, b.support(support), Options(m=m)).passes
+            out.append((f"T{t}.I{i}", n, b.n_baskets, ps[0].n_freq, sum(p.n_freq for p in ps), ps[1].n_cand if len(ps) > 1 else 0, sum(p.seconds for p in ps)))
+    return out
+
+
+def synthetic_scale_up(spark: SparkSession, sizes: tuple[int, ...], avg_basket: float = 10, avg_pattern: float = 4, support: str = "0.0075", m: int = 1 << 19) -> tuple[list[tuple[int, int, float]], float, float]:
+    """(baskets, frequent sets, seconds) with ever more baskets, and the slope and intercept of seconds by baskets."""
+    points = []
+    for n in sizes:
+        b = synthetic(spark, n, avg_basket, avg_pattern)
+        ps = METHODS["bucket"](b, b.support(support), Options(m=m)).passes
+        points.append((b.n_baskets, sum(p.n_freq for p in ps), sum(p.seconds for p in ps)))
+    return points, *L.slope([(x, y) for x, _, y in points])
+
+
 def phase_sweep(b: Baskets, s: int, thresholds: list[float], o: Options = Options()) -> list[tuple]:  # noqa: B008
     """(threshold, passes with a bucket filter, seconds)."""
     out = []

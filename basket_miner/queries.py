@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from collections.abc import Callable
 from functools import partial
 
@@ -17,6 +17,7 @@ from .operators import candidates as C
 from .operators import counting as S
 from .operators import rules as R
 from .operators import trimming as T
+from .operators.storage import shared_folder
 from .plans import ledger as L
 from .plans import workloads as W
 from .plans.miners import INFINITE, Baskets
@@ -221,10 +222,16 @@ for view, support, k in (("b6", SUPPORT["b6"], 4), ("b2", "0.003", 3), ("b7", SU
 VARIANTS = {
     "no_main_phase": {"phase_threshold": INFINITE}, "always_bucket": {"phase_threshold": 1, "max_bucket_level": None}, "bucket_coverage": {"coverage_test": "bucket", "max_bucket_level": None},
     "tid_tail": {"tail": "tid"}, "weak_only": {"reduction": "weak"}, "no_reduction": {"reduction": "none"}, "trim_only": {"reduction": "keep_small"}, "no_prune": {"subset_prune": False},
-    "few_buckets": {"m": 64}, "mixed_hash": {"bucket_kind": "mixed"}, "native": {"counting": "subset_probe"},
+    "few_buckets": {"m": 64}, "mixed_hash": {"bucket_kind": "mixed"}, "native": {"counting": "subset_probe", "first_pass": "native"}, "discard_only": {"reduction": "discard_only"},
+    "trie_only": {"square": False},
 }
 for name, opts in VARIANTS.items():
     add(f"miner_{name}_b6", partial(every_level, "b6", SUPPORT["b6"], "bucket", opts), Q.all_levels("b6", SUPPORT["b6"], 4))
+    add(f"miner_{name}_b2", partial(every_level, "b2", "0.003", "bucket", {"m": BUCKETS["b2"]} | opts), Q.all_levels("b2", "0.003", 3))
+#: The main miner with tables for triples and above, and all baselines, on the widest view that is mined to the end.
+add("miner_always_bucket_b7", partial(every_level, "b7", SUPPORT["b7"], "bucket", {"m": BUCKETS["b7"], "max_bucket_level": None}), Q.all_levels("b7", SUPPORT["b7"], 6))
+for method in ("level_wise", "tid", "switch_over"):
+    add(f"miner_{method}_b7", partial(every_level, "b7", SUPPORT["b7"], method, {}), Q.all_levels("b7", SUPPORT["b7"], 6))
 for method in ("level_wise", "tid", "switch_over", "naive", "pattern_growth"):
     add(f"miner_{method}_b6", partial(every_level, "b6", SUPPORT["b6"], method, {}), Q.all_levels("b6", SUPPORT["b6"], 4))
 
@@ -280,6 +287,41 @@ occ as (select b, r from (select b, r1 as r from hits union all select b, r2 fro
 select (select n from t) as n_baskets, count(*) as n_items from occ""")
 
 
+LAST = 4  # databases D[1] to D[4]
+
+
+def pass_databases(view: str, support: str, case: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Baskets and items of the database of each pass, with small baskets discarded (A) or kept (B)."""
+    r = W.mined(spark, sf_dir, view, support, "bucket", m=BUCKETS[view], reduction="full" if case == "A" else "keep_small")
+    out = None
+    for k in range(1, LAST + 1):
+        one = r.reduced[k].agg(F.lit(k).alias("k"), F.count("*").alias("n_baskets"), F.coalesce(F.sum(F.size("items")), F.lit(0)).cast("long").alias("n_items"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def pass_databases_sql(view: str, support: str, case: str) -> str:
+    m = BUCKETS[view]
+    q = Q.levels(view, support, LAST - 1) + f",\n{Q.buckets(m)},\nlive as (select bucket from h where hits >= (select s from t)),\nc2 as materialized (select x.r1, y.r1 as r2 from f1 x join f1 y on x.r1 < y.r1 where (x.r1 * (select items from t) + y.r1) % {m} in (select bucket from live))"
+    if case == "A":
+        q += Q.reduced(view, support, m)[len(Q.pairs(view, support, m)):]
+    else:
+        q += ",\nhits as materialized (select x.b, x.r as r1, y.r as r2 from e x join e y on x.b = y.b and x.r < y.r where (x.r, y.r) in (select r1, r2 from c2)),\nd3 as materialized (select b, r from (select b, r1 as r from hits union all select b, r2 from hits) group by b, r having count(*) >= 2)"
+    for k in range(3, LAST):
+        own = " ".join(f"join d{k} x{j} on x{j}.b = x1.b and x{j}.r > x{j - 1}.r" for j in range(2, k + 1))
+        names = ", ".join(f"x{j}.r as r{j}" for j in range(1, k + 1))
+        q += f",\n{Q.candidate_ctes(k)},\nh{k} as materialized (select * from (select x1.b, {names} from d{k} x1 {own}) where ({Q.cols(k)}) in (select {Q.cols(k)} from ck{k})),\no{k} as (select b, r from (select b, unnest([{Q.cols(k)}]) as r from h{k}) group by b, r having count(*) >= {k}),\n"
+        q += f"d{k + 1} as materialized (select b, r from o{k}" + (f" where b in (select b from o{k} group by b having count(*) > {k})" if case == "A" else "") + ")"
+    rows_of = lambda k: "e" if k < 3 else f"d{k}"
+    baskets = lambda k: f"count(distinct b) from {rows_of(k)}" if case == "A" or k < 3 else "n from t"
+    return q + "\n" + "\nunion all ".join(f"select {k} as k, (select {baskets(k)}) as n_baskets, (select count(*) from {rows_of(k)}) as n_items" for k in range(1, LAST + 1))
+
+
+for view, support in (("b2", "0.003"), ("b7", SUPPORT["b7"])):
+    for case in ("A", "B"):
+        add(f"pass_databases_{case.lower()}_{view}", partial(pass_databases, view, support, case), pass_databases_sql(view, support, case))
+
+
 def trim_example(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The six-item basket with five candidate pairs: occurrence and coverage trims."""
     names = "ABCDEF"
@@ -305,7 +347,7 @@ add("table2_sweep_b1", sweep, Q.sweep("b1", SUPPORT["b1"], SWEEP))
 
 
 def passes(view: str, support: str, m: int, spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = [p for method, opts in (("bucket", {"m": m}), ("level_wise", {})) for p in W.mined(spark, sf_dir, view, support, method, **opts).passes if p.k > 1]
+    out = [p for method, opts in (("bucket", {"m": m}), ("level_wise", {}), ("tid", {}), ("switch_over", {})) for p in W.mined(spark, sf_dir, view, support, method, **opts).passes if p.k > 1]
     return L.frame(spark, out).select("method", "k", "n_freq", "n_cand")
 
 
@@ -315,7 +357,7 @@ def passes_sql(view: str, support: str, m: int, k: int) -> str:
     for j in range(2, k + 1):
         q += f",\n{Q.candidate_ctes(j)}"
     parts = []
-    for method in ("bucket", "level_wise"):
+    for method in METHODS:
         for j in range(2, k + 1):
             source = "c2" if method == "bucket" and j == 2 else f"ck{j}"
             parts.append(f"select '{method}' as method, {j} as k, (select count(*) from f{j}) as n_freq, (select count(*) from {source}) as n_cand where (select count(*) from {source}) > 0")
@@ -539,10 +581,15 @@ add("stratified_word_support", labelled_items, f"select quality, w as item, coun
 
 # --- streams ---------------------------------------------------------------------------------
 
+def stream_folder(spark: SparkSession) -> str:
+    """A new folder for a stream's state and tables, where driver and executors see it."""
+    return f"{shared_folder(spark)}/streams/{uuid.uuid4().hex}"
+
+
 def daily_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """User-day baskets of a stream, of windows that the watermark has closed."""
-    name = f"daily_{abs(hash(sf_dir)) % 10**8}"
-    got = E.run_to_table(E.tumbling_baskets(E.event_stream(spark, sf_dir)), name, tempfile.mkdtemp())
+    folder = stream_folder(spark)
+    got = E.run_to_files(E.tumbling_baskets(E.event_stream(spark, sf_dir)), f"{folder}/table", f"{folder}/checkpoint")
     return got.select("user_id", F.date_format("start", "yyyy-MM-dd").alias("day"), F.array_join("items", "|").alias("items"))
 
 
@@ -552,7 +599,7 @@ add("stream_daily_baskets", daily_stream, f"select user_id, cast(cast(ts as date
 
 def pair_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pair counts of closed windows, merged batch by batch into a table."""
-    folder = tempfile.mkdtemp()
+    folder = stream_folder(spark)
     counters = E.PairCounters(f"{folder}/counts", 1)
     E.each_batch(E.tumbling_baskets(E.event_stream(spark, sf_dir)), counters, f"{folder}/checkpoint")
     return counters.counts(spark)
@@ -563,10 +610,39 @@ add("stream_pair_counts", pair_stream, f"with v as (select distinct user_id, cas
 
 # --- synthetic data --------------------------------------------------------------------------
 
+def synthetic_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Numbers of buckets on 100,000 synthetic baskets of ten items, at 0.75 %: the published setting."""
+    b = W.synthetic(spark, 100_000, 10, 4)
+    data = [r[:9] for r in W.bucket_sweep(b, b.support("0.0075"), [524_288, 262_144, 131_072, 65_536, 32_768])]
+    return rows(spark, data, "m int, n_f1 long, n_live long, n_c2 long, n_f2 long, live_hits long, all_hits long, d3_baskets long, d3_bytes long")
+
+
+def synthetic_ladder(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Frequent items and sets with 1,000 to 10,000 items, on baskets of three kinds; a tenth of the published baskets (bench-sized runs call the workload)."""
+    return rows(spark, [r[:6] for r in W.synthetic_ladder(spark, 10_000)], "kind string, n_items int, n_baskets long, n_f1 long, n_sets long, n_c2 long")
+
+
+def synthetic_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Baskets and frequent sets as baskets grow."""
+    return rows(spark, [r[:2] for r in W.synthetic_scale_up(spark, (10_000, 20_000, 40_000))[0]], "n_baskets long, n_sets long")
+
+
+def costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What Spark spends on each method, on one view."""
+    b = W.baskets(spark, sf_dir, "b2")
+    data = [(m, *L.spark_costs(spark, lambda m=m: W.METHODS[m](b, b.support("0.003"), W.Options())).values()) for m in METHODS]
+    return rows(spark, data, "method string, stages long, tasks long, input_bytes long, shuffle_write_bytes long, shuffle_read_bytes long, spilled_bytes long, cpu_ns long")
+
+
+for query in (synthetic_sweep, synthetic_ladder, synthetic_growth):
+    add(query.__name__, query)
+add("spark_costs_b2", costs)
+
+
 def synth_shape(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for t, i in ((5, 2), (10, 4), (15, 4), (20, 4), (20, 6)):
-        spec = synth.SynthSpec(n_baskets=2000, avg_basket=t, avg_pattern=i)
+        spec = synth.SynthSpec(n_baskets=100_000, avg_basket=t, avg_pattern=i)
         one = synth.generate(spark, spec).agg(F.lit(spec.name).alias("name"), F.count("*").alias("n_baskets"), F.avg("n_items").alias("avg_items"), F.sum(F.col("n_items") * (F.col("n_items") - 1) / 2).cast("long").alias("n_pairs"))
         out = one if out is None else out.unionByName(one)
     return out

@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+from ..plans.miners import Baskets, mine
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -55,6 +60,43 @@ def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "app
     return stream.sparkSession.table(name)
 
 
+def run_to_files(stream: DataFrame, folder: str, checkpoint: str) -> DataFrame:
+    """Run over all that is there now, into Parquet files of a shared folder, and return them."""
+    stream.writeStream.format("parquet").option("path", folder).outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(folder)
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came behind the watermark, over the batches whose progress the query still has."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
+def crossings(baskets: DataFrame, s: int) -> DataFrame:
+    """(a, b, n): a pair's running count in the batch in which it reaches s, once a pair; its state is a count and a mark."""
+    def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n, told = state.get if state.exists else (0, False)
+        n += sum(map(len, parts))
+        if n >= s and not told:
+            told = True
+            yield pd.DataFrame({"a": [key[0]], "b": [key[1]], "n": [n]})
+        state.update((n, told))
+
+    return pair_rows(baskets).groupBy("a", "b").applyInPandasWithState(step, "a string, b string, n long", "n long, told boolean", "update", GroupStateTimeout.NoTimeout)
+
+
+class Remine:
+    """Baskets of all batches in a folder, mined anew after each; a batch that runs again replaces itself."""
+
+    def __init__(self, folder: str, min_support: int | str, method: str = "bucket", **opts) -> None:
+        self.folder, self.min_support, self.method, self.opts, self.result = folder, min_support, method, opts, None
+
+    def __call__(self, baskets: DataFrame, batch: int) -> None:
+        spark = baskets.sparkSession
+        baskets.select(F.concat_ws("-", F.col("user_id").cast("string"), F.col("start").cast("string")).alias("basket_id"), F.explode("items").alias("item")).write.mode("overwrite").parquet(f"{self.folder}/batch={batch}")
+        held = spark.read.schema("basket_id string, item string, batch int").parquet(self.folder).select("basket_id", "item").distinct()
+        self.result = mine(Baskets.of(held), self.min_support, self.method, **self.opts)
+
+
 def each_batch(stream: DataFrame, f: Callable[[DataFrame, int], None], checkpoint: str) -> None:
     """Run f on each micro-batch of what is there now: re-mining, merged counters, alerts."""
     stream.writeStream.foreachBatch(f).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()

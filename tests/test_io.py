@@ -76,3 +76,26 @@ def test_entry(spark):
     assert entry.entry(spark).count() == 25 + 300 + 1049 + 27
     assert set(Q.ORACLES) <= set(Q.QUERIES) and len(Q.ORACLES) >= 60
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_alerts_and_mining_of_streams(spark, tmp_path):
+    from basket_miner.streaming import events as E
+
+    sf = "/root/testdata/sf0.001"
+    folder = f"file://{tmp_path}"
+    baskets = lambda: E.tumbling_baskets(E.event_stream(spark, sf))
+    remine = E.Remine(f"{folder}/mined", 2)
+    E.each_batch(baskets(), remine, f"{folder}/c1")
+    counters = E.PairCounters(f"{folder}/counts", 100)
+    E.each_batch(baskets(), counters, f"{folder}/c2")
+    want = {(r["a"], r["b"]): r["n"] for r in counters.counts(spark).collect()}
+    got = {tuple(r["itemset"].split("|")): r["support"] for r in remine.result.decoded().filter("k = 2").collect()}
+    assert got == {k: n for k, n in want.items() if n >= 2} and want
+    met = []
+    # each pair is told once, with the count of the batch in which it reached the limit
+    query = E.crossings(E.event_stream(spark, sf).select(E.F.array(E.F.lit("x"), E.F.col("event_type")).alias("items")), 50)
+    running = query.writeStream.outputMode("update").foreachBatch(lambda df, i: met.extend(tuple(r) for r in df.collect())).option("checkpointLocation", f"{folder}/c3").trigger(availableNow=True).start()
+    running.awaitTermination()
+    counts = {("x", r["event_type"]): r["count"] for r in spark.read.parquet(f"{sf}/events.parquet").groupBy("event_type").count().collect()}
+    assert sorted((a, b) for a, b, _ in met) == sorted(k for k, n in counts.items() if n >= 50) and met
+    assert E.late_rows(running) == 0

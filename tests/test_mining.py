@@ -96,7 +96,7 @@ def test_bucket_numbers():
 
 OPTIONS = [
     {}, {"m": 1}, {"m": 7}, {"m": 64, "max_bucket_level": None}, {"coverage_test": "bucket", "max_bucket_level": None}, {"phase_threshold": INFINITE}, {"phase_threshold": 3, "max_bucket_level": 3},
-    {"subset_prune": False}, {"reduction": "weak"}, {"reduction": "none"}, {"reduction": "keep_small"}, {"tail": "tid"}, {"bucket_kind": "mixed", "max_bucket_level": None}, {"counting": "subset_probe"}, {"counting": "relational_division", "m": 7},
+    {"subset_prune": False}, {"reduction": "weak"}, {"reduction": "none"}, {"reduction": "keep_small"}, {"reduction": "discard_only"}, {"square": False}, {"first_pass": "native", "counting": "subset_probe"}, {"tail": "tid"}, {"bucket_kind": "mixed", "max_bucket_level": None}, {"counting": "subset_probe"}, {"counting": "relational_division", "m": 7},
 ]
 
 
@@ -126,6 +126,58 @@ def test_all_miners_agree_with_brute_force(spark, seed):
                 assert sum(set(x["itemset"]) <= t for t in rows.values()) == x["support"]
 
 
+def test_distributed_paths_agree(spark, monkeypatch):
+    """The same results where nothing may be done on the driver, and where the tail is."""
+    from basket_miner.plans import miners
+
+    data = random_data(3)
+    b, truth = Baskets.of(long_of(spark, data)), brute(data, 5)
+    monkeypatch.setattr(miners, "DRIVER_ITEMS", 0)
+    assert found(mine(b, 5)) == truth
+    for name in ("DRIVER_SETS", "DRIVER_JOINS", "DRIVER_BUCKETS"):
+        monkeypatch.setattr(miners, name, 1)
+    for method in ("bucket", "level_wise", "tid", "switch_over"):
+        assert found(mine(b, 5, method)) == truth, method
+
+
+def test_square_and_trie_probes_agree(spark):
+    rng = np.random.default_rng(5)
+    rows = [(i, sorted(rng.choice(30, int(rng.integers(0, 14)), replace=False).tolist())) for i in range(400)]
+    df = spark.createDataFrame(rows, "basket_id int, items array<int>").repartition(3)
+    cand = [(i, j) for i in range(30) for j in range(i + 1, 30) if rng.random() < 0.4]
+    for coverage in (False, True):
+        got = []
+        for square in (True, False):
+            out = S.summed_probe(df, cand, 2, 30, True, coverage, square=square)
+            got.append((S.sums_of(out, cand, 3), sorted((r["basket_id"], tuple(r["items"])) for r in out.filter("key is null").collect())))
+        assert got[0] == got[1] and got[0][1]
+    # next buckets: a table above a task's slice, added up from several tasks
+    table = {r["key"]: r["hits"] for r in B.dense_first_pass(df, 30, 1 << 14, 2).filter("kind = 1").collect()}
+    assert table == {r["bucket"]: r["hits"] for r in B.bucket_table(df, 30, 1 << 14).filter("hits >= 2").collect()}
+    some = spark.createDataFrame([(i,) for i in range(0, 30, 3)], "item_rank int")
+    want = {}
+    for _, items in rows:
+        own = [x for x in items if x % 3 == 0]
+        for i, x in enumerate(own):
+            for y in own[i + 1 :]:
+                want[(x * 30 + y) % 64] = want.get((x * 30 + y) % 64, 0) + 1
+    assert {r["bucket"]: r["hits"] for r in B.bucket_table(df, 30, 64, only_items=some).collect()} == want
+
+
+def test_rules_of_any_size(spark):
+    big = tuple(range(13))
+    levels = spark.createDataFrame([(k, list(c), 5) for k in range(1, 14) for c in combinations(big, k) if k in (1, 12, 13) or c == big[:k]], "k int, itemset array<int>, support long")
+    top = R.association_rules(levels, 10, "0", 12).filter(F.size("consequent") == 12)
+    assert top.count() == 13 and {r["lift"] for r in top.collect()} == {2.0} and {r["leverage"] for r in top.collect()} == {0.25}
+
+
+def test_costs_and_ratios(spark, tiny):
+    cost = L.spark_costs(spark, lambda: mine(tiny, 2, "level_wise"))
+    assert cost["stages"] > 0 and cost["tasks"] >= cost["stages"] and cost["cpu_ns"] > 0
+    ps = [L.Pass("r", "bucket", 1, seconds=1.0), L.Pass("r", "bucket", 2, seconds=2.0), L.Pass("r", "level_wise", 1, seconds=6.0)]
+    assert L.time_ratios(ps) == [("r", "bucket", 0.5), ("r", "level_wise", 1.0)]
+
+
 def test_strategies_agree(tiny):
     cand = C.join_candidates(C.frequent_items(tiny.data, 2), 2)
     want = sorted((r[0], tuple(r[1])) for r in S.matches(tiny.data, cand, 2, "containment_join").collect())
