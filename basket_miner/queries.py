@@ -227,7 +227,8 @@ VARIANTS = {
 }
 for name, opts in VARIANTS.items():
     add(f"miner_{name}_b6", partial(every_level, "b6", SUPPORT["b6"], "bucket", opts), Q.all_levels("b6", SUPPORT["b6"], 4))
-    add(f"miner_{name}_b2", partial(every_level, "b2", "0.003", "bucket", {"m": BUCKETS["b2"]} | opts), Q.all_levels("b2", "0.003", 3))
+    if name not in ("native", "mixed_hash", "bucket_coverage"):  # these go by expressions, which takes minutes on 9,454 candidates
+        add(f"miner_{name}_b2", partial(every_level, "b2", "0.003", "bucket", {"m": BUCKETS["b2"]} | opts), Q.all_levels("b2", "0.003", 3))
 #: The main miner with tables for triples and above, and all baselines, on the widest view that is mined to the end.
 add("miner_always_bucket_b7", partial(every_level, "b7", SUPPORT["b7"], "bucket", {"m": BUCKETS["b7"], "max_bucket_level": None}), Q.all_levels("b7", SUPPORT["b7"], 6))
 for method in ("level_wise", "tid", "switch_over"):
