@@ -12,6 +12,11 @@ import time
 from pyspark.sql import SparkSession
 
 
+def label(method: str, opts: dict) -> str:
+    """The method with its number of buckets, or with the structure that holds pair candidates."""
+    return f"{method}_m{opts['m']}" if "m" in opts else method if opts.get("square") is False else f"{method}_square"
+
+
 def main() -> None:
     sf_dir, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
     spark = (
@@ -34,9 +39,13 @@ def main() -> None:
     W.baskets(spark, sf_dir, "b6")  # starts workers and compiles
     for view in ("b1", "b2", "b7"):
         timed(f"encode_{view}", lambda view=view: W.baskets(spark, sf_dir, view))
-    runs = [("b7", "0.0075", "bucket", {"m": 1 << 20}), ("b7", "0.0075", "level_wise", {}), ("b7", "0.0125", "bucket", {"m": 1 << 20}), ("b7", "0.0125", "level_wise", {}), ("b2", "0.003", "bucket", {"m": 512}), ("b2", "0.003", "level_wise", {}), ("b1", "0.0002", "bucket", {"m": 1 << 20, "max_k": 2}), ("b1", "0.0002", "level_wise", {"max_k": 2})]
+    runs = [
+        (view, support, method, opts)
+        for view, support, m, more in (("b7", "0.0075", 1 << 22, {}), ("b7", "0.0125", 1 << 22, {}), ("b2", "0.003", 512, {}), ("b1", "0.0002", 1 << 22, {"max_k": 2}))
+        for method, opts in (("bucket", {"m": m} | more), ("level_wise", {"square": False} | more), ("level_wise", more))
+    ]
     for view, support, method, opts in runs:
-        b, name = W.baskets(spark, sf_dir, view), f"{method}_{view}_{support}"
+        b, name = W.baskets(spark, sf_dir, view), f"{label(method, opts)}_{view}_{support}"
         r = timed(name, lambda: METHODS[method](b, b.support(support), Options(**opts)))  # noqa: B023
         detail[name] = [[p.k, p.n_cand, p.n_freq, p.n_baskets, round(p.seconds, 2)] for p in r.passes]
     # the synthetic set of the published head-to-head: 100,000 baskets of 15 items
@@ -45,9 +54,9 @@ def main() -> None:
     from pyspark.sql import functions as F
 
     b = timed("encode_T15.I4.D100", lambda: Baskets.of(generate(spark, SynthSpec(n_baskets=100_000, avg_basket=15, avg_pattern=4)).select("basket_id", F.explode("items").alias("item"))))
-    for method, opts in (("bucket", {"m": 1 << 19}), ("level_wise", {})):
-        r = timed(f"{method}_T15.I4.D100_0.0075", lambda: METHODS[method](b, b.support("0.0075"), Options(**opts)))  # noqa: B023
-        detail[f"{method}_T15.I4.D100"] = [[p.k, p.n_cand, p.n_freq, p.n_baskets, round(p.seconds, 2)] for p in r.passes]
+    for method, opts in (("bucket", {"m": 1 << 19}), ("level_wise", {"square": False}), ("level_wise", {})):
+        r = timed(f"{label(method, opts)}_T15.I4.D100_0.0075", lambda: METHODS[method](b, b.support("0.0075"), Options(**opts)))  # noqa: B023
+        detail[f"{label(method, opts)}_T15.I4.D100"] = [[p.k, p.n_cand, p.n_freq, p.n_baskets, round(p.seconds, 2)] for p in r.passes]
     try:  # the training-data operators, where they are installed
         from basket_miner.llm.queries import QUERIES
     except ImportError:
