@@ -18,8 +18,13 @@ bitmaps only shape the order; whatever they hold, the result is exact.
 Lists give links in rounds: each member is first held against its lists' best centre, and components are
 contracted. Then each open list (one with members of several components) is put in a random order and
 neighbours of different components are compared, until a round finds nothing. Last come all remaining
-pairs of an open list that lie in different components. So a group of copies costs a few comparisons an
-entry, and no link is lost. Equal texts are one member.
+pairs of an open list that lie in different components; a long list is cut in blocks, and a task compares
+one block with another. So a group of copies costs a few comparisons an entry, and no link is lost. Equal
+texts are one member.
+
+near_components() gives the components. near_links() gives the links themselves: every pair of different
+texts that is similar, with the documents of each text and their number of links. Its cost grows with the
+number of links, so with the square of a group of near copies.
 
 Defined cases: a text without words (or null) has no shingle and links with nothing; a text under k
 words is one shingle; rows with one id are one node, so texts under the same id are linked; a row
@@ -29,7 +34,7 @@ without an id has no component, and a count only where its text has one elsewher
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -45,8 +50,8 @@ LEVELS = ((2, 27), (16, 24), (256, 24))
 #: Shingles that a counting bucket should hold.
 BUCKET_SHINGLES = 1 << 20
 FLUSH = 1 << 20
-#: Rounds of random chains before the rest is compared; entries of a list that one task orders.
-MAX_CHAINS, CHAIN_PART = 3, 4096
+#: Rounds of random chains before the rest is compared; entries of a list that one task orders, and compares.
+MAX_CHAINS, CHAIN_PART, BLOCK = 3, 4096, 2048
 #: A sketch has so many counters, as a power of two.
 SKETCH_LOG2 = 7
 #: Bins of the size histogram: sizes up to these.
@@ -218,16 +223,21 @@ def fits(t: Threshold):
     return (F.least("n", "cn") * t.den >= F.greatest("n", "cn") * t.num) & by_place
 
 
-def links(sets: DataFrame, t: Threshold) -> DataFrame:
-    """Links (a, b) between members that connect exactly what all links connect."""
-    used = sets.filter(F.size("shingles") > 0)
+def shared_posts(used: DataFrame) -> DataFrame:
+    """The entries (key, kind, node, n, p) of all lists with more than one entry."""
     posted = used.select("node", "n", F.explode(F.arrays_zip("lists", "places")).alias("x")).select("node", "n", F.col("x.lists").alias("key"), F.col("x.places").alias("p")).union(
         used.select("node", "n", F.explode("subsets").alias("key"), F.lit(None).cast("int").alias("p"))
     )
     kind = F.col("p").isNull().alias("kind")
     posted = posted.select("key", kind, "node", "n", "p")
     several = posted.groupBy("key", "kind").count().filter("count > 1").select("key", "kind")
-    posts = stored(posted.join(several, ["key", "kind"], "left_semi"), "posts")
+    return stored(posted.join(several, ["key", "kind"], "left_semi"), "posts")
+
+
+def links(sets: DataFrame, t: Threshold) -> DataFrame:
+    """Links (a, b) between members that connect exactly what all links connect."""
+    used = sets.filter(F.size("shingles") > 0)
+    posts = shared_posts(used)
 
     # Round 1: every member against the centre that it shares most keys with.
     centre = posts.groupBy("key", "kind").agg(F.min(F.struct("node", "n", "p")).alias("c"))
@@ -251,35 +261,82 @@ def links(sets: DataFrame, t: Threshold) -> DataFrame:
 
     # Last: all that is left between components of an open list, where sketches leave it possible.
     labelled = open_posts(posts, found).join(used.select("node", "sketch"), "node")
-    pairs = labelled.select("key", "kind", "node", "n", "p", "label", "sketch").groupBy("key", "kind").applyInArrow(lambda g: possible(g, t), "a long, b long").distinct()
-    rest = stored(pairs.join(tried, ["a", "b"], "left_anti"), "tried-rest")
+    rest = stored(remaining(labelled, t).join(tried, ["a", "b"], "left_anti"), "tried-rest")
     return stored(found.union(verified(rest, sets, t)), "links")
 
 
-def possible(members: pa.Table, t: Threshold) -> pa.Table:
+def all_links(sets: DataFrame, t: Threshold) -> DataFrame:
+    """Every link (a, b) between members, a < b."""
+    used = sets.filter(F.size("shingles") > 0)
+    posts = shared_posts(used)
+    sizes = posts.groupBy("key", "kind").agg(F.count("*").alias("size"))
+    single = posts.join(sizes, ["key", "kind"]).withColumn("label", F.col("node")).join(used.select("node", "sketch"), "node")
+    tried = stored(remaining(single, t), "tried")
+    found = stored(verified(tried, sets, t), "links")
+    for read in (posts, tried):
+        discard(read)
+    return found
+
+
+def remaining(labelled: DataFrame, t: Threshold, block: int = BLOCK) -> DataFrame:
+    """Distinct pairs (a, b) that possible() leaves in the lists of labelled (key, kind, size, node, n, p, label, sketch).
+
+    A list of at most `block` entries is one group. Of a longer one, those outside its largest component are dealt
+    into rows of about `block`, all its entries into columns, and a group is a row against a column.
+    """
+    by_label = labelled.filter(F.col("size") > block).groupBy("key", "kind", "label").agg(F.count("*").alias("c"))
+    long = by_label.groupBy("key", "kind").agg(F.sum("c").alias("entries"), F.max(F.struct("c", "label")).alias("top"))
+    long = stored(long.select("key", "kind", F.col("top.label").alias("main"), F.ceil(F.col("entries") / block).alias("n_columns"), F.ceil(F.greatest(F.col("entries") - F.col("top.c"), F.lit(1)) / block).alias("n_rows")), "long-lists")
+    at = labelled.join(small_or_not(long), ["key", "kind"], "left").select(
+        "key", "kind", "node", "n", "p", "label", "sketch",
+        F.explode(F.expr("""
+            if(main is null, array(struct(0L as r, 0L as c, 'both' as side)), concat(
+              transform(sequence(0L, n_rows - 1), x -> struct(x as r, pmod(xxhash64(node, 1), n_columns) as c, 'column' as side)),
+              if(label = main, array(), transform(sequence(0L, n_columns - 1), x -> struct(pmod(xxhash64(node, 2), n_rows) as r, x as c, 'row' as side)))))""")).alias("at"),
+    ).select("*", "at.r", "at.c", "at.side").drop("at")
+
+    def compare(group: pa.Table) -> pa.Table:
+        side = np.asarray(group.column("side").to_pylist())
+        if side[0] == "both":
+            return possible(group, t)
+        return possible(group.filter(pa.array(side == "column")), t, group.filter(pa.array(side == "row")))
+
+    return at.groupBy("key", "kind", "r", "c").applyInArrow(compare, "a long, b long").distinct()
+
+
+def possible(members: pa.Table, t: Threshold, outside: pa.Table | None = None) -> pa.Table:
     """Pairs of a list's members of different components whose sizes, positions and sketches allow the similarity.
 
     A sketch counts a set's shingles by their first bits, so the sum of the lesser counts bounds what two
-    sets share; that is nearly exact for copies of one text. Members outside the largest component are held
-    against all others, one at a time, so nothing of a pair is kept but the pairs that pass.
+    sets share; that is nearly exact for copies of one text. Those `outside` (by default the members outside the
+    largest component) are held against all members, one at a time, so nothing of a pair is kept but the pairs that pass.
     """
-    node, n, label = (np.asarray(members.column(c)) for c in ("node", "n", "label"))
-    p = members.column("p").to_numpy() if members.column("p").null_count == 0 else None
-    sketch = np.frombuffer(b"".join(members.column("sketch").to_pylist()), "<u2").reshape(len(node), -1)
-    values, counts = np.unique(label, return_counts=True)
+    if outside is None:
+        label = np.asarray(members.column("label"))
+        values, counts = np.unique(label, return_counts=True)
+        outside = members.filter(pa.array(label != values[counts.argmax()]))
+    if not members.num_rows or not outside.num_rows:
+        return pa.table({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
+    ours = fields(outside)
+    node, n, label, p, sketch = fields(members)
     out = [np.empty((0, 2), np.int64)]
-    for i in np.flatnonzero(label != values[counts.argmax()]):
-        need = -(-t.num * (n + n[i]) // (t.num + t.den))
-        ok = (label != label[i]) & (np.minimum(n, n[i]) * t.den >= np.maximum(n, n[i]) * t.num)
-        if p is not None:
-            ok &= np.minimum(n - p, n[i] - p[i]) >= need
+    for other, m, component, place, counters in zip(*ours, strict=True):
+        need = -(-t.num * (n + m) // (t.num + t.den))
+        ok = (label != component) & (np.minimum(n, m) * t.den >= np.maximum(n, m) * t.num) & (np.minimum(n - p, m - place) >= need)
         ok = np.flatnonzero(ok)
-        ok = ok[np.minimum(sketch[ok], sketch[i]).sum(1, dtype=np.int64) >= need[ok]]
-        out.append(np.stack([np.minimum(node[ok], node[i]), np.maximum(node[ok], node[i])], 1))
+        ok = ok[np.minimum(sketch[ok], counters).sum(1, dtype=np.int64) >= need[ok]]
+        out.append(np.stack([np.minimum(node[ok], other), np.maximum(node[ok], other)], 1))
     found = np.unique(np.concatenate(out), axis=0)
     return pa.table({"a": pa.array(found[:, 0]), "b": pa.array(found[:, 1])})
 
 
+def fields(members: pa.Table) -> tuple[np.ndarray, ...]:
+    """node, n, label, p, sketch in arrays; a subset key has no position and filters nothing, as position 0 does."""
+    node, n, label = (np.asarray(members.column(c)) for c in ("node", "n", "label"))
+    p = np.asarray(members.column("p").fill_null(0))
+    return node, n, label, p, np.frombuffer(b"".join(members.column("sketch").to_pylist()), "<u2").reshape(len(node), -1)
+
+
 def open_posts(posts: DataFrame, found: DataFrame) -> DataFrame:
     """Members, with their component's label, of the lists that hold several components."""
     labels = stored(components(found), "labels")
@@ -288,8 +345,8 @@ def open_posts(posts: DataFrame, found: DataFrame) -> DataFrame:
     return stored(labelled.join(several, ["key", "kind"]), "open")
 
 
-def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
-    """A row a document: the id, n_shingles, component_id (the smallest id reachable by links)."""
+def prepared(docs: DataFrame, t: Threshold, id_col: str, text_col: str) -> tuple[DataFrame, Callable, DataFrame, DataFrame]:
+    """Rows (doc, fp), the way back to ids, the first document of each distinct text (fp, node, copies), and its sets."""
     rows, ids = numbered_ids(docs.select(tick(id_col).alias("id"), tick(text_col).alias("text"), F.md5(F.coalesce(tick(text_col), F.lit("")).cast("binary")).alias("fp")), "id", "doc")
     keyed = rows.filter("doc is not null")
     firsts = stored(keyed.groupBy("fp").agg(F.min("doc").alias("node"), F.count("*").alias("copies")), "firsts")
@@ -301,12 +358,42 @@ def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "
     bits = min(20, max(2, (max(1, size // 6) // BUCKET_SHINGLES).bit_length()))
     maps, histogram, shared, total = count_shingles(texts, t, bits)
     sets = stored(keyed_sets(texts, maps, boundary(histogram, shared, total, t), t), "sets")
+    discard(later)
+    return rows.select("doc", "fp"), ids, firsts, sets
+
+
+def near_links(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:  # noqa: B008
+    """(links, membership). Links: pairs a < b of representatives (the smallest id of a text) of similar different texts.
+
+    Membership: id, representative, n_links (other rows of it with an equal or a similar text), a row a document
+    and text. A text without words is linked with nothing, not with its copies either. A document under whose id
+    several texts stand has a row for each. Rows without an id are in neither.
+    """
+    rows, ids, firsts, sets = prepared(docs, t, id_col, text_col)
+    found = all_links(sets, t)
+    members = stored(rows.filter("doc is not null").distinct().join(firsts.select("fp", "node"), "fp").join(sets.select("node", F.col("n").alias("n_shingles")).distinct(), "node"), "members")
+    copies = members.groupBy("node").agg(F.count("*").alias("copies"), F.max("n_shingles").alias("n_shingles"))
+    both = found.union(found.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    beside = both.join(copies.select(F.col("node").alias("b"), "copies"), "b").groupBy(F.col("a").alias("node")).agg(F.sum("copies").alias("beside"))
+    counted = copies.join(beside, "node", "left").select("node", F.when(F.col("n_shingles") > 0, F.col("copies") - 1 + F.coalesce("beside", F.lit(0))).otherwise(0).alias("n_links"))
+    listed = members.select("node", "doc").join(counted, "node")
+    discard(sets)
+
+    def back(df: DataFrame, number: str, name: str) -> DataFrame:
+        return ids(df.withColumnRenamed(number, "doc")).withColumnRenamed("id", name)
+
+    return back(back(found, "a", "first"), "b", "second").select(F.col("first").alias("a"), F.col("second").alias("b")), back(back(listed, "doc", "own"), "node", "representative").select(F.col("own").alias(id_col), "representative", "n_links")
+
+
+def near_components(docs: DataFrame, t: Threshold = Threshold(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:  # noqa: B008
+    """A row a document: the id, n_shingles, component_id (the smallest id reachable by links)."""
+    rows, ids, firsts, sets = prepared(docs, t, id_col, text_col)
     linked = links(sets, t)
     labels = stored(components(linked), "labels")
     discard(linked)
     placed = firsts.join(sets.select("fp", "n").distinct(), "fp").join(labels, "node", "left").select("fp", "n", F.coalesce("label", "node").alias("class"))
     placed = stored(placed, "placed")
-    for used in (later, sets, labels):
+    for used in (sets, labels):
         discard(used)
     found = rows.select("doc", "fp").join(small_or_not(placed), "fp", "left").select("doc", F.col("n").alias("n_shingles"), F.when(F.col("n") == 0, F.col("doc")).when(F.col("doc").isNotNull(), F.col("class")).alias("node"))
     named = ids(ids(found).withColumnRenamed("id", "own").withColumnRenamed("node", "doc"))

@@ -128,6 +128,48 @@ def test_possible_pairs_lose_nothing():
                 assert (i, j) in got
 
 
+def test_long_lists_are_dealt_in_blocks(spark):
+    """Blocks of four, sixteen or more entries leave the same pairs, for subset keys, lists and one large component."""
+    t, rng = jaccard_join.Threshold(), np.random.default_rng(3)
+    base = rng.integers(0, 2**63, 60, np.uint64)
+    rows = []
+    for key, kind in ((1, True), (2, False)):
+        for node in range(60):
+            s = np.unique(rng.permutation(base)[: int(rng.integers(40, 61))])
+            rows.append((key, kind, 60, node, len(s), None if kind else int(rng.integers(0, 9)), 0 if node < 35 else node, bytearray(jaccard_join.sketch_of(s))))
+    labelled = spark.createDataFrame(rows, "key long, kind boolean, size long, node long, n long, p int, label long, sketch binary")
+    want = {tuple(r) for r in jaccard_join.remaining(labelled, t, 1000).collect()}
+    assert len(want) > 500 and not any(a < 35 and b < 35 for a, b in want)
+    for block in (4, 16, 59):
+        got = [tuple(r) for r in jaccard_join.remaining(labelled, t, block).collect()]
+        assert len(got) == len(set(got)) and set(got) == want, block
+
+
+def test_all_links(spark, odd):
+    """Every link between different texts and the number of links of each document, against all pairs."""
+    rng = np.random.default_rng(8)
+    data = {}
+    for base in range(8):
+        words = list(rng.choice([f"w{i}" for i in range(60)], int(rng.integers(5, 60))))
+        for copy in range(int(rng.integers(1, 14))):
+            edited = list(words)
+            for _ in range(int(rng.integers(0, 4))):
+                edited[int(rng.integers(len(edited)))] = f"new{rng.integers(1000)}"
+            data[base * 20 + copy] = " ".join(edited)
+    data |= {900: None, 901: "", 902: "a b c", 903: "A  b\tc"}
+    sets = {i: shingles(t) for i, t in data.items()}
+    linked = {(i, j) for i in data for j in data if i != j and sets[i] and 4 * (c := len(sets[i] & sets[j])) >= 3 * (len(sets[i]) + len(sets[j]) - c)}
+    links, membership = jaccard_join.near_links(spark.createDataFrame(list(data.items()), "doc_id long, text string"))
+    first = {i: min(j for j in data if (data[j] or "") == (data[i] or "")) for i in data}
+    assert {tuple(r) for r in links.collect()} == {(first[i], first[j]) for i, j in linked if first[i] < first[j]}
+    assert sorted(tuple(r) for r in membership.collect()) == sorted((i, first[i], sum(a == i for a, _ in linked)) for i in data)
+    assert jaccard_join.near_links(odd)[1].filter("doc_id is null").count() == 0
+    assert [part.count() for part in jaccard_join.near_links(odd.limit(0))] == [0, 0]
+    named = spark.createDataFrame([("b", "a b c d e f"), ("a", "a b c d e f"), ("c", "A b c d e f")], "id string, text string")
+    links, membership = jaccard_join.near_links(named, id_col="id")
+    assert [tuple(r) for r in links.collect()] == [("a", "c")] and sorted(tuple(r) for r in membership.collect()) == [("a", "a", 2), ("b", "a", 2), ("c", "c", 2)]
+
+
 def test_components(spark):
     edges = [(5, 4), (4, 3), (3, 2), (2, 1), (9, 8), (8, 7), (20, 20), (7, 9), (6, 30), (30, 31), (31, 32), (32, 33)]
     for size in (500_000, 4):  # one task, several tasks with rounds
