@@ -30,6 +30,7 @@ can be ordered; empty tables give no rows; extra columns are not read.
 
 from __future__ import annotations
 
+import ctypes
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -54,6 +55,8 @@ BUCKET_RECORDS, FLUSH = 1 << 18, 1 << 18
 SPLIT = 2048
 #: Pairs that are verified at a time; posts that a task of the last round should hold, and a key at most.
 VERIFY, ROUND_POSTS, KEY_POSTS = 8192, 1 << 16, 1 << 18
+#: Texts whose paragraphs are hashed together.
+TEXTS = 250
 WORD = re.compile(rb"[^ \t-\r]+")
 
 
@@ -291,6 +294,12 @@ def between(posts: pa.Table, s: Settings) -> pa.Table:
     return pa.table({"a": pa.array(np.ascontiguousarray(found[:, 0])), "b": pa.array(np.ascontiguousarray(found[:, 1]))})
 
 
+def between_and_back(posts: pa.Table, s: Settings) -> pa.Table:
+    found = between(posts, s)
+    hand_back()
+    return found
+
+
 def dealt(rest: DataFrame, s: Settings, key_posts: int = KEY_POSTS) -> DataFrame:
     """Posts with the number of the task that holds their key; keys of more than key_posts posts are replaced by lists of rare shingles."""
     sizes = rest.groupBy("key").agg(F.count("*").alias("n"))
@@ -309,6 +318,14 @@ def dealt(rest: DataFrame, s: Settings, key_posts: int = KEY_POSTS) -> DataFrame
     return rest.withColumn("task", F.pmod(F.xxhash64("key"), F.lit(groups)).cast("int"))
 
 
+def hand_back() -> None:
+    """Return freed memory to the system: a worker lives on after its task, and so would its largest task's memory."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # where the C library has it
+    if trim is not None:
+        trim(0)
+
+
 def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
     """content, doc, place of colliding paragraphs; or content, other for pairs to verify; or content, key, bits of posts."""
     most = s.differing()
@@ -330,18 +347,21 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(places, pa.int32()), pa.array([send[a:b].tobytes() for a, b in zip(cut, ends, strict=True)], pa.binary()), pa.array([passed.get(p, b"") for p in places], pa.binary())], names=["bucket", "sent", "known"])
 
         for batch in batches:
-            of, at, content, keys, bits = paragraphs(column_bytes(batch, "text"), s)
-            doc = np.asarray(batch.column(0))[of]
-            for key in keys:
-                r = np.empty(len(at), RECORD)
-                r["key"], r["content"], r["doc"], r["place"], r["bits"] = key, content, doc, at, bits
-                held.append(r)
-                n += len(r)
-            if n >= FLUSH:
-                yield flush()
-                held, n = [], 0
+            for start in range(0, batch.num_rows, TEXTS):
+                part = batch.slice(start, TEXTS)
+                of, at, content, keys, bits = paragraphs(column_bytes(part, "text"), s)
+                doc = np.asarray(part.column(0))[of]
+                for key in keys:
+                    r = np.empty(len(at), RECORD)
+                    r["key"], r["content"], r["doc"], r["place"], r["bits"] = key, content, doc, at, bits
+                    held.append(r)
+                    n += len(r)
+                if n >= FLUSH:
+                    yield flush()
+                    held, n = [], 0
         if n:
             yield flush()
+        hand_back()
 
     def meet(group: pa.Table) -> pa.Table:
         members, pairs, posts = collide(np.concatenate([np.frombuffer(x.as_buffer(), RECORD) for x in group.column("sent")]), most)
@@ -349,7 +369,10 @@ def collisions(texts: DataFrame, s: Settings, buckets: int) -> DataFrame:
         own = np.unique(np.concatenate([placed(members), *known]))
         long = lambda x: np.ascontiguousarray(x).view(np.int64)
         blocks = ({"content": long(own["content"]), "doc": long(own["doc"]), "place": own["place"]}, {"content": long(pairs[:, 0]), "other": long(pairs[:, 1])}, {"content": long(posts["content"]), "key": long(posts["key"]), "bits": long(posts["bits"])})
-        return pa.concat_tables([pa.table([pa.array(np.ascontiguousarray(x[n]), kind) if n in x else pa.nulls(len(x["content"]), kind) for n, kind in columns.items()], names=list(columns)) for x in blocks])
+        out = pa.concat_tables([pa.table([pa.array(np.ascontiguousarray(x[n]), kind) if n in x else pa.nulls(len(x["content"]), kind) for n, kind in columns.items()], names=list(columns)) for x in blocks])
+        del members, pairs, posts, known, own, blocks
+        hand_back()
+        return out
 
     columns = {"content": pa.int64(), "doc": pa.int64(), "place": pa.int32(), "other": pa.int64(), "key": pa.int64(), "bits": pa.int64()}
     sent = map_arrow(texts.select("node", "text"), emit, "bucket int, sent binary, known binary")
@@ -466,7 +489,7 @@ def repeats(docs: DataFrame, s: Settings = Settings(), id_col: str = "doc_id", t
     labelled = posts.join(small_or_not(first_labels), posts["content"] == first_labels["node"], "left").select("key", "content", F.coalesce("label", "content").alias("label"))
     open_keys = labelled.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).filter("low < high").select("key")
     rest = stored(labelled.join(open_keys, "key", "left_semi").join(shingles.select("content", "w.doc", "w.place", "w.last", "w.shingles"), "content"), "rest")
-    more = stored(dealt(rest, s).groupBy("task").applyInArrow(lambda g: between(g, s), "a long, b long"), "near-more")
+    more = stored(dealt(rest, s).groupBy("task").applyInArrow(lambda g: between_and_back(g, s), "a long, b long"), "near-more")
     labels = stored(components(near.union(more)), "labels")
     for used in (found, shingles, near, first_labels, rest, more):
         discard(used)

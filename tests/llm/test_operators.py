@@ -631,3 +631,13 @@ def test_digest_columns(spark, texts):
         text = ",".join(f"{pii.KINDS[k]}:{a}:{b}" for a, k, b in plain_base(t))
         assert out[i]["base_sha256"] == hashlib.sha256(text.encode()).hexdigest()
     assert json.dumps(sorted(QUERIES)) and len(QUERIES) == 10
+
+
+def test_freed_memory_is_handed_back():
+    """op2: what a task has freed does not stay with its worker."""
+    rss = lambda: int(open("/proc/self/statm").read().split()[1]) * 4096 / 1e6
+    blocks = [np.ones(8000) for _ in range(3200)]  # about 200 MB in pieces that malloc keeps
+    full, last = rss(), blocks[-1]
+    del blocks
+    passages.hand_back()
+    assert rss() < full - 150 and last.sum() == 8000
